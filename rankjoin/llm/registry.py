@@ -2,16 +2,21 @@
 
 from __future__ import annotations
 
-from rankjoin.llm import chat_collapse, decontam, mixing
+from rankjoin.llm import chat_collapse, decontam, exact_topk, html_text, mixing, quality, toxicity
 
 QUERIES = {
+    "op2_toxicity": toxicity.query,
+    "op3_main_text": html_text.query,
     "op5_decontaminate": decontam.query,
+    "op7_quality": quality.query,
+    "op8_exact_topk": exact_topk.query,
     "op9_chat_collapse": chat_collapse.query,
     "op10_mixing": mixing.query,
 }
 
 ORACLES = {
     "op5_decontaminate": decontam.ORACLE,
+    "op8_exact_topk": exact_topk.ORACLE,
     "op9_chat_collapse": chat_collapse.ORACLE,
     "op10_mixing": mixing.ORACLE,
 }
