@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from rankjoin.llm import chat_collapse, decontam, exact_topk, html_text, mixing, quality, toxicity
+from rankjoin.llm import chat_collapse, decontam, exact_topk, html_text, jaccard_join, mixing, quality, toxicity
 
 QUERIES = {
     "op2_toxicity": toxicity.query,
     "op3_main_text": html_text.query,
+    "op4_jaccard_join": jaccard_join.query,
     "op5_decontaminate": decontam.query,
     "op7_quality": quality.query,
     "op8_exact_topk": exact_topk.query,
@@ -15,6 +16,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op4_jaccard_join": jaccard_join.ORACLE,
     "op5_decontaminate": decontam.ORACLE,
     "op8_exact_topk": exact_topk.ORACLE,
     "op9_chat_collapse": chat_collapse.ORACLE,
