@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from rankjoin.llm import chat_collapse, decontam, exact_topk, html_text, jaccard_join, mixing, quality, toxicity
+from rankjoin.llm import chat_collapse, decontam, exact_topk, html_text, jaccard_join, mixing, pii, quality, toxicity
 
 QUERIES = {
     "op2_toxicity": toxicity.query,
     "op3_main_text": html_text.query,
     "op4_jaccard_join": jaccard_join.query,
     "op5_decontaminate": decontam.query,
+    "op6_pii": pii.query,
     "op7_quality": quality.query,
     "op8_exact_topk": exact_topk.query,
     "op9_chat_collapse": chat_collapse.query,
