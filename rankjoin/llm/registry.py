@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from rankjoin.llm import chat_collapse, decontam, exact_topk, html_text, jaccard_join, mixing, pii, quality, toxicity
+from rankjoin.llm import chat_collapse, decontam, exact_topk, html_text, jaccard_join, mixing, pii, quality, suffix_dedup, toxicity
 
 QUERIES = {
+    "op1_suffix_dedup": suffix_dedup.query,
     "op2_toxicity": toxicity.query,
     "op3_main_text": html_text.query,
     "op4_jaccard_join": jaccard_join.query,
