@@ -22,7 +22,7 @@ import itertools
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rankjoin.llm.common import cut, discard, space_words, table
@@ -132,7 +132,7 @@ def _texts(batch, name: str = "text") -> list:
 
 
 def classes(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """doc_id, n_shingles, fp (16 bytes that name the set), ptr (8 of them, which may be shared by chance), a row a document."""
+    """doc_id, th (a hash of the text), n_shingles, fp (16 bytes that name the set), ptr (8 of them, which may be shared by chance), a row a document."""
 
     def run(batches):
         shingler = Shingler(words)
@@ -140,9 +140,9 @@ def classes(docs: DataFrame, words: int = WORDS) -> DataFrame:
             sets = [shingler(t or b"") for t in _texts(b)]
             names = [xxhash.xxh3_128_digest(s.tobytes()) for s in sets]
             ptr = np.frombuffer(b"".join(names), dtype=">i8")[::2].astype(np.int64) if names else np.empty(0, np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(names, pa.binary()), pa.array(ptr)], names=["doc_id", "n_shingles", "fp", "ptr"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(names, pa.binary()), pa.array(ptr)], names=["doc_id", "th", "n_shingles", "fp", "ptr"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_shingles long, fp binary, ptr long")
+    return docs.select("doc_id", F.xxhash64("text").alias("th"), "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, th long, n_shingles long, fp binary, ptr long")
 
 
 def _signature_rows(docs: DataFrame, bands: Bands, words: int) -> DataFrame:
@@ -208,8 +208,8 @@ def _links(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     return pairs.join(right, "ptr").join(left, "p").select("fa", "fb", "sa", "sb").mapInArrow(run, "a binary, b binary")
 
 
-def components_of(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN) -> DataFrame:
-    """doc_id, n_shingles, component_id of every row of ``docs`` (needs doc_id, text).
+def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN) -> DataFrame:
+    """doc_id, th, n_shingles, comp (a name of the component, null without words), component_id of every row of ``docs`` (needs doc_id, text).
 
     Null and blank texts have the empty set, link with nothing and keep their own id as component. A null id never is a
     component's name unless all its documents have none. Repeated rows and equal texts are one class. An empty table gives an
@@ -249,9 +249,9 @@ def components_of(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int
         done.append(shared)
     names = named.join(comp.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", F.coalesce("comp", "fp").alias("comp"))
     least = names.groupBy("comp").agg(F.min("rep").alias("component_id"))
-    found = names.join(least, "comp").select("fp", "component_id")
+    found = names.join(least, "comp").select("fp", "comp", "component_id")
     out = slim.join(found, "fp", "left")
-    return out.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    return out.select("doc_id", "th", "n_shingles", "comp", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
 def _joined(edges: DataFrame | None, more: DataFrame, comp: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
@@ -263,11 +263,25 @@ def _joined(edges: DataFrame | None, more: DataFrame, comp: DataFrame | None = N
     return edges, components(edges)
 
 
+def components_of(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN) -> DataFrame:
+    """doc_id, n_shingles, component_id of every row of ``docs``; see ``labelled``."""
+    return labelled(docs, words, num, den).select("doc_id", "n_shingles", "component_id")
+
+
 def keep_first(docs: DataFrame) -> DataFrame:
-    """One document of each component, that with the component's id (of equal ids, one), and all documents without words."""
-    found = components_of(docs)
-    keep = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.max("n_shingles").alias("_n"))
-    x = docs.join(keep.withColumnRenamed("doc_id", "_keep"), F.col("doc_id").eqNullSafe(F.col("_keep")))
+    """One document of each component, that with the least id, and every document without words; columns as in ``docs``.
+
+    Documents meet the decisions by id and a hash of the text. Rows equal in both are one document of which one row stays.
+    """
+    found = cut(labelled(docs), "join-labelled")
+    order = F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("th"))
+    first = found.filter("comp is not null").groupBy("comp").agg(F.min(order).alias("f")).select("f.doc_id", "f.th")
+    bare = found.filter("comp is null").select("doc_id", "th").distinct()
+    keep = first.withColumn("_one", F.lit(True)).unionByName(bare.withColumn("_one", F.lit(False))).withColumnsRenamed({"doc_id": "_k", "th": "_kh"})
+    x = docs.withColumn("_th", F.xxhash64("text")).join(keep, F.col("doc_id").eqNullSafe(F.col("_k")) & (F.col("_th") == F.col("_kh")))
+    if not found.filter("comp is not null").groupBy("doc_id", "th").count().filter("count > 1").isEmpty():
+        same = Window.partitionBy("doc_id", "_th").orderBy("_th")
+        x = x.withColumn("_nth", F.row_number().over(same)).filter(~F.col("_one") | (F.col("_nth") == 1))
     return x.select(*docs.columns)
 
 

@@ -284,10 +284,16 @@ def redact(docs: DataFrame) -> DataFrame:
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in names else out
 
 
+def _of_kind(kind: str):
+    return F.filter("pii_spans", lambda s: s["kind"] == kind)
+
+
 def digest(found: DataFrame) -> DataFrame:
-    one = lambda s: F.concat_ws(":", s["kind"], s["start"], s["end"])
+    def one(s):
+        return F.concat_ws(":", s["kind"], s["start"], s["end"])
+
     base = F.filter("pii_spans", lambda s: s["kind"] != LINKED)
-    counts = {f"n_{k}": F.size(F.filter("pii_spans", lambda s, k=k: s["kind"] == k)).cast("long") for k in KINDS}
+    counts = {f"n_{k}": F.size(_of_kind(k)).cast("long") for k in KINDS}
     return found.withColumns(counts | {"base_sha256": F.sha2(F.array_join(F.transform(base, one), ","), 256), "spans": F.array_join(F.transform("pii_spans", one), ",")})
 
 
