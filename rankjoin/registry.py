@@ -14,6 +14,7 @@ from rankjoin.operators import baselines, compose, kit
 from rankjoin.operators.acyclic import topk_acyclic
 from rankjoin.operators.bags import topk_cq
 from rankjoin.operators.binary import oneshot_topk, tiered_topk
+from rankjoin.plans import sqlfront, sqlgen
 from rankjoin.relation import SCORE, Relation, TopKQuery
 from rankjoin.sources import load
 
@@ -238,3 +239,20 @@ _add("graph_size", lambda s, f: measures.graph_size(w.g_succ(s, f)), f"""WITH {G
 SELECT (SELECT count(*) FROM g) AS edges, (SELECT count(*) FROM (SELECT src FROM g UNION SELECT dst FROM g)) AS vertices""")
 _add("tier_sizes_line2", lambda s, f: measures.tier_sizes(*_binary(s, f), 256, 4))
 _add("line3_merged", lambda s, f: topk_acyclic(w.line(w.succ_merged(s, f, 50, "purchase"), 3, K, output=tuple("abcd") + ("e0", "e1", "e2")), "oneshot"))
+
+
+def _sql_front(s: SparkSession, f: str) -> DataFrame:
+    w.g_buy(s, f).df.withColumnRenamed(SCORE, "w").createOrReplaceTempView("rankjoin_g")
+    text = f"""SELECT p.src AS a, p.dst AS b, q.dst AS c, r.dst AS d, p.w + q.w + r.w AS score FROM rankjoin_g p JOIN rankjoin_g q ON p.dst = q.src
+    JOIN rankjoin_g r ON q.dst = r.src ORDER BY score DESC LIMIT {K}"""
+    return topk_acyclic(sqlfront.parse_topk_sql(s, text), "oneshot")
+
+
+def _sql_script(s: SparkSession, f: str, method: str) -> DataFrame:
+    q = w.line(w.g_buy(s, f), 3, K)
+    return sqlgen.run_script(s, q, sqlgen.to_sql_script(q, method))
+
+
+_add("sql_front_line3", _sql_front, _edges(LINE3))
+_add("sql_script_line3", lambda s, f: _sql_script(s, f, "oneshot"), _edges(LINE3))
+_add("sql_script_line3_tiered", lambda s, f: _sql_script(s, f, "tiered"), _edges(LINE3))
