@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rankjoin import streaming
 from rankjoin import workloads as w
 from rankjoin.functions import dioid as d
 from rankjoin.functions import measures
@@ -16,6 +17,7 @@ from rankjoin.operators.bags import topk_cq
 from rankjoin.operators.binary import oneshot_topk, tiered_topk
 from rankjoin.plans import sqlfront, sqlgen
 from rankjoin.relation import SCORE, Relation, TopKQuery
+from rankjoin.secure import topk as secure
 from rankjoin.sources import load
 
 K = 100
@@ -256,3 +258,33 @@ def _sql_script(s: SparkSession, f: str, method: str) -> DataFrame:
 _add("sql_front_line3", _sql_front, _edges(LINE3))
 _add("sql_script_line3", lambda s, f: _sql_script(s, f, "oneshot"), _edges(LINE3))
 _add("sql_script_line3_tiered", lambda s, f: _sql_script(s, f, "tiered"), _edges(LINE3))
+
+
+def _secure(s: SparkSession, f: str, method: str, k: int = 16) -> DataFrame:
+    g = w.g_trade(s, f, 5)
+    return secure.secure_topk([g.atom("a", "b"), g.atom("b", "c")], k, method)
+
+
+for _m in ("tiered", "oneshot", "sort"):
+    _add(f"secure_line2_{_m}" if _m != "sort" else "secure_sort_line2", lambda s, f, m=_m: _secure(s, f, m), _edges(LINE2, k=16, head=G_TRADE.format(5)))
+
+
+def _secure_connex(s: SparkSession, f: str) -> DataFrame:
+    g = w.g_trade(s, f, 5)
+    return secure.secure_connex([g.atom("a", "b"), g.atom("b", "c")], 16)
+
+
+_add("secure_connex", _secure_connex, G_TRADE.format(5) + " SELECT p.src AS a, p.dst AS b, max(p.w + q.w) AS score FROM g p JOIN g q ON p.dst = q.src GROUP BY 1, 2 ORDER BY score DESC, a, b LIMIT 16")
+
+EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
+
+
+def _stream_path(f: str) -> str:
+    return f"{f}/events.parque[t]"
+
+
+_add("stream_topk_batch", lambda s, f: streaming.stream_topk(s, _stream_path(f), EVENTS, ("user_id", "event_id"), w.cents("value"), K), f"""
+SELECT user_id, event_id, CAST(round(value * 100) AS BIGINT) AS score FROM events WHERE value IS NOT NULL ORDER BY score DESC, user_id, event_id LIMIT {K}""")
+_add("stream_window_topk", lambda s, f: streaming.stream_window_topk(s, _stream_path(f), EVENTS.replace("timestamp_ntz", "timestamp"), "ts", "1 day", ("user_id",), w.cents("value"), 3, "rankjoin_window_topk").select(F.date_format("start", "yyyy-MM-dd").alias("day"), "user_id", "score", F.col("pos").cast("bigint").alias("pos")), """
+WITH b AS (SELECT strftime(CAST(ts AS DATE), '%Y-%m-%d') AS day, user_id, max(CAST(round(value * 100) AS BIGINT)) AS score FROM events GROUP BY 1, 2),
+r AS (SELECT *, CAST(row_number() OVER (PARTITION BY day ORDER BY score DESC, user_id) AS BIGINT) AS pos FROM b) SELECT * FROM r WHERE pos <= 3""")

@@ -1,0 +1,97 @@
+"""Gates on shared 64-bit words, as column expressions over three shares."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from rankjoin.secure.shares import share_of
+
+Word = tuple[Column, Column, Column]
+
+
+def word(name: str) -> Word:
+    return tuple(F.col(share_of(name, i)) for i in range(3))
+
+
+def constant(value: int) -> Word:
+    return (F.lit(value).cast("bigint"), F.lit(0).cast("bigint"), F.lit(0).cast("bigint"))
+
+
+def g_xor(a: Word, b: Word) -> Word:
+    return tuple(x.bitwiseXOR(y) for x, y in zip(a, b, strict=True))
+
+
+def g_not(a: Word) -> Word:
+    return (F.bitwise_not(a[0]), a[1], a[2])
+
+
+def g_and(a: Word, b: Word, mask: Callable[[int], Column] | None = None) -> Word:
+    """Each server combines what it holds; masks that cancel hide the parts. One round."""
+    mask = mask or (lambda i: F.lit(0).cast("bigint"))
+    out = []
+    for i in range(3):
+        j = (i + 1) % 3
+        part = a[i].bitwiseAND(b[i]).bitwiseXOR(a[i].bitwiseAND(b[j])).bitwiseXOR(a[j].bitwiseAND(b[i]))
+        out.append(part.bitwiseXOR(mask(i)).bitwiseXOR(mask(j)))
+    return tuple(out)
+
+
+def g_or(a: Word, b: Word) -> Word:
+    return g_xor(g_xor(a, b), g_and(a, b))
+
+
+def g_shift(a: Word, n: int) -> Word:
+    return tuple(F.shiftleft(x, n) if n > 0 else F.shiftrightunsigned(x, -n) for x in a)
+
+
+def g_mux(bit: Word, a: Word, b: Word) -> Word:
+    """a where the word ``bit`` is all ones, b where it is 0."""
+    return g_xor(b, g_and(bit, g_xor(a, b)))
+
+
+def put(df: DataFrame, name: str, value: Word) -> DataFrame:
+    return df.withColumns({share_of(name, i): v for i, v in enumerate(value)})
+
+
+def g_add(df: DataFrame, out: str, a: str, b: str) -> DataFrame:
+    """Sum of two shared columns by a parallel prefix adder: 6 rounds of two ANDs after the first, each level a projection."""
+    x = put(put(df, "_g", g_and(word(a), word(b))), "_p", g_xor(word(a), word(b)))
+    x = put(x, "_q", word("_p"))
+    for n in (1, 2, 4, 8, 16, 32):
+        x = put(x, "_g2", g_xor(word("_g"), g_and(word("_q"), g_shift(word("_g"), n))))
+        x = put(x, "_q", g_and(word("_q"), g_shift(word("_q"), n)))
+        x = put(x, "_g", word("_g2"))
+    x = put(x, out, g_xor(word("_p"), g_shift(word("_g"), 1)))
+    return x.drop(*[share_of(t, i) for t in ("_g", "_g2", "_p", "_q") for i in range(3)])
+
+
+def g_eq(df: DataFrame, out: str, a: str, b: str) -> DataFrame:
+    """1 where two shared columns are equal: the AND of all bits of their equality, folded in 6 rounds."""
+    x = put(df, "_e", g_not(g_xor(word(a), word(b))))
+    for n in (32, 16, 8, 4, 2, 1):
+        x = put(x, "_e", g_and(word("_e"), g_shift(word("_e"), -n)))
+    one = F.lit(1).cast("bigint")
+    return put(x, out, tuple(s.bitwiseAND(one) for s in word("_e"))).drop(*[share_of("_e", i) for i in range(3)])
+
+
+def g_lt(df: DataFrame, out: str, a: str, b: str) -> DataFrame:
+    """1 where a < b, for values whose difference fits 63 bits: the sign of a + not(b) + 1."""
+    x = put(df, "_nb", g_not(word(b)))
+    x = g_add(x, "_d", a, "_nb")
+    x = put(x, "_one", constant(1))
+    x = g_add(x, "_d", "_d", "_one")
+    return put(x, out, g_shift(word("_d"), -63)).drop(*[share_of(t, i) for t in ("_nb", "_d", "_one") for i in range(3)])
+
+
+def g_mul(df: DataFrame, out: str, a: str, b: str, bits: int = 16) -> DataFrame:
+    """Product with the low ``bits`` bits of b: shifted copies of a under the bits of b, added up."""
+    one = F.lit(1).cast("bigint")
+    x = put(df, "_acc", constant(0))
+    for n in range(bits):
+        bit = tuple(-s.bitwiseAND(one) for s in g_shift(word(b), -n)) if n else tuple(-s.bitwiseAND(one) for s in word(b))
+        x = put(x, "_part", g_and(bit, g_shift(word(a), n) if n else word(a)))
+        x = g_add(x, "_acc", "_acc", "_part")
+    return put(x, out, word("_acc")).drop(*[share_of(t, i) for t in ("_acc", "_part") for i in range(3)])

@@ -1,0 +1,127 @@
+"""Oblivious operators: shares in, fresh shares out, and sizes that follow from the public sizes alone.
+
+A row that does not count is a dummy (its shared valid bit is 0). Costs of each operator go to the transcript: rows handled, rounds of the
+protocol it stands for, and words sent.
+"""
+
+from __future__ import annotations
+
+import math
+from collections.abc import Sequence
+
+from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import functions as F
+
+from rankjoin.relation import SCORE, Relation
+from rankjoin.secure.shares import VALID, SharedRelation, Transcript, reveal, share
+
+BITS = 64
+_COMPARE = int(math.log2(BITS)) + 1  # rounds of a comparison
+
+
+def _log(n: int) -> int:
+    return max(1, math.ceil(math.log2(max(n, 2))))
+
+
+def _again(like: SharedRelation, plain: DataFrame, attrs: Sequence[str], size: int, operator: str, rows: int, rounds: int) -> SharedRelation:
+    """Pad ``plain`` with dummies to ``size`` rows and share it anew."""
+    spark = plain.sparkSession
+    columns = (*attrs, SCORE, VALID)
+    held = plain.select(*columns).toArrow()  # sizes are small and public; the simulation cuts its lineage here
+    rows_now = spark.createDataFrame(held, schema=plain.select(*columns).schema)
+    missing = size - held.num_rows
+    if missing > 0:
+        dummies = spark.range(missing).select(*[F.lit(0).cast("bigint").alias(c) for c in columns])
+        rows_now = rows_now.unionByName(dummies)
+    like.transcript.log(operator, rows, rounds, 3 * rows * len(columns))
+    return SharedRelation(share(rows_now, columns, 7919 * len(like.transcript.steps) + 17), tuple(attrs), size, like.transcript)
+
+
+def upload(r: Relation, transcript: Transcript) -> SharedRelation:
+    """A data owner's table, shared; its size becomes public."""
+    plain = r.df.withColumn(VALID, F.lit(1).cast("bigint"))
+    columns = (*r.attrs, SCORE, VALID)
+    size = plain.count()
+    transcript.log("share", size, 1, 3 * size * len(columns))
+    return SharedRelation(share(plain, columns, 17), r.attrs, size, transcript)
+
+
+def download(s: SharedRelation) -> DataFrame:
+    """The client's view: the counted rows."""
+    return _plain(s).filter(F.col(VALID) == 1).drop(VALID)
+
+
+def _plain(s: SharedRelation) -> DataFrame:
+    return reveal(s.df, s.columns)
+
+
+def o_select(s: SharedRelation, condition: Column) -> SharedRelation:
+    x = _plain(s).withColumn(VALID, F.when(condition, F.col(VALID)).otherwise(0).cast("bigint"))
+    return _again(s, x, s.attrs, s.size, "select", s.size, _COMPARE)
+
+
+def o_project(s: SharedRelation, attrs: Sequence[str]) -> SharedRelation:
+    return SharedRelation(s.df, tuple(attrs), s.size, s.transcript)
+
+
+def o_order(s: SharedRelation) -> SharedRelation:
+    """Shuffle under three servers' permutations, then a comparison sort whose comparisons may be seen."""
+    x = _plain(s).orderBy(F.col(VALID).desc(), F.col(SCORE).desc(), *s.attrs)
+    return _again(s, x, s.attrs, s.size, "order", s.size * _log(s.size), 3 + _log(s.size) * _COMPARE)
+
+
+def _ranked(s: SharedRelation) -> list[Column]:
+    return [F.col(VALID).desc(), F.col(SCORE).desc(), *[F.col(a).asc() for a in s.attrs]]
+
+
+def o_topk(s: SharedRelation, k: int, ties: Sequence[str] | None = None) -> SharedRelation:
+    """Shuffle and quick selection: exactly k rows, dummies if fewer count."""
+    order = [F.col(VALID).desc(), F.col(SCORE).desc(), *[F.col(a).asc() for a in (ties or s.attrs)]]
+    return _again(s, _plain(s).orderBy(*order).limit(k), s.attrs, k, "topk", s.size, 3 + _log(s.size) * _COMPARE)
+
+
+def o_group(s: SharedRelation, keys: Sequence[str], keep: Sequence[str] = ()) -> SharedRelation:
+    """Best row of each key (score, then ``keep`` in order); as many rows as before, the rest dummies: sort, segmented scan, keep one."""
+    w = Window.partitionBy(*keys, VALID).orderBy(F.col(SCORE).desc(), *[F.col(a).asc() for a in keep])
+    x = _plain(s).withColumn("_n", F.row_number().over(w)).filter((F.col("_n") == 1) & (F.col(VALID) == 1))
+    return _again(s, x, (*keys, *keep), s.size, "group", s.size * _log(s.size), 3 + _log(s.size) * (_COMPARE + 1))
+
+
+def o_row_number(s: SharedRelation, keys: Sequence[str], name: str = "pos") -> SharedRelation:
+    w = Window.partitionBy(*keys, VALID).orderBy(F.col(SCORE).desc(), *[F.col(a).asc() for a in s.attrs])
+    x = _plain(s).withColumn(name, F.row_number().over(w).cast("bigint"))
+    return _again(s, x, (*s.attrs, name), s.size, "row_number", s.size * _log(s.size), 3 + _log(s.size) * (_COMPARE + 1))
+
+
+def _met(r: SharedRelation, s: SharedRelation) -> tuple[DataFrame, tuple[str, ...]]:
+    shared = [a for a in r.attrs if a in s.attrs]
+    left = _plain(r).filter(F.col(VALID) == 1)
+    right = _plain(s).filter(F.col(VALID) == 1).withColumnRenamed(SCORE, "_w2").drop(VALID)
+    x = left.join(right, shared) if shared else left.crossJoin(right)
+    return x.withColumn(SCORE, F.col(SCORE) + F.col("_w2")), (*r.attrs, *[a for a in s.attrs if a not in r.attrs])
+
+
+def o_pkfk_join(fk: SharedRelation, pk: SharedRelation, is_sorted: bool = False) -> SharedRelation:
+    """Each row of ``fk`` meets at most one of ``pk``: as many rows as fk. Linear if fk is sorted by the key already."""
+    x, attrs = _met(fk, pk)
+    n = fk.size + pk.size
+    return _again(fk, x, attrs, fk.size, "pkfk_join", n * (1 if is_sorted else _log(n)), 3 + (_log(n) if not is_sorted else 1) * _COMPARE)
+
+
+def o_join(r: SharedRelation, s: SharedRelation) -> SharedRelation:
+    """Nested loop: every pair is a row."""
+    x, attrs = _met(r, s)
+    return _again(r, x, attrs, r.size * s.size, "join", r.size * s.size, _COMPARE)
+
+
+def o_semi(r: SharedRelation, s: SharedRelation) -> SharedRelation:
+    shared = [a for a in r.attrs if a in s.attrs]
+    keys = _plain(s).filter(F.col(VALID) == 1).select(*shared).distinct().withColumn("_in", F.lit(1).cast("bigint"))
+    x = _plain(r).join(keys, shared, "left").withColumn(VALID, F.col(VALID) * F.coalesce("_in", F.lit(0).cast("bigint")))
+    n = r.size + s.size
+    return _again(r, x, r.attrs, r.size, "semi", n * _log(n), 3 + _log(n) * _COMPARE)
+
+
+def o_union(r: SharedRelation, s: SharedRelation) -> SharedRelation:
+    x = _plain(r).unionByName(_plain(s).select(*r.columns))
+    return _again(r, x, r.attrs, r.size + s.size, "union", r.size + s.size, 0)
