@@ -67,6 +67,14 @@ def _method(name: str, k: int, base: int, rounds: str, prune_left: bool):
     raise QueryError(f"unknown method: {name}")
 
 
+def _at_keys(frame: Frame, answer: Frame, shared: Sequence[str]) -> Frame:
+    """Rows of ``frame`` at the keys of an answer of at most k rows."""
+    if not shared:
+        return frame
+    keys = answer.df.select(*shared).distinct()
+    return Frame(frame.df.join(F.broadcast(keys), list(shared), "left_semi"), frame.own, frame.slots)
+
+
 def _rootward(query: TopKQuery, tree: hypergraph.JoinTree, run) -> Frame:
     """One pass of messages to the root, the k best root rows, then one contraction with each child, top down."""
     frames = [Frame.of(r) for r in query.atoms]
@@ -84,11 +92,13 @@ def _rootward(query: TopKQuery, tree: hypergraph.JoinTree, run) -> Frame:
     while pending:
         child, parent = pending.pop(0)
         below = [(c, child) for c in tree.children(child)]
-        left = with_messages(Frame(bare.df.withColumn("_b", F.col(SCORE)), bare.own), pending)
-        keys = bare.df.select(*_common(frames[child], frames[parent])).distinct()
+        left = Frame(bare.df.withColumn("_b", F.col(SCORE)), bare.own)
+        for c, p in pending:  # only the answer's keys matter from now on: the neighbour is cut to them before it is aggregated
+            shared = _common(frames[c], frames[p])
+            near = with_messages(_at_keys(frames[c], bare, shared), [(g, c) for g in tree.children(c)])
+            left = attach(left, best_by(near, shared, d, out), shared, d)
         shared = _common(frames[child], frames[parent])
-        met = Frame(frames[child].df.join(F.broadcast(keys), shared, "left_semi") if shared else frames[child].df, frames[child].own)
-        done = run(left, with_messages(met, below), k, d, out, True)
+        done = run(left, with_messages(_at_keys(frames[child], bare, shared), below), k, d, out, True)
         pending += below
         bare = Frame(settled(done.df.select(*done.own, SCORE), k), done.own)
     return bare
