@@ -10,7 +10,7 @@ runs with the text positions at their ends. A run's first suffix has its longest
 a run the match is the previous position's less one. So one pass over the text streams the matching statistics, and positions whose
 match reaches ``LENGTH`` fall into groups of equal windows, of which all but the least are marked.
 
-An anchor with more than ``CROWD`` different pieces is dealt again by a second anchor under another hash, then a third, and at last by
+An anchor whose different pieces alone would overfill a bucket (``BUCKET_BYTES``) is dealt again by a second anchor under another hash, then a third, and at last by
 whole windows, so no bucket grows with a passage that many documents share.
 """
 
@@ -28,7 +28,6 @@ from pyspark.sql import types as T
 from rankjoin.llm.common import cut, discard, table
 
 LENGTH, GRAM = 100, 32
-CROWD = 512
 BUCKET_BYTES = 500_000
 CHUNK = 1 << 20  # windows handled at once
 LEVELS = 3
@@ -281,8 +280,9 @@ def _later(rows: DataFrame, firsts: DataFrame) -> DataFrame:
 
 
 def _shared(firsts: DataFrame) -> DataFrame:
-    """Different pieces (a, d, pos, ...) of anchors that have several, with their number m."""
-    many = firsts.groupBy(F.col("a").alias("_a")).agg(F.count(F.lit(1)).alias("m")).filter("m > 1")
+    """Different pieces (a, d, pos, ...) of anchors that have several, with the bytes m of all of the anchor's."""
+    own = F.col("f.pos").bitwiseAND(F.lit(127)) + LENGTH
+    many = firsts.groupBy(F.col("a").alias("_a")).agg(F.sum(own).alias("m"), F.count(F.lit(1)).alias("_n")).filter("_n > 1").drop("_n")
     return firsts.join(many, F.col("a") == F.col("_a")).select("a", "f.*", "m")
 
 
@@ -298,7 +298,7 @@ def marks(docs: DataFrame) -> DataFrame:
     shared = cut(_shared(firsts), "repeat-shared")
     discard(firsts)
     parts = cut(_cut_out(docs, shared.select("a", "d", "pos")), "repeat-bodies")
-    many = shared.groupBy(F.col("a").alias("_a")).agg(F.max("m").alias("m")).filter(F.col("m") > CROWD).select("_a")
+    many = shared.groupBy(F.col("a").alias("_a")).agg(F.max("m").alias("m")).filter(F.col("m") > BUCKET_BYTES).select("_a")
     calm = cut(parts.join(many, F.col("a") == F.col("_a"), "left_anti"), "repeat-calm")
     crowded = cut(parts.join(many, F.col("a") == F.col("_a"), "left_semi"), "repeat-crowded")
     discard(parts)
@@ -314,8 +314,8 @@ def marks(docs: DataFrame) -> DataFrame:
         if level == LEVELS:
             break
         several = _shared(firsts)
-        found.append(cut(_indexed(several.filter(F.col("m") <= CROWD).select("a", "d", "pos", "body")), "repeat-marks"))
-        crowded = cut(several.filter(F.col("m") > CROWD).select("a", "d", "pos", "body"), "repeat-crowded")
+        found.append(cut(_indexed(several.filter(F.col("m") <= BUCKET_BYTES).select("a", "d", "pos", "body")), "repeat-marks"))
+        crowded = cut(several.filter(F.col("m") > BUCKET_BYTES).select("a", "d", "pos", "body"), "repeat-crowded")
         discard(firsts)
     out = found[0]
     for more in found[1:]:
