@@ -25,7 +25,7 @@ from rankjoin.llm.labels import sample
 SAMPLE = 10_000
 MODULUS, REMAINDER = 3, 1
 BUCKETS, FACTORS = 1 << 15, 8
-EPOCHS, BATCH, RATE, DECAY = 8, 128, 0.05, 1e-4
+EPOCHS, STEPS, BATCH, RATE, DECAY = 8, 600, 128, 0.05, 1e-4  # at least so many steps, so small samples get more epochs
 
 _CLASS = np.zeros(256, dtype=np.int64)  # 0 other, 1 lower, 2 upper, 3 digit, 4 blank, 5 newline, 6 sentence mark, 7 comma and the like, 8 odd symbol, 9 beyond ASCII
 _CLASS[128:] = 9
@@ -102,7 +102,7 @@ def fit(texts: list[bytes], labels: list[int]) -> Machine:
     y = np.array(labels, dtype=float)
     g0, gw, gv = 1e-6, np.full(size, 1e-6), np.full((size, FACTORS), 1e-6)
     order = np.arange(len(rows))
-    for _ in range(EPOCHS):
+    for _ in range(max(EPOCHS, -(-STEPS * BATCH // len(rows)))):
         draw.shuffle(order)
         for lo in range(0, len(order), BATCH):
             part = order[lo : lo + BATCH]
@@ -136,7 +136,8 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", bound: int
         got = sorted((i, t or b"", y) for b in batches for i, t, y in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), b.column(2).to_pylist(), strict=True))
         yield pa.RecordBatch.from_arrays([pa.array([fit([t for _, t, _ in got], [y for _, _, y in got]).dump()], pa.binary())], names=["model"])
 
-    return bytes(rows.select("doc_id", "text", "label").repartition(1).mapInArrow(run, "model binary").first()["model"])
+    found = rows.select("doc_id", "text", "label").repartition(1).mapInArrow(run, "model binary").first()
+    return bytes(found["model"]) if found else fit([], []).dump()
 
 
 def score(docs: DataFrame, model: bytes, column: str = "score") -> DataFrame:
