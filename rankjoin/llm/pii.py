@@ -245,15 +245,21 @@ def redacted(text: str, spans: list[tuple[str, int, int]]) -> str:
 
 
 def train(docs: DataFrame, bound: int = SAMPLE) -> np.ndarray:
-    """Weights, fitted in one executor task on at most ``bound`` documents with a digit or an at sign, chosen by a hash of the text."""
-    some = docs.select("text").filter(F.col("text").rlike("[0-9@]"))
-    rows = some.orderBy(F.xxhash64("text"), "text").limit(bound)
+    """Weights, fitted in one executor task on at most ``bound`` documents with a digit or an at sign, chosen by a hash of id and text.
+
+    A count gives the share to take, so the choice is a filter and no more than about ``bound`` texts leave the scan.
+    """
+    some = docs.filter(F.col("text").rlike("[0-9@]"))
+    share = min(1.0, bound / max(1, some.count()))
+    hashed = F.xxhash64(*[c for c in ("doc_id", "text") if c in docs.columns]).bitwiseAND(F.lit((1 << 31) - 1))
+    rows = some.filter(hashed < F.lit(int(share * (1 << 31)))).select("text").limit(bound)
 
     def run(batches):
         texts = sorted(t for b in batches for t in b.column(0).to_pylist())
         yield pa.RecordBatch.from_arrays([pa.array([fit(texts).tolist()], pa.list_(pa.float64()))], names=["w"])
 
-    return np.array(rows.repartition(1).mapInArrow(run, "w array<double>").first()["w"])
+    found = rows.repartition(1).mapInArrow(run, "w array<double>").first()
+    return np.array(found["w"]) if found else fit([])
 
 
 def find(docs: DataFrame, weights: np.ndarray) -> DataFrame:
