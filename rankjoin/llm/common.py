@@ -44,10 +44,14 @@ def discard(df: DataFrame) -> None:
 
 
 def cut(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: lineage ends there and survives lost executors."""
+    """Write ``df`` to the shared folder and read it back: lineage ends there and survives lost executors.
+
+    A collection on the driver then lets Spark's cleaner drop the shuffle files that only the written plan needed.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    spark.sparkContext._jvm.System.gc()
     back = spark.read.schema(df.schema).parquet(path)
     back._cut_path = path
     return back

@@ -11,8 +11,10 @@ in s + 1 of the parts that both emit, so a set with at most s empty parts among
 all agreeing parts were empty, both sets would have more than s. Sets with more emit them too. Nothing is lost.
 
 Equal sets are one class from the start. A signature's sets are not paired with each other but with the least of them;
-links found that way give components, and only signatures whose sets lie in several components go on: small ones
-by pairs across components, large ones by a second partition inside the signature, and so on.
+links found that way give components, and only signatures whose sets lie in several components go on. Their sets meet
+in blocks of at most about ``BLOCK``, as parity sketches: bit strings whose distance is at most the number of elements in
+which two sets differ. Pairs across components that the sketches cannot rule out are compared in full; a task never writes
+the others, and never holds more than two blocks.
 """
 
 from __future__ import annotations
@@ -30,8 +32,9 @@ from rankjoin.llm.components import components
 
 WORDS, NUM, DEN = 4, 85, 100
 ENUMERATE = 3
-SMALL = 16  # a signature of at most so many sets is finished by pairs across its components
-LEVELS = 6
+BLOCK = 1024
+SKETCH_BITS = 2048
+OWN = 256
 MAX_KNOWN = 400_000
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -43,27 +46,48 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-class Shingler:
-    """Distinct shingle hashes of a text, ascending; fewer than ``words`` words make one shingle, none make none."""
+class Shingler(dict):
+    """Distinct shingle hashes of a text, ascending; fewer than ``words`` words make one shingle, none make none.
+
+    The dictionary numbers the words that it has met; ``parts[k]`` holds, by number, what a word adds at place k of a shingle.
+    """
 
     def __init__(self, words: int = WORDS):
-        self.n, self.known = words, {}
+        super().__init__()
+        self.n, self.parts = words, np.empty((words, 1 << 12), dtype=np.uint64)
+        self.factors = [np.uint64(pow(int(_A), words - 1 - k, 1 << 64)) for k in range(words)]
+
+    def _meet(self, words: list[bytes]) -> None:
+        """Number new words and fill in their parts."""
+        start = len(self)
+        for w in words:
+            self.setdefault(w, len(self))
+        new = list(itertools.islice(reversed(self), len(self) - start))[::-1]
+        while self.parts.shape[1] < len(self):
+            self.parts = np.concatenate((self.parts, np.empty_like(self.parts)), axis=1)
+        h = np.array(list(map(xxhash.xxh3_64_intdigest, new)), dtype=np.uint64)
+        for k in range(self.n):
+            self.parts[k, start : len(self)] = mixed(h + np.uint64(k)) * self.factors[k]
 
     def __call__(self, raw: bytes) -> np.ndarray:
-        words, known = space_words(raw), self.known
+        words = space_words(raw)
         if not words:
             return np.empty(0, np.uint64)
         if len(words) < self.n:
             return np.array([xxhash.xxh3_64_intdigest(b" ".join(words), seed=len(words))], dtype=np.uint64)
-        if len(known) > MAX_KNOWN:
-            known.clear()
-        for w in set(words).difference(known):
-            known[w] = xxhash.xxh3_64_intdigest(w)
-        h = np.array([known[w] for w in words], dtype=np.uint64)
-        out = np.zeros(len(h) - self.n + 1, dtype=np.uint64)
-        for k in range(self.n):
-            out = out * _A + mixed(h[k : len(h) - self.n + 1 + k] + np.uint64(k))
-        return np.unique(mixed(out))
+        if len(self) > MAX_KNOWN:
+            self.clear()
+        at = np.fromiter(map(self.get, words, itertools.repeat(-1)), dtype=np.int64, count=len(words))
+        if (unmet := np.flatnonzero(at < 0)).size:
+            self._meet([words[i] for i in unmet])
+            at[unmet] = [self[words[i]] for i in unmet]
+        m = len(at) - self.n + 1
+        out = self.parts[0][at[:m]]
+        for k in range(1, self.n):
+            out += self.parts[k][at[k : k + m]]
+        out = mixed(out)
+        out.sort()
+        return out[np.concatenate(([True], out[1:] != out[:-1]))]
 
 
 class Bands:
@@ -109,9 +133,11 @@ class Bands:
                 part = (spread % np.uint64(n)).astype(np.int64)
                 inside = part < q
                 part, content = part[inside], content[inside]
-                order = np.argsort(part, kind="stable")
-                label, first = np.unique(part[order], return_index=True)
-                got = np.add.reduceat(content[order], first) if len(first) else np.empty(0, np.uint64)
+                # sums of 32-bit halves are exact in doubles, so parts are summed up without sorting
+                low = np.bincount(part, (content & np.uint64(0xFFFFFFFF)).astype(np.float64), minlength=q)
+                high = np.bincount(part, (content >> np.uint64(32)).astype(np.float64), minlength=q)
+                label = np.flatnonzero(np.bincount(part, minlength=q))
+                got = low[label].astype(np.uint64) + mixed(high[label].astype(np.uint64))
                 if q - len(label) > slack:
                     empty = np.setdiff1d(np.arange(q), label)
                     label, got = np.concatenate((label, empty)), np.concatenate((got, np.zeros(len(empty), np.uint64)))
@@ -163,23 +189,69 @@ def _signature_rows(docs: DataFrame, bands: Bands, words: int) -> DataFrame:
     return docs.select("text").mapInArrow(run, "sig long, ptr long")
 
 
-def _finer_rows(members: DataFrame, sets: DataFrame, bands: Bands, level: int) -> DataFrame:
-    """sig, ptr: the members of each signature by a signature of another partition inside it."""
+def sketch(shingles: np.ndarray) -> bytes:
+    """SKETCH_BITS parities of the numbers of elements that hash to them; equal elements cancel out between two sets."""
+    cell = (mixed(shingles ^ _C) >> np.uint64(64 - SKETCH_BITS.bit_length() + 1)).astype(np.int64)
+    return np.packbits((np.bincount(cell, minlength=SKETCH_BITS) & 1).astype(np.uint8)).tobytes()
+
+
+def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
+    """p, ptr of the pairs of one signature, in different components, whose sketches and sizes allow a link.
+
+    ``members``: sig, ptr, comp, n (set size), sketch, own (all such signatures of the set, or null where they are more than OWN), _n (sets of the
+    signature). A pair is written under its least common signature only. A signature of more than BLOCK sets is dealt into blocks by a
+    hash, and every pair of its blocks is a unit of work; rows of a unit stand together in a sorted partition.
+    """
+    blocks = F.ceil(F.col("_n") / BLOCK).cast("int")
+    x = members.withColumn("_nb", blocks).withColumn("_i", F.pmod(F.xxhash64("ptr"), F.col("_nb")).cast("int"))
+    x = x.withColumn("_j", F.explode(F.sequence(F.lit(0), F.col("_nb") - 1)))
+    x = x.withColumn("_unit", F.xxhash64("sig", F.least("_i", "_j"), F.greatest("_i", "_j"))).withColumn("_mixed", F.col("_i") != F.col("_j"))
+    x = x.select("_unit", "sig", "ptr", "comp", "n", "sketch", "_i", "_mixed", "own")
+
+    def unit(sig: int, rows: list[tuple], out: tuple[list, list]) -> None:
+        if len(rows) < 2:
+            return
+        ptr = np.array([r[0] for r in rows], dtype=np.int64)
+        comp = np.unique([r[1] for r in rows], return_inverse=True)[1] if len({r[1] for r in rows}) > 1 else None
+        if comp is None:
+            return
+        size = np.array([r[2] for r in rows], dtype=np.int64)
+        bits = np.frombuffer(b"".join(r[3] for r in rows), dtype=np.uint64).reshape(len(rows), -1)
+        block, mixed_ = np.array([r[4] for r in rows]), rows[0][5]
+        own = [r[6] and frozenset(r[6]) for r in rows]
+        for k in range(len(rows) - 1):
+            later = slice(k + 1, None)
+            able = comp[later] != comp[k]
+            if mixed_:
+                able &= block[later] != block[k]
+            at = np.flatnonzero(able) + k + 1
+            if len(at):
+                apart = np.bitwise_count(bits[at] ^ bits[k]).sum(axis=1, dtype=np.int64)
+                at = at[(apart <= (bands.den - bands.num) * (size[at] + size[k]) // (bands.den + bands.num)) & (bands.den * np.minimum(size[at], size[k]) >= bands.num * np.maximum(size[at], size[k]))]
+                for j in at.tolist():
+                    if not own[k] or not own[j] or min(own[k] & own[j]) == sig:
+                        out[0].append(min(int(ptr[j]), int(ptr[k]))), out[1].append(max(int(ptr[j]), int(ptr[k])))
 
     def run(batches):
+        now, rows = None, []
         for b in batches:
-            sigs, ptrs = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
-            for sig, ptr, raw in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
-                own = bands.signatures(np.frombuffer(raw, np.uint64), level)
-                sigs.append(mixed(own * _A + np.array([sig], dtype=np.int64).view(np.uint64)))
-                ptrs.append(np.full(len(own), ptr, dtype=np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sigs).view(np.int64)), pa.array(np.concatenate(ptrs))], names=["sig", "ptr"])
+            out: tuple[list, list] = ([], [])
+            keys = list(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True))
+            for key, row in zip(keys, zip(*(c.to_pylist() for c in b.columns[2:]), strict=True), strict=True):
+                if key != now:
+                    unit(now and now[1], rows, out)
+                    now, rows = key, []
+                rows.append(row)
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["p", "ptr"])
+        out = ([], [])
+        unit(now and now[1], rows, out)
+        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["p", "ptr"])
 
-    return members.join(sets.select("ptr", "shingles"), "ptr").select("sig", "ptr", "shingles").mapInArrow(run, "sig long, ptr long")
+    return x.repartition("_unit").sortWithinPartitions("_unit", "sig").mapInArrow(run, "p long, ptr long").distinct()
 
 
 def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
-    """ptr, fp, shingles (bytes) of the classes in ``wanted`` (ptr, fp, rep: the id of one document of each)."""
+    """ptr, fp, n, sketch, shingles (bytes) of the classes in ``wanted`` (ptr, fp, rep: the id of one document of each)."""
 
     def run(batches):
         shingler = Shingler(words)
@@ -188,10 +260,10 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
                 part = b.slice(lo, 512)
                 sets = [shingler(t or b"").tobytes() for t in _texts(part)]
                 right = [k for k, (s, fp) in enumerate(zip(sets, part.column(1).to_pylist(), strict=True)) if xxhash.xxh3_128_digest(s) == fp]
-                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(right, pa.int64())), part.column(1).take(pa.array(right, pa.int64())), pa.array([sets[k] for k in right], pa.binary())], names=["ptr", "fp", "shingles"])
+                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(right, pa.int64())), part.column(1).take(pa.array(right, pa.int64())), pa.array([len(sets[k]) // 8 for k in right], pa.int64()), pa.array([sketch(np.frombuffer(sets[k], np.uint64)) for k in right], pa.binary()), pa.array([sets[k] for k in right], pa.binary())], names=["ptr", "fp", "n", "sketch", "shingles"])
 
     mine = docs.select("doc_id", "text").join(wanted, F.col("doc_id").eqNullSafe(F.col("rep"))).select("ptr", "fp", "text")
-    return mine.mapInArrow(run, "ptr long, fp binary, shingles binary").dropDuplicates(["ptr", "fp"])
+    return mine.mapInArrow(run, "ptr long, fp binary, n long, sketch binary, shingles binary").dropDuplicates(["ptr", "fp"])
 
 
 def _links(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
@@ -222,31 +294,20 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     rows = _signature_rows(docs, bands, words)
     shared = cut(rows.groupBy("sig").agg(F.min("ptr").alias("p"), F.max("ptr").alias("_hi")).filter("p != _hi").select("sig", "p"), "join-shared")
     members = cut(rows.join(shared, "sig").distinct(), "join-members")
-    edges, comp, level, sets = None, None, 0, None
-    done = [shared]
-    while True:
-        pairs = members.filter("ptr != p").select("p", "ptr").distinct()
-        if sets is None:
-            wanted = members.select("ptr").distinct().join(named, "ptr")
-            sets = cut(_sets_of(docs, wanted, words), "join-sets")
-        edges, comp = _joined(edges, _links(pairs, sets, num, den))
-        label = sets.select("ptr", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").groupBy("ptr").agg(F.min(F.coalesce("comp", "fp")).alias("comp"))
-        placed = members.join(label, "ptr")
-        state = placed.groupBy("sig").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi"), F.count(F.lit(1)).alias("_n")).filter((F.col("_lo") != F.col("_hi")) & (F.col("_n") > 2))
-        open_ = cut(placed.join(state.select("sig", "_n"), "sig"), "join-open")
-        small = open_.filter(F.col("_n") <= SMALL) if level < LEVELS else open_
-        each = small.filter("ptr != p").groupBy("sig").agg(F.collect_list(F.struct("ptr", "comp")).alias("m"))
-        across = each.select(F.explode(F.flatten(F.transform("m", lambda x: F.transform(F.filter("m", lambda y: (y.ptr > x.ptr) & (y.comp != x.comp)), lambda y: F.struct(x.ptr.alias("p"), y.ptr.alias("ptr")))))).alias("q"))
-        edges, comp = _joined(edges, _links(across.select("q.*").distinct(), sets, num, den), comp)
-        large = open_.filter(F.col("_n") > SMALL)
-        if level >= LEVELS or large.isEmpty():
-            break
-        level += 1
-        finer = _finer_rows(large.select("sig", "ptr"), sets, bands, level)
-        shared = cut(finer.groupBy("sig").agg(F.min("ptr").alias("p"), F.max("ptr").alias("_hi")).filter("p != _hi").select("sig", "p"), "join-shared")
-        discard(members)
-        members = cut(finer.join(shared, "sig").distinct(), "join-members")
-        done.append(shared)
+    discard(shared)
+    sets = cut(_sets_of(docs, members.select("ptr").distinct().join(named, "ptr"), words), "join-sets")
+    edges = cut(_links(members.filter("ptr != p").select("p", "ptr").distinct(), sets, num, den).distinct(), "join-links")
+    comp = components(edges)
+    label = sets.select("ptr", "n", "sketch", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp")).drop("fp")
+    placed = members.select("sig", "ptr").join(label.select("ptr", "comp"), "ptr")
+    state = placed.groupBy("sig").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi"), F.count(F.lit(1)).alias("_n")).filter((F.col("_lo") != F.col("_hi")) & (F.col("_n") > 2))
+    unsettled = cut(members.select("sig", "ptr").join(state.select("sig", "_n"), "sig"), "join-unsettled")
+    own = unsettled.groupBy("ptr").agg(F.collect_list("sig").alias("own")).withColumn("own", F.when(F.size("own") <= OWN, F.col("own")))
+    unsettled = unsettled.join(label.join(own, "ptr"), "ptr")
+    close = cut(_close_pairs(unsettled, bands), "join-close")
+    more = cut(_links(close, sets, num, den).distinct(), "join-links")
+    if not more.isEmpty():
+        comp = components(edges.unionByName(more))
     names = named.join(comp.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", F.coalesce("comp", "fp").alias("comp"))
     least = names.groupBy("comp").agg(F.min("rep").alias("component_id"))
     found = names.join(least, "comp").select("fp", "comp", "component_id")
@@ -254,15 +315,6 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     return out.select("doc_id", "th", "n_shingles", "comp", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
-def _joined(edges: DataFrame | None, more: DataFrame, comp: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    """All links so far, written down, and their components."""
-    more = cut(more.distinct(), "join-links")
-    if edges is not None and more.isEmpty():
-        return edges, comp if comp is not None else components(edges)
-    edges = more if edges is None else edges.unionByName(more)
-    return edges, components(edges)
-
-
 def components_of(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of ``docs``; see ``labelled``."""
     return labelled(docs, words, num, den).select("doc_id", "n_shingles", "component_id")
