@@ -157,36 +157,26 @@ def _texts(batch, name: str = "text") -> list:
     return batch.column(batch.schema.get_field_index(name)).cast(pa.binary()).to_pylist()
 
 
-def classes(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """doc_id, th (a hash of the text), n_shingles, fp (16 bytes that name the set), ptr (8 of them, which may be shared by chance), a row a document."""
+def classes(docs: DataFrame, bands: Bands, words: int = WORDS) -> DataFrame:
+    """A row a document: doc_id, th (a hash of the text), n_shingles, fp (16 bytes that name the set), ptr (8 of them, which may be shared by
+    chance), its sketch and its signatures. All later steps but the last comparison work on these, without the texts.
+    """
 
     def run(batches):
         shingler = Shingler(words)
-        for b in batches:
-            sets = [shingler(t or b"") for t in _texts(b)]
-            names = [xxhash.xxh3_128_digest(s.tobytes()) for s in sets]
-            ptr = np.frombuffer(b"".join(names), dtype=">i8")[::2].astype(np.int64) if names else np.empty(0, np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(names, pa.binary()), pa.array(ptr)], names=["doc_id", "th", "n_shingles", "fp", "ptr"])
-
-    return docs.select("doc_id", F.xxhash64("text").alias("th"), "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, th long, n_shingles long, fp binary, ptr long")
-
-
-def _signature_rows(docs: DataFrame, bands: Bands, words: int) -> DataFrame:
-    """sig, ptr of every document."""
-
-    def run(batches):
-        shingler, own = Shingler(words), bands
         for b in batches:
             for lo in range(0, b.num_rows, 512):
-                sigs, ptrs = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
-                for t in _texts(b.slice(lo, 512)):
-                    s = shingler(t or b"")
-                    if len(s):
-                        sigs.append(own.signatures(s))
-                        ptrs.append(np.full(len(sigs[-1]), int.from_bytes(xxhash.xxh3_128_digest(s.tobytes())[:8], "big", signed=True), dtype=np.int64))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sigs).view(np.int64)), pa.array(np.concatenate(ptrs))], names=["sig", "ptr"])
+                part = b.slice(lo, 512)
+                sets = [shingler(t or b"") for t in _texts(part)]
+                names = [xxhash.xxh3_128_digest(s.tobytes()) for s in sets]
+                ptr = np.frombuffer(b"".join(names), dtype=">i8")[::2].astype(np.int64)
+                sigs = [bands.signatures(s) for s in sets]
+                ends = np.cumsum([0, *map(len, sigs)]).astype(np.int32)
+                flat = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sigs).view(np.int64)))
+                columns = [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(names, pa.binary()), pa.array(ptr), pa.array([sketch(s) for s in sets], pa.binary()), flat]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "th", "n_shingles", "fp", "ptr", "sketch", "sigs"])
 
-    return docs.select("text").mapInArrow(run, "sig long, ptr long")
+    return docs.select("doc_id", F.xxhash64("text").alias("th"), "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, th long, n_shingles long, fp binary, ptr long, sketch binary, sigs array<long>")
 
 
 def sketch(shingles: np.ndarray) -> bytes:
@@ -251,7 +241,7 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
 
 
 def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
-    """ptr, fp, n, sketch, shingles (bytes) of the classes in ``wanted`` (ptr, fp, rep: the id of one document of each)."""
+    """ptr, fp, shingles (bytes) of the classes in ``wanted`` (ptr, fp, rep: the id of one document of each)."""
 
     def run(batches):
         shingler = Shingler(words)
@@ -260,10 +250,36 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
                 part = b.slice(lo, 512)
                 sets = [shingler(t or b"").tobytes() for t in _texts(part)]
                 right = [k for k, (s, fp) in enumerate(zip(sets, part.column(1).to_pylist(), strict=True)) if xxhash.xxh3_128_digest(s) == fp]
-                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(right, pa.int64())), part.column(1).take(pa.array(right, pa.int64())), pa.array([len(sets[k]) // 8 for k in right], pa.int64()), pa.array([sketch(np.frombuffer(sets[k], np.uint64)) for k in right], pa.binary()), pa.array([sets[k] for k in right], pa.binary())], names=["ptr", "fp", "n", "sketch", "shingles"])
+                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(right, pa.int64())), part.column(1).take(pa.array(right, pa.int64())), pa.array([sets[k] for k in right], pa.binary())], names=["ptr", "fp", "shingles"])
 
     mine = docs.select("doc_id", "text").join(wanted, F.col("doc_id").eqNullSafe(F.col("rep"))).select("ptr", "fp", "text")
-    return mine.mapInArrow(run, "ptr long, fp binary, n long, sketch binary, shingles binary").dropDuplicates(["ptr", "fp"])
+    return mine.mapInArrow(run, "ptr long, fp binary, shingles binary").dropDuplicates(["ptr", "fp"])
+
+
+def _possible(pairs: DataFrame, named: DataFrame, bands: Bands) -> DataFrame:
+    """The pairs (p, ptr) whose sizes and sketches allow a link."""
+
+    def run(batches):
+        for b in batches:
+            m, n = (b.column(k).to_numpy() for k in (2, 3))
+            left, right = (np.frombuffer(b"".join(b.column(k).to_pylist()), np.uint64).reshape(b.num_rows, -1) for k in (4, 5))
+            apart = np.bitwise_count(left ^ right).sum(axis=1, dtype=np.int64)
+            fit = (apart <= (bands.den - bands.num) * (m + n) // (bands.den + bands.num)) & (bands.den * np.minimum(m, n) >= bands.num * np.maximum(m, n))
+            yield pa.RecordBatch.from_arrays([c.filter(pa.array(fit)) for c in b.columns[:2]], names=["p", "ptr"])
+
+    right = named.select("ptr", F.col("n").alias("nb"), F.col("sketch").alias("kb"))
+    left = named.select(F.col("ptr").alias("p"), F.col("n").alias("na"), F.col("sketch").alias("ka"))
+    return pairs.join(right, "ptr").join(left, "p").select("p", "ptr", "na", "nb", "ka", "kb").mapInArrow(run, "p long, ptr long").distinct()
+
+
+def _compared(docs: DataFrame, pairs: DataFrame, named: DataFrame, words: int, num: int, den: int) -> DataFrame:
+    """a, b (fp) of the pairs (p, ptr) whose sets link; only the texts of these pairs are fetched."""
+    pairs = cut(pairs, "join-pairs")
+    wanted = pairs.select(F.col("p").alias("ptr")).union(pairs.select("ptr")).distinct().join(named.select("ptr", "fp", "rep"), "ptr")
+    sets = cut(_sets_of(docs, wanted, words), "join-sets")
+    links = cut(_links(pairs, sets, num, den).distinct(), "join-links")
+    discard(sets), discard(pairs)
+    return links
 
 
 def _links(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
@@ -288,26 +304,26 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     empty result.
     """
     bands = Bands(num, den)
-    slim = cut(classes(docs, words), "join-classes")
-    named = cut(slim.filter(F.col("n_shingles") > 0).groupBy("fp", "ptr").agg(F.min("doc_id").alias("rep")), "join-named")
-
-    rows = _signature_rows(docs, bands, words)
+    slim = cut(classes(docs, bands, words), "join-classes")
+    named = slim.filter(F.col("n_shingles") > 0).groupBy("fp", "ptr", F.col("n_shingles").alias("n"), "sketch").agg(F.min("doc_id").alias("rep"))
+    named = cut(named, "join-named")
+    rows = slim.select(F.explode("sigs").alias("sig"), "ptr")
     shared = cut(rows.groupBy("sig").agg(F.min("ptr").alias("p"), F.max("ptr").alias("_hi")).filter("p != _hi").select("sig", "p"), "join-shared")
     members = cut(rows.join(shared, "sig").distinct(), "join-members")
     discard(shared)
-    sets = cut(_sets_of(docs, members.select("ptr").distinct().join(named, "ptr"), words), "join-sets")
-    edges = cut(_links(members.filter("ptr != p").select("p", "ptr").distinct(), sets, num, den).distinct(), "join-links")
+    edges = _compared(docs, _possible(members.filter("ptr != p").select("p", "ptr").distinct(), named, bands), named, words, num, den)
     comp = components(edges)
-    label = sets.select("ptr", "n", "sketch", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp")).drop("fp")
+    label = named.select("ptr", "n", "sketch", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp")).drop("fp")
     placed = members.select("sig", "ptr").join(label.select("ptr", "comp"), "ptr")
     state = placed.groupBy("sig").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi"), F.count(F.lit(1)).alias("_n")).filter((F.col("_lo") != F.col("_hi")) & (F.col("_n") > 2))
     unsettled = cut(members.select("sig", "ptr").join(state.select("sig", "_n"), "sig"), "join-unsettled")
+    discard(members)
     own = unsettled.groupBy("ptr").agg(F.collect_list("sig").alias("own")).withColumn("own", F.when(F.size("own") <= OWN, F.col("own")))
-    unsettled = unsettled.join(label.join(own, "ptr"), "ptr")
-    close = cut(_close_pairs(unsettled, bands), "join-close")
-    more = cut(_links(close, sets, num, den).distinct(), "join-links")
+    more = _compared(docs, _close_pairs(unsettled.join(label.join(own, "ptr"), "ptr"), bands), named, words, num, den)
+    discard(unsettled)
     if not more.isEmpty():
         comp = components(edges.unionByName(more))
+    slim = slim.drop("sketch", "sigs")
     names = named.join(comp.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", F.coalesce("comp", "fp").alias("comp"))
     least = names.groupBy("comp").agg(F.min("rep").alias("component_id"))
     found = names.join(least, "comp").select("fp", "comp", "component_id")
