@@ -100,7 +100,8 @@ def _rootward(query: TopKQuery, tree: hypergraph.JoinTree, run) -> Frame:
         shared = _common(frames[child], frames[parent])
         done = run(left, with_messages(_at_keys(frames[child], bare, shared), below), k, d, out, True)
         pending += below
-        bare = Frame(settled(done.df.select(*done.own, SCORE), k), done.own)
+        contracted = done.df.select(*done.own, SCORE)
+        bare = Frame(settled(contracted, k) if pending else contracted, done.own)
     return bare
 
 

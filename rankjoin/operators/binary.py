@@ -65,12 +65,13 @@ def tiered(r: Frame, s: Frame, k: int, dioid: Dioid, output: Sequence[str], *, b
     pruned = rank_partners(prune_partners(r, s, k, dioid, output, small_left=small_left), shared, dioid, output)
     partners = Frame(settled(pruned.df, k), s.own, s.slots)
     first = _pair(_held(r), Frame(partners.df.filter(F.col(POS) <= base), s.own, s.slots), dioid)
+    deepest = partners.df.agg(F.max(POS)).first()[0] or 0 if rounds == "adaptive" else None
+    count = tiers(k, base, deepest)
     answer = top(first, k, dioid, output)
-    answer = Frame(settled(answer.df, k), answer.own, answer.slots)
+    answer = Frame(settled(answer.df, k) if count > 1 else answer.df, answer.own, answer.slots)  # a later tier reads it twice
     if trace is not None:
         trace.append({"tier": 0, "candidates": None, "joined": first.df.count()})
-    deepest = partners.df.agg(F.max(POS)).first()[0] or 0 if rounds == "adaptive" else None
-    for i in range(1, tiers(k, base, deepest)):
+    for i in range(1, count):
         lo, hi = base**i, base ** (i + 1)
         going = answer.df.filter(F.col(POS) == lo).select(*r.own, *map(slot, r.slots), F.col("_w1").alias(SCORE), F.col("_b1").alias(BOUND))
         if rounds == "adaptive" and going.isEmpty():
@@ -80,7 +81,8 @@ def tiered(r: Frame, s: Frame, k: int, dioid: Dioid, output: Sequence[str], *, b
         if trace is not None:
             trace.append({"tier": i, "candidates": going.count(), "joined": more.df.count()})
         both = Frame(answer.df.unionByName(more.df), answer.own, answer.slots)
-        answer = Frame(settled(top(both, k, dioid, output).df, k), answer.own, answer.slots)
+        best = top(both, k, dioid, output).df
+        answer = Frame(settled(best, k) if i + 1 < count else best, answer.own, answer.slots)
     return Frame(answer.df.drop(POS, "_w1", "_b1"), answer.own, answer.slots)
 
 
@@ -98,7 +100,7 @@ def oneshot(r: Frame, s: Frame, k: int, dioid: Dioid, output: Sequence[str], *,
         best = Frame(partners.df.filter(F.col(POS) == 1).drop(POS), s.own, s.slots)
         kept = top(_pair(_held(r), best, dioid), k, dioid, output)
         columns = [*r.own, *map(slot, r.slots), F.col("_w1").alias(SCORE), F.col("_b1").alias(BOUND)]
-        left = Frame(settled(kept.df.select(*columns), k), r.own, r.slots)
+        left = Frame(kept.df.select(*columns), r.own, r.slots)
     out = top(_pair(left, Frame(partners.df.filter(F.col(POS) <= k).drop(POS), s.own, s.slots), dioid), k, dioid, output)
     return Frame(out.df, out.own, out.slots)
 
