@@ -262,7 +262,7 @@ def _possible(pairs: DataFrame, named: DataFrame, bands: Bands) -> DataFrame:
     def run(batches):
         for b in batches:
             m, n = (b.column(k).to_numpy() for k in (2, 3))
-            left, right = (np.frombuffer(b"".join(b.column(k).to_pylist()), np.uint64).reshape(b.num_rows, -1) for k in (4, 5))
+            left, right = (np.frombuffer(b"".join(b.column(k).to_pylist()), np.uint64).reshape(b.num_rows, SKETCH_BITS // 64) for k in (4, 5))
             apart = np.bitwise_count(left ^ right).sum(axis=1, dtype=np.int64)
             fit = (apart <= (bands.den - bands.num) * (m + n) // (bands.den + bands.num)) & (bands.den * np.minimum(m, n) >= bands.num * np.maximum(m, n))
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(fit)) for c in b.columns[:2]], names=["p", "ptr"])
