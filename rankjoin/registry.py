@@ -32,6 +32,9 @@ G_TRADE = """WITH g AS (
   SELECT CAST(s_nationkey AS BIGINT) AS src, CAST(c_nationkey AS BIGINT) AS dst, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS w
   FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey
   WHERE s_nationkey < {0} AND c_nationkey < {0} GROUP BY 1, 2)"""
+G_TRADE_ALL = """WITH g AS (
+  SELECT CAST(s_nationkey AS BIGINT) AS src, CAST(c_nationkey AS BIGINT) AS dst, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS w
+  FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey GROUP BY 1, 2)"""
 LO = "lo AS (SELECT l_orderkey AS o, l_partkey AS part, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS w FROM lineitem GROUP BY 1, 2)"
 LS = "ls AS (SELECT l_suppkey AS s, l_partkey AS part, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS w FROM lineitem GROUP BY 1, 2)"
 
@@ -54,6 +57,7 @@ WHERE {" AND ".join(where) or "TRUE"} ORDER BY score {order}, {", ".join(names)}
 
 LINE2, LINE3, LINE4 = ["ab", "bc"], ["ab", "bc", "cd"], ["ab", "bc", "cd", "de"]
 STAR, TREE = ["xa", "xb", "xc"], ["ab", "bc", "cd", "ce"]
+GHD7 = ["AB", "BC", "CA", "CD", "DE", "EF", "FD"]
 
 
 def _add(name: str, query: Callable[[SparkSession, str], DataFrame], sql: str | None = None) -> None:
@@ -74,6 +78,7 @@ for _m in ("tiered", "oneshot"):
     _add(f"star_{_m}", lambda s, f, m=_m: topk_acyclic(w.star(w.g_buy(s, f), 3, K), m), _edges(STAR))
     _add(f"tree_{_m}", lambda s, f, m=_m: topk_acyclic(w.tree(w.g_buy(s, f), K), m), _edges(TREE))
     _add(f"ghd7_{_m}", lambda s, f, m=_m: topk_cq(w.two_triangles(w.g_trade(s, f, 10), K), m), _edges(["AB", "BC", "CA", "CD", "DE", "EF", "FD"], head=G_TRADE.format(10)))
+    _add(f"ghd7_all_{_m}", lambda s, f, m=_m: topk_cq(w.two_triangles(w.g_trade(s, f), K), m), _edges(GHD7, head=G_TRADE_ALL))
 
 
 def _binary(s: SparkSession, f: str) -> tuple[Relation, Relation]:
@@ -153,9 +158,9 @@ _add("union_topk", lambda s, f: _union(s, f, False), f"{_UNION} SELECT a, b, c,
 _add("union_all_topk", lambda s, f: _union(s, f, True), f"{_UNION} SELECT a, b, c, score FROM u ORDER BY score DESC, a, b, c LIMIT {K}")
 
 
-def _outer(s: SparkSession, f: str, kind: str) -> DataFrame:
+def _outer(s: SparkSession, f: str, kind: str, every: bool = False) -> DataFrame:
     o = load(s, f, "orders").select(F.col("o_orderkey").alias("o"), w.cents("o_totalprice").alias("w"))
-    if kind != "left":
+    if kind != "left" and not every:
         o = o.filter(F.col("o") % 2 == 0)
     r, x = Relation.from_df(o, ("o",), "w", dedupe="trust"), w.lo(s, f)
     return {"left": compose.topk_left_outer, "right": compose.topk_right_outer, "full": compose.topk_full_outer}[kind](r, x, 2 * K if kind == "left" else K, null_weight=30_000_000)
@@ -166,6 +171,10 @@ for _o in ("left", "right", "full"):
     _add(f"{_o}_outer_topk", lambda s, f, o=_o: _outer(s, f, o), f"""WITH {LO}, r AS (SELECT o_orderkey AS o, CAST(round(o_totalprice * 100) AS BIGINT) AS w FROM orders {"" if _o == "left" else "WHERE o_orderkey % 2 = 0"})
 SELECT coalesce(r.o, lo.o) AS o, lo.part AS part, coalesce(r.w, 30000000) + coalesce(lo.w, 30000000) AS score
 FROM r {_o.upper()} JOIN lo ON r.o = lo.o ORDER BY score DESC, o NULLS LAST, part NULLS LAST LIMIT {_k}""")
+    if _o != "left":
+        _add(f"{_o}_outer_all_topk", lambda s, f, o=_o: _outer(s, f, o, True), f"""WITH {LO}, r AS (SELECT o_orderkey AS o, CAST(round(o_totalprice * 100) AS BIGINT) AS w FROM orders)
+SELECT coalesce(r.o, lo.o) AS o, lo.part AS part, coalesce(r.w, 30000000) + coalesce(lo.w, 30000000) AS score
+FROM r {_o.upper()} JOIN lo ON r.o = lo.o ORDER BY score DESC, o NULLS LAST, part NULLS LAST LIMIT {K}""")
 
 
 def _balances(s: SparkSession, f: str) -> tuple[Relation, Relation]:
@@ -260,21 +269,23 @@ _add("sql_script_line3", lambda s, f: _sql_script(s, f, "oneshot"), _edges(LINE3
 _add("sql_script_line3_tiered", lambda s, f: _sql_script(s, f, "tiered"), _edges(LINE3))
 
 
-def _secure(s: SparkSession, f: str, method: str, k: int = 16) -> DataFrame:
-    g = w.g_trade(s, f, 5)
+def _secure(s: SparkSession, f: str, method: str, k: int = 16, below: int | None = 5) -> DataFrame:
+    g = w.g_trade(s, f, below)
     return secure.secure_topk([g.atom("a", "b"), g.atom("b", "c")], k, method)
 
 
 for _m in ("tiered", "oneshot", "sort"):
     _add(f"secure_line2_{_m}" if _m != "sort" else "secure_sort_line2", lambda s, f, m=_m: _secure(s, f, m), _edges(LINE2, k=16, head=G_TRADE.format(5)))
+    _add(f"secure_line2_all_{_m}" if _m != "sort" else "secure_sort_line2_all", lambda s, f, m=_m: _secure(s, f, m, below=None), _edges(LINE2, k=16, head=G_TRADE_ALL))
 
 
-def _secure_connex(s: SparkSession, f: str) -> DataFrame:
-    g = w.g_trade(s, f, 5)
+def _secure_connex(s: SparkSession, f: str, below: int | None = 5) -> DataFrame:
+    g = w.g_trade(s, f, below)
     return secure.secure_connex([g.atom("a", "b"), g.atom("b", "c")], 16)
 
 
 _add("secure_connex", _secure_connex, G_TRADE.format(5) + " SELECT p.src AS a, p.dst AS b, max(p.w + q.w) AS score FROM g p JOIN g q ON p.dst = q.src GROUP BY 1, 2 ORDER BY score DESC, a, b LIMIT 16")
+_add("secure_connex_all", lambda s, f: _secure_connex(s, f, None), G_TRADE_ALL + " SELECT p.src AS a, p.dst AS b, max(p.w + q.w) AS score FROM g p JOIN g q ON p.dst = q.src GROUP BY 1, 2 ORDER BY score DESC, a, b LIMIT 16")
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
