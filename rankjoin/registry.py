@@ -28,6 +28,7 @@ G_STEP = """g_step AS (
   SELECT event_type, user_id AS src, lead(user_id) OVER (PARTITION BY event_type, CAST(ts AS DATE) ORDER BY ts, event_id) AS dst,
     CAST(round(value * 100) AS BIGINT) AS w FROM events)"""
 G_BUY = f"WITH {G_STEP}, g AS (SELECT src, dst, max(w) AS w FROM g_step WHERE event_type = 'purchase' AND dst IS NOT NULL GROUP BY 1, 2)"
+G_SUCC = f"WITH {G_STEP}, g AS (SELECT src, dst, max(w) AS w FROM g_step WHERE dst IS NOT NULL GROUP BY 1, 2)"
 G_TRADE = """WITH g AS (
   SELECT CAST(s_nationkey AS BIGINT) AS src, CAST(c_nationkey AS BIGINT) AS dst, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS w
   FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey
@@ -77,6 +78,13 @@ for _m in ("tiered", "oneshot"):
     _add(f"line4_{_m}", lambda s, f, m=_m: topk_acyclic(w.line(w.g_buy(s, f), 4, K), m), _edges(LINE4))
     _add(f"star_{_m}", lambda s, f, m=_m: topk_acyclic(w.star(w.g_buy(s, f), 3, K), m), _edges(STAR))
     _add(f"tree_{_m}", lambda s, f, m=_m: topk_acyclic(w.tree(w.g_buy(s, f), K), m), _edges(TREE))
+    # of the graph over all event types, only the shapes whose full join is small have SQL
+    _add(f"succ_line2_{_m}", lambda s, f, m=_m: topk_acyclic(w.line(w.g_succ(s, f), 2, K), m), _edges(LINE2, head=G_SUCC))
+    _add(f"succ_line3_{_m}", lambda s, f, m=_m: topk_acyclic(w.line(w.g_succ(s, f), 3, K), m))
+    _add(f"succ_line4_{_m}", lambda s, f, m=_m: topk_acyclic(w.line(w.g_succ(s, f), 4, K), m))
+    _add(f"succ_star_{_m}", lambda s, f, m=_m: topk_acyclic(w.star(w.g_succ(s, f), 3, K), m))
+    _add(f"succ_tree_{_m}", lambda s, f, m=_m: topk_acyclic(w.tree(w.g_succ(s, f), K), m))
+    _add(f"succ_triangle_{_m}", lambda s, f, m=_m: topk_cq(w.triangle(w.g_succ(s, f), K), m), _edges(["ab", "bc", "ca"], head=G_SUCC))
     _add(f"ghd7_{_m}", lambda s, f, m=_m: topk_cq(w.two_triangles(w.g_trade(s, f, 10), K), m), _edges(["AB", "BC", "CA", "CD", "DE", "EF", "FD"], head=G_TRADE.format(10)))
     _add(f"ghd7_all_{_m}", lambda s, f, m=_m: topk_cq(w.two_triangles(w.g_trade(s, f), K), m), _edges(GHD7, head=G_TRADE_ALL))
 

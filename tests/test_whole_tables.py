@@ -79,3 +79,23 @@ def test_outer_joins_of_all_orders(spark, sales, kind):
     got = ordered(QUERIES[f"{kind}_outer_all_topk"](spark, path))
     # the key of a line without order is in the answer as in SQL's coalesce
     assert got == want and any(r[0] % 2 for r in got) and {90, 91} <= {r[0] for r in got}
+
+
+def test_graph_of_all_event_types(spark, tmp_path):
+    r, day = random.Random(8), datetime(2024, 1, 1)
+    kinds = ("click", "login", "purchase", "search", "view")
+    events = [(i, day + timedelta(minutes=r.randrange(3 * 1440)), r.randrange(6), kind := r.choice(kinds), 1.0 + (kind != "purchase") * 100 + r.randrange(60)) for i in range(50)]
+    spark.createDataFrame(events, "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double").write.parquet(f"{tmp_path}/events.parquet")
+    graph, bought = {}, set()
+    for _, group in itertools.groupby(sorted(events, key=lambda e: (e[3], e[1].date(), e[1], e[0])), key=lambda e: (e[3], e[1].date())):
+        for a, b in itertools.pairwise(group):
+            edge, cents = (a[2], b[2]), round(a[4] * 100)
+            graph[edge] = max(cents, graph.get(edge, 0))
+            if a[3] == "purchase":
+                bought.add(edge)
+    assert set(graph) > bought
+    shapes = {"line2": (["ab", "bc"], "abc"), "line3": (["ab", "bc", "cd"], "abcd"), "line4": (["ab", "bc", "cd", "de"], "abcde"), "star": (["xa", "xb", "xc"], "xabc"), "tree": (["ab", "bc", "cd", "ce"], "abcde"), "triangle": (["ab", "bc", "ca"], "abc")}
+    for name, (edges, output) in shapes.items():
+        want = best(graph, edges, output, 100)
+        for method in ("tiered", "oneshot"):
+            assert ordered(QUERIES[f"succ_{name}_{method}"](spark, str(tmp_path))) == want, name
