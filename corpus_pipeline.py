@@ -12,6 +12,10 @@ from rankjoin.llm import decontam, jaccard_join, mixing, pii, quality
 from rankjoin.llm.common import cut, table
 
 
+#: Near duplicates share 0.8 of their five-word shingles; op4's own words and similarity hold for its query.
+NEAR = {"words": 5, "num": 80, "den": 100}
+
+
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the factorisation machine accepts."""
     return quality.keep_good(docs, table(spark, sf_dir, "labels"))
@@ -19,7 +23,7 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates."""
-    return jaccard_join.keep_first(docs)
+    return jaccard_join.keep_first(docs, **NEAR)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

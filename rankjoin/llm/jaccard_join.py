@@ -336,12 +336,12 @@ def components_of(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int
     return labelled(docs, words, num, den).select("doc_id", "n_shingles", "component_id")
 
 
-def keep_first(docs: DataFrame) -> DataFrame:
+def keep_first(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN) -> DataFrame:
     """One document of each component, that with the least id, and every document without words; columns as in ``docs``.
 
     Documents meet the decisions by id and a hash of the text. Rows equal in both are one document of which one row stays.
     """
-    found = cut(labelled(docs), "join-labelled")
+    found = cut(labelled(docs, words, num, den), "join-labelled")
     order = F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("th"))
     first = found.filter("comp is not null").groupBy("comp").agg(F.min(order).alias("f")).select("f.doc_id", "f.th")
     bare = found.filter("comp is null").select("doc_id", "th").distinct()
