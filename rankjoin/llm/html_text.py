@@ -3,9 +3,12 @@
 The parser turns a page into lines, one for each block of text, each with its length, its number of tags and the
 elements that hold it. The ratio of length to tags is smoothed over neighbouring lines with a
 Gaussian, and its logarithm is split in two clusters; lines of the upper cluster, outside elements that are
-named as menus, adverts and the like, vote with their length for the region that holds the article:
-an article or main element, else the deepest element that holds nearly all votes. All lines of
-that region that are not in such named elements are the text, short ones too.
+named as menus, adverts and the like, vote with their length for the elements that hold them.
+The text is made of several regions, never of lines in such named elements: all article elements
+(one whose own class is such a name only if it has most votes), a main in which no article has half
+the votes, or, without both, the deepest element that holds nearly all votes, each with its short lines;
+all other lines of the upper cluster whose own ratio is high too and that are not mostly links;
+and headings and paragraphs next to those.
 """
 
 from __future__ import annotations
@@ -21,12 +24,15 @@ from pyspark.sql import types as T
 from rankjoin.llm.common import table
 
 SIGMA = 1.5
-SHARE = 0.9  # of the votes that the region must hold where no element is named as the article
+SHARE = 0.9  # of the votes that the element must hold where no element is named as the article
+NEAR = 5  # lines that may follow a kept line, as far as the Gaussian reaches
 
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
 DROPPED = frozenset("nav footer aside form script style noscript template iframe object svg canvas math button select option textarea input dialog menu head title audio video figcaption".split()) - {"figcaption"}
 ARTICLE = frozenset(("article", "main"))
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+TEXTUAL = frozenset("p blockquote pre li dd dt figcaption".split())
 CLOSES_P = frozenset("address article aside blockquote div dl fieldset footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
 NAMED = frozenset(
     "ad ads adbox advert adverts advertisement advertising adsense sponsor sponsored promo promotion banner sidebar sidenav menu nav navbar navigation breadcrumb breadcrumbs"
@@ -66,19 +72,25 @@ class Lines(HTMLParser):
         self.text: list[str] = []
         self.tags = 0
         self.in_article = 0
+        self.links: list[int] = []  # characters in links a line
+        self.linked = self.in_link = 0
+        self.named: set[int] = set()  # article and main elements with a name that is dropped elsewhere
 
     def end_line(self) -> None:
         text = " ".join("".join(self.text).split())
         if text:
             dropped = bool(self.open) and self.open[-1][1]
             self.lines.append((text, max(1, self.tags), dropped, tuple(n for _, _, n in self.open)))
+            self.links.append(self.linked)
             self.tags = 0
         self.text.clear()
+        self.linked = 0
 
     def pop_to(self, depth: int) -> None:
         while len(self.open) > depth:
             tag, _, _ = self.open.pop()
             self.in_article -= tag in ARTICLE
+            self.in_link -= tag == "a"
 
     def handle_starttag(self, tag: str, attrs: list[tuple[str, str | None]]) -> None:
         if tag not in INLINE:
@@ -103,6 +115,9 @@ class Lines(HTMLParser):
         self.tag_of[number] = tag
         self.open.append((tag, dropped, number))
         self.in_article += tag in ARTICLE
+        self.in_link += tag == "a"
+        if tag in ARTICLE and _named(attrs, True):
+            self.named.add(number)
 
     def handle_startendtag(self, tag: str, attrs: list[tuple[str, str | None]]) -> None:
         self.handle_starttag(tag, attrs)
@@ -122,6 +137,8 @@ class Lines(HTMLParser):
 
     def handle_data(self, data: str) -> None:
         self.text.append(data)
+        if self.in_link:
+            self.linked += len(" ".join(data.split()))
 
     def finish(self) -> list[tuple[str, int, bool, tuple[int, ...]]]:
         self.close()
@@ -182,23 +199,66 @@ def main_blocks(html: str | None) -> list[str]:
         k = max(usable, key=lambda k: (ratio[k], -k))
         total = len(lines[k][0])
         votes = dict.fromkeys(lines[k][3], total)
-    tag_of = parser.tag_of
-    named = [n for n in votes if tag_of[n] in ARTICLE]
-    region = None
-    if named:
-        mains = [n for n in named if tag_of[n] == "main"]
-        articles = [n for n in named if tag_of[n] == "article"]
-        best = max(articles, key=lambda n: (votes[n], -n)) if articles else None
-        main = max(mains, key=lambda n: (votes[n], -n)) if mains else None
-        region = best if best is not None and (main is None or votes[best] >= 0.5 * votes[main]) else main
-    else:
-        holding = [n for n in votes if votes[n] >= SHARE * total and tag_of[n] not in INLINE]
-        region = max(holding, key=lambda n: n) if holding else None
-        if region is not None and tag_of[region] in ("p", "li", "pre", "blockquote", "h1", "h2", "h3"):
-            path = next(lines[k][3] for k in usable if region in lines[k][3])
-            at = path.index(region)
-            region = path[at - 1] if at else region
-    return [lines[k][0] for k in usable if region is None or region in lines[k][3]]
+    kept, unwanted = _parts(parser, usable, votes, total)
+    usable = [k for k in usable if k not in unwanted]
+    plain = {k for k in usable if 2 * parser.links[k] <= len(lines[k][0])}
+    kept |= {k for k in plain if ratio[k] >= limit and math.log1p(len(lines[k][0]) / lines[k][1]) >= limit}
+    kept |= _beside(parser, usable, kept, plain)
+    return [lines[k][0] for k in usable if k in kept]
+
+
+def _parts(parser: Lines, usable: list[int], votes: dict[int, int], total: int) -> tuple[set[int], set[int]]:
+    """Lines of all article and main elements, else of the deepest element that holds nearly all votes, or all lines; and lines to leave out."""
+    lines, tag_of = parser.lines, parser.tag_of
+    within: dict[int, list[int]] = {}
+    for k in usable:
+        for n in lines[k][3]:
+            if tag_of[n] in ARTICLE:
+                within.setdefault(n, []).append(k)
+    if within:
+        best = max(within, key=lambda n: (tag_of[n] == "article", votes.get(n, 0), -n))
+        parts, kept = [n for n in within if tag_of[n] == "article" and (n == best or n not in parser.named)], set()
+        for n in parts:
+            kept.update(k for k in within[n] if n == best or n in votes or 2 * parser.links[k] <= len(lines[k][0]))
+        inmost = {k: next((n for n in reversed(lines[k][3]) if tag_of[n] == "article"), best) for k in usable}
+        unwanted = {k for k, n in inmost.items() if n != best and n in parser.named}
+        for n in within:
+            if tag_of[n] == "main":
+                inner = [m for m in parts if m > n and not set(within[m]).isdisjoint(within[n])]
+                if not any(votes.get(m, 0) and votes[m] >= 0.5 * votes.get(n, 0) for m in inner):
+                    kept.update(within[n])
+        return kept - unwanted, unwanted
+    holding = [n for n in votes if votes[n] >= SHARE * total and tag_of[n] not in INLINE]
+    if not holding:
+        return set(usable), set()
+    region = max(holding)
+    if tag_of[region] in ("p", "li", "pre", "blockquote", "h1", "h2", "h3"):
+        path = next(lines[k][3] for k in usable if region in lines[k][3])
+        at = path.index(region)
+        region = path[at - 1] if at else region
+    return {k for k in usable if region in lines[k][3]}, set()
+
+
+def _beside(parser: Lines, usable: list[int], kept: set[int], plain: set[int]) -> set[int]:
+    """Headings and paragraphs in a row next to kept lines, at most ``NEAR`` on each side; where elements are named as article or
+    main, only those inside a main, and headings that stand before a kept line."""
+    lines, tag_of = parser.lines, parser.tag_of
+    marked, out = not ARTICLE.isdisjoint(tag_of.values()), set()
+    for order, before in ((usable, False), (usable[::-1], True)):
+        left = 0
+        for k in order:
+            if k in kept:
+                left = NEAR
+                continue
+            tags = [tag_of[n] for n in lines[k][3]]
+            block = next((t for t in reversed(tags) if t not in INLINE), "")
+            heading = block in HEADINGS
+            near = k in plain and (heading or block in TEXTUAL) and (not marked or "main" in tags or (heading and before))
+            left = left - 1 if near else 0
+            if near and left >= 0:
+                out.add(k)
+            left = max(left, 0)
+    return out
 
 
 def main_text(html: str | None) -> str:

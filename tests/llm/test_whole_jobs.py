@@ -3,7 +3,7 @@
 import numpy as np
 import pytest
 
-from rankjoin.llm import jaccard_join
+from rankjoin.llm import html_text, jaccard_join
 
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
 
@@ -30,3 +30,22 @@ def test_signatures_meet_at_four_fifths():
         a, b = np.unique(u[:m]), np.unique(u[cut : m + int(r.integers(0, m // 5 + 1))])
         if jaccard_join.linked(a, b, 80, 100):
             assert len(np.intersect1d(bands.signatures(a), bands.signatures(b)))
+
+
+# op3
+
+
+def test_all_parts_of_an_article():
+    def p(name, n):
+        return "<p>" + " ".join(f"{name}{k} word" for k in range(n)) + ".</p>"
+
+    def firsts(body):
+        return [b.split()[0] for b in html_text.main_blocks(f"<body><nav><a href=/>Home</a></nav>{body}<footer>us</footer></body>")]
+
+    one, two = f"<article><h2>One</h2>{p('a', 40)}{p('b', 20)}</article>", f"<article><h2>Two</h2>{p('c', 20)}{p('d', 20)}</article>"
+    assert firsts(one + two) == firsts(f"<main>{one}<div class=ad>Buy</div>{two}</main>") == ["One", "a0", "b0", "Two", "c0", "d0"]
+    assert firsts(f"<main>{one}{p('e', 30)}</main>") == ["One", "a0", "b0", "e0"]
+    assert firsts(f"<h1>Title</h1><p>lead</p><div>{p('a', 60)}{p('b', 60)}<p>end</p></div>") == ["Title", "lead", "a0", "b0", "end"]
+    links = "<ul><li><a href=1>Other pages</a></li><li><a href=2>More pages</a></li></ul>"
+    assert firsts(f"{links}<h1>Title</h1><div>{p('a', 60)}</div>{links}") == ["Title", "a0"]
+    assert firsts(one + f"<article class=comment>{p('z', 20)}</article>") == ["One", "a0", "b0"]
