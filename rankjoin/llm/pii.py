@@ -1,12 +1,13 @@
 """Personal data: fixed patterns, and a skip-chain conditional random field that carries their labels across a document.
 
-The field's variables are a document's tokens with a digit or an at sign; all other tokens are fixed as plain. A token has a
-unary score from its shape. Tokens next to each other share a chain potential; tokens that are equal, or similar (the same
-digits, or the name part of the same address), share a skip potential with the previous such token, however far away.
+The field's variables are a document's tokens with a digit or an at sign, and those without that are the name part of an address
+found in it, or a piece of one; all other tokens are fixed as plain. A token has a unary score from its shape. Tokens next to each other share a chain potential; tokens that are equal, or similar (the same
+digits, or the name part of the same address or a piece of it), share a skip potential with the previous such token, however far away.
 Loopy belief propagation gives each token's probability. So a number or a name that is personal data in one place is also
 found where it stands without the form that the patterns ask for.
 
 The weights are fitted by pseudo-likelihood on at most ``SAMPLE`` documents with such tokens; the patterns' matches are the labels.
+The fit leaves out tokens that are variables for their name only: no pattern can label them.
 """
 
 from __future__ import annotations
@@ -28,6 +29,8 @@ SURE = 0.9  # probability from which a token is a span
 ROUNDS, DAMP = 15, 0.3
 KINDS = ("email", "ip", "card", "phone")
 LINKED = "linked"
+#: name parts of addresses that name an office
+ROLES = frozenset("abuse admin billing contact editor feedback hello help hilfe info information jobs kontakt mail marketing news newsletter office post postmaster presse press redaktion root sales service shop support team verkauf web webmaster".split())
 
 _DOMAIN = re.compile(r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -36,6 +39,8 @@ _CARD = re.compile(r"[0-9](?:[ -]?[0-9])++")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _DIGIT = re.compile(r"[0-9]")
 _TOKEN = re.compile(r"(?<!\S)[^\s0-9@]*+[0-9@]\S*+")
+_WORD = re.compile(r"\S+")
+_PIECES = re.compile(r"[._%+-]+")
 _EDGES = " \t\n.,;:!?\"'()[]{}<>"
 
 
@@ -119,17 +124,51 @@ def keys(token: str) -> set[str]:
     if len(digits) >= 4 and len(digits) >= len(core) // 2:
         out.add(f"#{digits}")
     if "@" in core:
-        name = core.split("@", 1)[0]
-        if len(name) >= 3:
-            out.add(name)
+        out |= names(core)
+    return out
+
+
+def names(text: str) -> set[str]:
+    """Name parts of the addresses in a text and their pieces, in small letters."""
+    out = set()
+    for a, b in emails(text):
+        name = text[a : text.index("@", a, b)].strip(_EDGES).lower()
+        out.update((name, *_PIECES.split(name)))
+    return {n for n in out if len(n) >= 3}
+
+
+def bare_names(text: str) -> list[tuple[int, int]]:
+    """Tokens that are the name part of an address in the text, or a piece of one, and not an ordinary word.
+
+    A name part of several pieces counts as it is. A single word counts if every such token has a capital and one stands inside a
+    sentence: addresses also hold words like "the" or "info", which in small letters or as first words say nothing.
+    """
+    known, out, single = names(text), [], {}
+    if not known:
+        return out
+    before = "."
+    for m in _WORD.finditer(text):
+        core = m[0].strip(_EDGES)
+        low = core.lower()
+        if low in known:
+            if _PIECES.search(low):
+                out.append(m.span())
+            else:
+                single.setdefault(low, []).append((m.span(), core[0].isupper(), before not in ".!?:"))
+        before = m[0].rstrip("\"')]}")[-1:] or "."
+    for low, seen in single.items():
+        if low not in ROLES and all(upper for _, upper, _ in seen) and any(inside for _, _, inside in seen):
+            out += [span for span, _, _ in seen]
     return out
 
 
 class Graph:
     """A document's candidate tokens, their spans, shapes and links."""
 
-    def __init__(self, text: str):
+    def __init__(self, text: str, bare: bool = True):
         found = [(m.start(), m.end()) for m in _TOKEN.finditer(text)]
+        if bare and "@" in text:
+            found = sorted({*found, *bare_names(text)})
         self.tokens = found
         self.x = np.array([shape(text[a:b]) for a, b in found], dtype=float).reshape(-1, UNARY)
         chain, skip, seen = [], set(), {}
@@ -189,7 +228,7 @@ def fit(texts: list[str], rounds: int = 300, rate: float = 0.5, pull: float = 1e
     """Pseudo-likelihood by gradient steps with momentum, drawn towards attractive potentials; those stay at least 0."""
     xs, ys = [], []
     for t in texts:
-        g = Graph(t)
+        g = Graph(t, bare=False)
         if g.tokens:
             y = g.labels(base_spans(t))
             xs.append(np.concatenate((g.x, g.neighbours(y)), axis=1)), ys.append(y)

@@ -3,7 +3,7 @@
 import numpy as np
 import pytest
 
-from rankjoin.llm import html_text, jaccard_join
+from rankjoin.llm import html_text, jaccard_join, pii
 
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
 
@@ -49,3 +49,20 @@ def test_all_parts_of_an_article():
     links = "<ul><li><a href=1>Other pages</a></li><li><a href=2>More pages</a></li></ul>"
     assert firsts(f"{links}<h1>Title</h1><div>{p('a', 60)}</div>{links}") == ["Title", "a0"]
     assert firsts(one + f"<article class=comment>{p('z', 20)}</article>") == ["One", "a0", "b0"]
+
+
+# op6
+
+
+def test_names_of_addresses_are_found_where_they_stand_alone(spark):
+    weights = pii.fit([f"reach me at jo{k}.doe@x{k}.org or +1 (9{k}8) 555-24{k}5, room {k} of 7 items" for k in range(10, 60)])
+
+    def linked(text):
+        return [text[a:b] for kind, a, b in pii.all_spans(text, weights) if kind == pii.LINKED]
+
+    assert linked("Mail jane.doe@x.org today. If she is away, write to jane.doe (or ask Jane.Doe again).") == ["jane.doe", "Jane.Doe"]
+    assert linked("I met Jane today. Ask her: jane.doe@x.org, or Ms Doe. Jane knows.") == ["Jane", "Doe", "Jane"]
+    assert linked("The mail of the.group@x.org is for the group. The info is at info@x.org, for more info ask. Write to john.roe") == []
+    text = "jane.doe@x.org, that is jane.doe"
+    assert pii.redacted(text, pii.all_spans(text, weights)) == "[EMAIL], that is [LINKED]"
+    assert pii.bare_names("a" * 100_000 + " b@") == [] and len(pii.bare_names("a.bcd@x.org " + "a.bcd " * 20_000)) == 20_000
