@@ -34,6 +34,7 @@ WORDS, NUM, DEN = 4, 85, 100
 ENUMERATE = 3
 BLOCK = 1024
 SKETCH_BITS = 2048
+FOLDED_BITS = 256
 OWN = 256
 MAX_KNOWN = 400_000
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -257,12 +258,23 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
 
 
 def _possible(pairs: DataFrame, named: DataFrame, bands: Bands) -> DataFrame:
-    """The pairs (p, ptr) whose sizes and sketches allow a link."""
+    """The pairs (p, ptr) whose sizes and sketches allow a link; most are ruled out by folded sketches, which take an eighth of the room."""
 
+    def folded(batches):
+        for b in batches:
+            x = np.frombuffer(b"".join(b.column(2).to_pylist()), np.uint64).reshape(b.num_rows, SKETCH_BITS // FOLDED_BITS, FOLDED_BITS // 64)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([r.tobytes() for r in np.bitwise_xor.reduce(x, axis=1)], pa.binary())], names=["ptr", "n", "sketch"])
+
+    short = named.select("ptr", "n", "sketch").mapInArrow(folded, "ptr long, n long, sketch binary")
+    first = cut(_sketched(pairs, short, bands), "join-folded")
+    return _sketched(first, named, bands)
+
+
+def _sketched(pairs: DataFrame, named: DataFrame, bands: Bands) -> DataFrame:
     def run(batches):
         for b in batches:
             m, n = (b.column(k).to_numpy() for k in (2, 3))
-            left, right = (np.frombuffer(b"".join(b.column(k).to_pylist()), np.uint64).reshape(b.num_rows, SKETCH_BITS // 64) for k in (4, 5))
+            left, right = (np.frombuffer(b"".join(b.column(k).to_pylist()), np.uint64).reshape(b.num_rows, -1) if b.num_rows else np.empty((0, 1), np.uint64) for k in (4, 5))
             apart = np.bitwise_count(left ^ right).sum(axis=1, dtype=np.int64)
             fit = (apart <= (bands.den - bands.num) * (m + n) // (bands.den + bands.num)) & (bands.den * np.minimum(m, n) >= bands.num * np.maximum(m, n))
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(fit)) for c in b.columns[:2]], names=["p", "ptr"])
