@@ -286,12 +286,14 @@ def redacted(text: str, spans: list[tuple[str, int, int]]) -> str:
 def train(docs: DataFrame, bound: int = SAMPLE) -> np.ndarray:
     """Weights, fitted in one executor task on at most ``bound`` documents with a digit or an at sign, chosen by a hash of id and text.
 
-    A count gives the share to take, so the choice is a filter and no more than about ``bound`` texts leave the scan.
+    A count gives the share to take, a little more than ``bound``, and the least hashes of those are taken; so the choice does not
+    depend on the layout, and no more than about ``bound`` texts leave the scan.
     """
     some = docs.filter(F.col("text").rlike("[0-9@]"))
-    share = min(1.0, bound / max(1, some.count()))
+    share = min(1.0, (bound + 5 * bound**0.5) / max(1, some.count()))
     hashed = F.xxhash64(*[c for c in ("doc_id", "text") if c in docs.columns]).bitwiseAND(F.lit((1 << 31) - 1))
-    rows = some.filter(hashed < F.lit(int(share * (1 << 31)))).select("text").limit(bound)
+    near = some.select("text", hashed.alias("_h")).filter(F.col("_h") < F.lit(int(share * (1 << 31))))
+    rows = near.orderBy("_h", "text").limit(bound).select("text")
 
     def run(batches):
         texts = sorted(t for b in batches for t in b.column(0).to_pylist())

@@ -66,3 +66,10 @@ def test_names_of_addresses_are_found_where_they_stand_alone(spark):
     text = "jane.doe@x.org, that is jane.doe"
     assert pii.redacted(text, pii.all_spans(text, weights)) == "[EMAIL], that is [LINKED]"
     assert pii.bare_names("a" * 100_000 + " b@") == [] and len(pii.bare_names("a.bcd@x.org " + "a.bcd " * 20_000)) == 20_000
+
+
+def test_training_sample_does_not_depend_on_the_layout(spark):
+    texts = [f"reach me at jo{k}@x{k % 7}.org or room {k} of {k % 5} items" for k in range(400)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    weights = [pii.train(x, 40).tolist() for x in (docs.repartition(1), docs.repartition(9, "text"), docs.orderBy("doc_id", ascending=False))]
+    assert weights[0] == weights[1] == weights[2]
