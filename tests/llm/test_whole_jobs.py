@@ -71,5 +71,5 @@ def test_names_of_addresses_are_found_where_they_stand_alone(spark):
 def test_training_sample_does_not_depend_on_the_layout(spark):
     texts = [f"reach me at jo{k}@x{k % 7}.org or room {k} of {k % 5} items" for k in range(400)]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
-    weights = [pii.train(x, 40).tolist() for x in (docs.repartition(1), docs.repartition(9, "text"), docs.orderBy("doc_id", ascending=False))]
+    weights = [pii.train(x, 67).tolist() for x in (docs.repartition(1), docs.repartition(9, "text"), docs.orderBy("doc_id", ascending=False))]
     assert weights[0] == weights[1] == weights[2]
