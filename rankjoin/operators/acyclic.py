@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 
 from rankjoin.functions.dioid import Dioid
 from rankjoin.operators.binary import choose_method, oneshot, tiered
-from rankjoin.operators.frames import Frame, attach, best_by, settled, top
+from rankjoin.operators.frames import LOCAL_ROWS, Frame, attach, best_by, settled, top
+from rankjoin.operators.scorefirst import WRITTEN, Ties, best_root, contract
 from rankjoin.plans import hypergraph
 from rankjoin.relation import SCORE, QueryError, Relation, TopKQuery
 
@@ -127,12 +128,15 @@ def _leafward(query: TopKQuery, run) -> Frame:
     return frames[0]
 
 
-def topk_acyclic(query: TopKQuery, method: str = "auto", *, base: int = 32, rounds: str = "fixed", order: str = "rootward", prune_left: bool = True, ordered: bool = False) -> DataFrame:
-    """The k best output tuples of an acyclic full or free-connex query: columns output and score.
+def topk_acyclic(query: TopKQuery, method: str = "auto", *, base: int = 32, rounds: str = "adaptive", order: str = "rootward", prune_left: bool = True, by: str = "scores") -> DataFrame:
+    """The k best output tuples of an acyclic full or free-connex query, best first: columns output and score.
 
-    ``order`` 'rootward' cuts the root first and takes each relation twice at most; 'leafward' is the order of the
-    text, which ranks leaf and parent under all others at every step.
+    ``order`` 'rootward' cuts the root first and contracts the others into it; 'leafward' is the order of the
+    text, which ranks leaf and parent under all others at every step. ``by`` 'scores' cuts by scores and settles ties at the end,
+    unless too many rows tie or k is beyond a local table; 'slots' ranks by scores and output attributes at every step.
     """
+    if by not in ("scores", "slots"):
+        raise QueryError(f"unknown ranking: {by}")
     edges = [r.attrs for r in query.atoms]
     if hypergraph.join_tree(edges) is None:
         raise QueryError(f"the query is cyclic (atoms {hypergraph.cycle_of(edges)}); give a decomposition")
@@ -145,8 +149,12 @@ def topk_acyclic(query: TopKQuery, method: str = "auto", *, base: int = 32, roun
             shared = [a for a in r.attrs if a in x.columns]
             x = x.join(r.df.drop(SCORE), shared) if shared else x.crossJoin(r.df.drop(SCORE))
         return x.select(*query.output, F.col(SCORE).alias("score")).limit(0)
-    tree = hypergraph.join_tree([r.attrs for r in query.atoms])
+    if by == "scores" and query.dioid.name in WRITTEN and order != "leafward" and prune_left and query.k <= LOCAL_ROWS:
+        try:
+            return contract(query, choose_method(query.k) if method == "auto" else method, base, rounds)
+        except Ties:
+            pass  # slots settle them at every step
+    tree = best_root([r.attrs for r in query.atoms])
     frame = _leafward(query, run) if order == "leafward" else _rootward(query, tree, run)
     answer = frame.df.select(*query.output, F.col(SCORE).alias("score"))
-    answer = answer.orderBy(query.dioid.order(F.col("score")), *[F.col(a).asc_nulls_last() for a in query.output]).limit(query.k)
-    return answer if ordered else answer
+    return answer.orderBy(query.dioid.order(F.col("score")), *[F.col(a).asc_nulls_last() for a in query.output]).limit(query.k)
