@@ -6,8 +6,8 @@ Gaussian, and its logarithm is split in two clusters; lines of the upper cluster
 named as menus, adverts and the like, vote with their length for the elements that hold them.
 The text is made of several regions, never of lines in such named elements: all article elements
 (one whose own class is such a name only if it has most votes), a main in which no article has half
-the votes, or, without both, the deepest element that holds nearly all votes, each with its short lines;
-all other lines of the upper cluster whose own ratio is high too and that are not mostly links;
+the votes, or, without both, the deepest element that holds nearly all votes, each with its short lines (if that is the whole
+page, only lines of the upper cluster: with a high ratio of their own or between such lines); all other lines of the upper cluster whose own ratio is high too and that are not mostly links;
 and headings and paragraphs next to those.
 """
 
@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import math
 import re
+from collections import Counter
 from html.parser import HTMLParser
 
 import pyarrow as pa
@@ -29,7 +30,7 @@ NEAR = 5  # lines that may follow a kept line, as far as the Gaussian reaches
 
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
-DROPPED = frozenset("nav footer aside form script style noscript template iframe object svg canvas math button select option textarea input dialog menu head title audio video figcaption".split()) - {"figcaption"}
+DROPPED = frozenset("nav footer aside form script style noscript template iframe object svg canvas math button select option textarea input dialog menu head title audio video".split())
 ARTICLE = frozenset(("article", "main"))
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 TEXTUAL = frozenset("p blockquote pre li dd dt figcaption".split())
@@ -41,6 +42,8 @@ NAMED = frozenset(
 )
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar".split())
 _PART = re.compile(r"[a-z0-9]+")
+_COMMENT_END = re.compile(r"--!?>")
+_TAG = re.compile(r"<[/!?a-zA-Z]")
 _CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
 
 
@@ -62,46 +65,70 @@ def _named(attrs: list[tuple[str, str | None]], in_article: bool) -> bool:
 
 
 class Lines(HTMLParser):
-    """Collects (text, tags, dropped, path) a line; path holds the numbers of the enclosing elements, outermost first."""
+    """Collects (text, tags, dropped, element) a line: the number of the innermost open element, -1 outside all.
+
+    Elements are numbered as they open, so the elements inside n are n to ``last(n)``. Memory and time grow with the page's length,
+    however deep or broken its nesting.
+    """
 
     def __init__(self) -> None:
         super().__init__(convert_charrefs=True)
-        self.lines: list[tuple[str, int, bool, tuple[int, ...]]] = []
+        self.lines: list[tuple[str, int, bool, int]] = []
         self.open: list[tuple[str, bool, int]] = []  # tag, dropped here or above, number
-        self.tag_of: dict[int, str] = {}
+        self.blocks: list[int] = []  # places in ``open`` of elements that are not inline
+        self.opened: Counter[str] = Counter()  # open elements a tag
+        self.tag_of: list[str] = []
+        self.parent: list[int] = []
+        self.end: list[int] = []  # last element number inside each closed element
         self.text: list[str] = []
+        self.has_text = False
         self.tags = 0
         self.in_article = 0
         self.links: list[int] = []  # characters in links a line
         self.linked = self.in_link = 0
+        self.endless = -1  # length of the rest of the page in which no comment ends
         self.named: set[int] = set()  # article and main elements with a name that is dropped elsewhere
 
+    def parse_html_declaration(self, i: int) -> int:
+        """Doctypes and sections in <![ ... ]> are no content, whatever they hold: read on behind them, as browsers do."""
+        at = self.rawdata.find(">", i)
+        return at + 1 if at >= 0 else i + 2
+
+    def parse_comment(self, i: int, report: int = 1) -> int:
+        """Of a comment that never ends only the mark goes; that none ends further on is remembered, so many marks take linear time."""
+        if self.endless == len(self.rawdata):
+            return i + 4
+        end = _COMMENT_END.search(self.rawdata, i + 2)
+        if end is None:
+            self.endless = len(self.rawdata)
+            return i + 4
+        return end.end()
+
     def end_line(self) -> None:
-        text = " ".join("".join(self.text).split())
-        if text:
+        if self.has_text:
             dropped = bool(self.open) and self.open[-1][1]
-            self.lines.append((text, max(1, self.tags), dropped, tuple(n for _, _, n in self.open)))
+            self.lines.append((" ".join("".join(self.text).split()), max(1, self.tags), dropped, self.open[-1][2] if self.open else -1))
             self.links.append(self.linked)
             self.tags = 0
         self.text.clear()
+        self.has_text = False
         self.linked = 0
 
     def pop_to(self, depth: int) -> None:
         while len(self.open) > depth:
-            tag, _, _ = self.open.pop()
+            tag, _, number = self.open.pop()
+            self.end[number] = len(self.tag_of) - 1
+            self.opened[tag] -= 1
             self.in_article -= tag in ARTICLE
             self.in_link -= tag == "a"
+        while self.blocks and self.blocks[-1] >= depth:
+            self.blocks.pop()
 
     def handle_starttag(self, tag: str, attrs: list[tuple[str, str | None]]) -> None:
         if tag not in INLINE:
             self.end_line()
-            if tag in CLOSES_P:
-                for k in range(len(self.open) - 1, -1, -1):
-                    if self.open[k][0] == "p":
-                        self.pop_to(k)
-                        break
-                    if self.open[k][0] not in INLINE:
-                        break
+            if tag in CLOSES_P and self.blocks and self.open[self.blocks[-1]][0] == "p":
+                self.pop_to(self.blocks[-1])
         elif tag == "br":
             self.text.append(" ")
         self.tags += 1
@@ -109,11 +136,16 @@ class Lines(HTMLParser):
             return
         above = bool(self.open) and self.open[-1][1]
         dropped = above or tag in DROPPED or (tag == "header" and not self.in_article) or (tag not in ("html", "body", *ARTICLE) and _named(attrs, self.in_article > 0))
-        if dropped and not above and tag in INLINE and "".join(self.text).strip():
+        if dropped and not above and tag in INLINE:
             self.end_line()
         number = len(self.tag_of)
-        self.tag_of[number] = tag
+        self.tag_of.append(tag)
+        self.parent.append(self.open[-1][2] if self.open else -1)
+        self.end.append(-1)
+        if tag not in INLINE:
+            self.blocks.append(len(self.open))
         self.open.append((tag, dropped, number))
+        self.opened[tag] += 1
         self.in_article += tag in ARTICLE
         self.in_link += tag == "a"
         if tag in ARTICLE and _named(attrs, True):
@@ -126,25 +158,39 @@ class Lines(HTMLParser):
 
     def handle_endtag(self, tag: str) -> None:
         self.tags += 1
-        for k in range(len(self.open) - 1, -1, -1):
-            if self.open[k][0] == tag:
-                if tag not in INLINE or (self.open[k][1] and not (k and self.open[k - 1][1])):
-                    self.end_line()
-                self.pop_to(k)
-                return
-        if tag not in INLINE:
+        if not self.opened[tag]:
+            if tag not in INLINE:
+                self.end_line()
+            return
+        k = next(k for k in range(len(self.open) - 1, -1, -1) if self.open[k][0] == tag)
+        if tag not in INLINE or (self.open[k][1] and not (k and self.open[k - 1][1])):
             self.end_line()
+        self.pop_to(k)
 
     def handle_data(self, data: str) -> None:
         self.text.append(data)
+        if not self.has_text and not data.isspace():
+            self.has_text = True
         if self.in_link:
             self.linked += len(" ".join(data.split()))
 
-    def finish(self) -> list[tuple[str, int, bool, tuple[int, ...]]]:
+    def finish(self) -> list[tuple[str, int, bool, int]]:
         self.close()
         self.end_line()
+        self.pop_to(0)
         return self.lines
 
+    def inside(self, k: int, element: int) -> bool:
+        """Whether line k stands in an element."""
+        return element <= self.lines[k][3] <= self.end[element]
+
+    def nearest(self, wanted) -> list[int]:
+        """For each element the innermost one that is ``wanted``, itself or around it, else -1; the last entry is for no element."""
+        out: list[int] = []
+        for n, above in enumerate(self.parent):
+            out.append(n if wanted(n) else out[above] if above >= 0 else -1)
+        return [*out, -1]
+
 
 def smoothed(values: list[float], sigma: float = SIGMA) -> list[float]:
     """Gaussian average with the kernel cut at three sigma and renewed at the ends."""
@@ -178,9 +224,8 @@ def main_blocks(html: str | None) -> list[str]:
     if not html:
         return []
     parser = Lines()
-    cut_at = html.rfind("<")
-    if cut_at >= 0 and ">" not in html[cut_at:] and re.match(r"<[/!?a-zA-Z]", html[cut_at : cut_at + 2]):
-        html = html[:cut_at]  # a page that breaks off inside a tag
+    if broken := _TAG.search(html, html.rfind(">") + 1):
+        html = html[: broken.start()]  # a page that breaks off inside a tag
     parser.feed(html)
     lines = parser.finish()
     usable = [k for k, (_, _, dropped, _) in enumerate(lines) if not dropped]
@@ -188,72 +233,98 @@ def main_blocks(html: str | None) -> list[str]:
         return []
     ratio = smoothed([math.log1p(len(text) / tags) for text, tags, _, _ in lines])
     limit = threshold(ratio)
-    votes: dict[int, int] = {}
-    total = 0
-    for k in usable:
-        if ratio[k] >= limit:
-            total += len(lines[k][0])
-            for n in lines[k][3]:
-                votes[n] = votes.get(n, 0) + len(lines[k][0])
-    if not total:
-        k = max(usable, key=lambda k: (ratio[k], -k))
-        total = len(lines[k][0])
-        votes = dict.fromkeys(lines[k][3], total)
-    kept, unwanted = _parts(parser, usable, votes, total)
+    dense = [k for k in usable if ratio[k] >= limit] or [max(usable, key=lambda k: (ratio[k], -k))]
+    votes = [0] * len(parser.tag_of)
+    for k in dense:
+        if lines[k][3] >= 0:
+            votes[lines[k][3]] += len(lines[k][0])
+    for n in range(len(votes) - 1, -1, -1):  # inner elements have greater numbers
+        if parser.parent[n] >= 0:
+            votes[parser.parent[n]] += votes[n]
+    kept, unwanted = _parts(parser, usable, votes, set(dense))
     usable = [k for k in usable if k not in unwanted]
     plain = {k for k in usable if 2 * parser.links[k] <= len(lines[k][0])}
-    kept |= {k for k in plain if ratio[k] >= limit and math.log1p(len(lines[k][0]) / lines[k][1]) >= limit}
+    strong = {k for k in plain if ratio[k] >= limit and math.log1p(len(lines[k][0]) / lines[k][1]) >= limit}
+    if not kept:
+        kept = _between(usable, strong, {k for k in plain if ratio[k] >= limit}) if strong else set(usable)
+    kept |= strong
     kept |= _beside(parser, usable, kept, plain)
     return [lines[k][0] for k in usable if k in kept]
 
 
-def _parts(parser: Lines, usable: list[int], votes: dict[int, int], total: int) -> tuple[set[int], set[int]]:
-    """Lines of all article and main elements, else of the deepest element that holds nearly all votes, or all lines; and lines to leave out."""
+def _parts(parser: Lines, usable: list[int], votes: list[int], dense: set[int]) -> tuple[set[int], set[int]]:
+    """Lines of all article and main elements, else the dense or link-poor lines of the deepest element that holds nearly all votes, none if
+    that is the whole page; and lines to leave out."""
     lines, tag_of = parser.lines, parser.tag_of
-    within: dict[int, list[int]] = {}
-    for k in usable:
-        for n in lines[k][3]:
-            if tag_of[n] in ARTICLE:
-                within.setdefault(n, []).append(k)
-    if within:
-        best = max(within, key=lambda n: (tag_of[n] == "article", votes.get(n, 0), -n))
-        parts, kept = [n for n in within if tag_of[n] == "article" and (n == best or n not in parser.named)], set()
-        for n in parts:
-            kept.update(k for k in within[n] if n == best or n in votes or 2 * parser.links[k] <= len(lines[k][0]))
-        inmost = {k: next((n for n in reversed(lines[k][3]) if tag_of[n] == "article"), best) for k in usable}
-        unwanted = {k for k, n in inmost.items() if n != best and n in parser.named}
-        for n in within:
-            if tag_of[n] == "main":
-                inner = [m for m in parts if m > n and not set(within[m]).isdisjoint(within[n])]
-                if not any(votes.get(m, 0) and votes[m] >= 0.5 * votes.get(n, 0) for m in inner):
-                    kept.update(within[n])
+    articles = parser.nearest(lambda n: tag_of[n] == "article")
+    around = parser.nearest(lambda n: tag_of[n] in ARTICLE)
+    holding = {around[lines[k][3]] for k in usable} - {-1}
+    for n in sorted(holding, reverse=True):  # those around them hold lines too
+        while parser.parent[n] >= 0 and (n := around[parser.parent[n]]) >= 0 and n not in holding:
+            holding.add(n)
+    if holding:
+        best = max(holding, key=lambda n: (tag_of[n] == "article", votes[n], -n))
+        kept, unwanted = set(), set()
+        part = parser.nearest(lambda n: n in holding and tag_of[n] == "article" and (n == best or n not in parser.named))
+        voted = parser.nearest(lambda n: n in holding and tag_of[n] == "article" and (n == best or (n not in parser.named and votes[n] > 0)))
+        for k in usable:
+            n = lines[k][3]
+            if parser.inside(k, best) and tag_of[best] == "article":
+                kept.add(k)
+            elif voted[n] >= 0 or (part[n] >= 0 and 2 * parser.links[k] <= len(lines[k][0])):
+                kept.add(k)
+            inmost = articles[n]
+            if inmost >= 0 and inmost != best and inmost in parser.named:
+                unwanted.add(k)
+        mains = [n for n in holding if tag_of[n] == "main"]
+        if mains:
+            least = [0] * len(tag_of)  # the most votes of an article part strictly inside
+            for n in range(len(tag_of) - 1, -1, -1):
+                above = parser.parent[n]
+                if above >= 0:
+                    own = votes[n] if part[n] == n else 0
+                    least[above] = max(least[above], least[n], own)
+            whole = parser.nearest(lambda n: n in holding and tag_of[n] == "main" and not (least[n] and least[n] >= 0.5 * votes[n]))
+            kept.update(k for k in usable if whole[lines[k][3]] >= 0)
         return kept - unwanted, unwanted
-    holding = [n for n in votes if votes[n] >= SHARE * total and tag_of[n] not in INLINE]
-    if not holding:
-        return set(usable), set()
-    region = max(holding)
-    if tag_of[region] in ("p", "li", "pre", "blockquote", "h1", "h2", "h3"):
-        path = next(lines[k][3] for k in usable if region in lines[k][3])
-        at = path.index(region)
-        region = path[at - 1] if at else region
-    return {k for k in usable if region in lines[k][3]}, set()
+    total = sum(len(lines[k][0]) for k in dense)
+    region = max((n for n in range(len(tag_of)) if votes[n] and votes[n] >= SHARE * total and tag_of[n] not in INLINE), default=-1)
+    if region >= 0 and tag_of[region] in ("p", "li", "pre", "blockquote", "h1", "h2", "h3") and parser.parent[region] >= 0:
+        region = parser.parent[region]
+    if region < 0 or tag_of[region] in ("html", "body"):
+        return set(), set()
+    return {k for k in usable if parser.inside(k, region) and (k in dense or 2 * parser.links[k] <= len(lines[k][0]))}, set()
+
+
+def _between(usable: list[int], strong: set[int], dense: set[int]) -> set[int]:
+    """Lines that only their neighbours make dense, with a strong line at most ``NEAR`` lines before and after."""
+    out = set(dense)
+    for order in (usable, usable[::-1]):
+        left = 0
+        for k in order:
+            left = NEAR if k in strong else left - 1
+            if left < 0:
+                out.discard(k)
+    return out
 
 
 def _beside(parser: Lines, usable: list[int], kept: set[int], plain: set[int]) -> set[int]:
     """Headings and paragraphs in a row next to kept lines, at most ``NEAR`` on each side; where elements are named as article or
     main, only those inside a main, and headings that stand before a kept line."""
     lines, tag_of = parser.lines, parser.tag_of
-    marked, out = not ARTICLE.isdisjoint(tag_of.values()), set()
+    marked, out = not ARTICLE.isdisjoint(tag_of), set()
+    blocks = parser.nearest(lambda n: tag_of[n] not in INLINE)
+    mains = parser.nearest(lambda n: tag_of[n] == "main")
     for order, before in ((usable, False), (usable[::-1], True)):
         left = 0
         for k in order:
             if k in kept:
                 left = NEAR
                 continue
-            tags = [tag_of[n] for n in lines[k][3]]
-            block = next((t for t in reversed(tags) if t not in INLINE), "")
-            heading = block in HEADINGS
-            near = k in plain and (heading or block in TEXTUAL) and (not marked or "main" in tags or (heading and before))
+            block = blocks[lines[k][3]]
+            tag = tag_of[block] if block >= 0 else ""
+            heading = tag in HEADINGS
+            near = k in plain and (heading or tag in TEXTUAL) and (not marked or mains[lines[k][3]] >= 0 or (heading and before))
             left = left - 1 if near else 0
             if near and left >= 0:
                 out.add(k)

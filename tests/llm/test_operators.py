@@ -2,8 +2,10 @@
 
 import hashlib
 import itertools
+import math
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -137,6 +139,53 @@ def test_main_text():
     assert html_text.main_text("<article>" + "<p>w</p>" * 5000 + "</article>").count("w") == 5000
 
 
+def page(parts):
+    return "<html><body>" + "".join(parts) + "</body></html>"
+
+
+def test_main_text_without_named_elements():
+    """Density alone finds the article: no element and no class says where it is."""
+    menu = "<div>" + "".join(f"<div><a href=/{k}>Menu entry {k}</a></div>" for k in range(12)) + "</div>"
+    body = [f"<p>{prose(k, 60)}</p>" for k in range(8)]
+    body[3:3] = ["<p>In short: no.</p>"]  # sparse by itself, dense by its neighbours
+    foot = "<div>" + "".join(f"<span><a href=/f{k}>Link {k}</a></span> " for k in range(20)) + "</div>"
+    html = page([menu, "<div>", *body, "</div>", foot])
+    want = " ".join(x[3:-4] for x in body)
+    assert html_text.main_text(html) == want
+    flat = page([menu, *body, foot])
+    assert html_text.main_text(flat) == want
+
+
+def test_main_text_needs_smoothing_and_clusters(monkeypatch):
+    """Without the Gaussian or without the threshold the same page comes out otherwise."""
+    side = "".join(f"<div><i>a{k}</i> <i>b{k}</i> <i>c</i> <i>d</i></div>" for k in range(12))
+    dense, short = [f"<div>{prose(k, 60)}</div>" for k in range(6)], "<div>Nothing more to say here.</div>"
+    html = page([side, *dense[:3], short, *dense[3:], side])
+    want = " ".join(x[5:-6] for x in [*dense[:3], short, *dense[3:]])
+    whole = html_text.main_text(html)
+    assert all(x[5:-6] in whole for x in dense) and "a5 b5" not in whole
+    with monkeypatch.context() as m:
+        m.setattr(html_text, "threshold", lambda values: min(values))
+        assert html_text.main_text(html) != whole
+    kept = html_text.smoothed([math.log1p(n) for n in [2] * 12 + [300] * 3 + [27] + [300] * 3 + [2] * 12])
+    limit = html_text.threshold(kept)
+    assert kept[15] >= limit > math.log1p(27) - 1 and all(v < limit for v in kept[:8]) and want
+
+
+def test_main_text_of_broken_pages():
+    for bad in ("<![foo[x]]>text here", "<!", "<![", "<!--", "<!-- x", "<a", "</", "<a b='>", "&#x", "\x00<p>", "<![CDATA[ x ]]> y", "<!doctype", "<p>" * 50):
+        assert isinstance(html_text.main_text(bad), str)
+    assert html_text.main_text("<![foo[x]]><p>text here</p>") == "text here"
+    r = random.Random(5)
+    pieces = ["<div class=ad>", "<p>", "</p>", "</div>", "<![if x]>", "<![endif]-->", "<!--", "-->", "<script>", "</script>", "words and more words ", "<a href='", ">", "<", "&amp;", "<article>", "</main>", "<main>", "<br/>"]
+    for _ in range(2000):
+        assert isinstance(html_text.main_text("".join(r.choice(pieces) for _ in range(r.randrange(25)))), str)
+    for deep in ("<div>x ", "<b>x", "<!-- x>", "<article>x ", "<main>x<p>"):
+        began = time.perf_counter()
+        html_text.main_text(deep * 20_000)
+        assert time.perf_counter() - began < 20
+
+
 def test_extract_keeps_columns(spark):
     pages = spark.createDataFrame([(1, "u", "<p>a</p>", "old", 3), (2, None, None, None, None), (1, "u", "<p>a</p>", "old", 3)], "page_id bigint, url string, html string, text string, n_chars int")
     got = html_text.extract(pages)
@@ -271,11 +320,26 @@ def test_exact_topk_matches_brute_force(spark, monkeypatch):
     got = exact_topk.topk(spark.createDataFrame(rows, "vec_id bigint, embedding array<float>, label int"), F.col("vec_id") % 50 == 0)
     good = [(i, [int(np.floor(256 * float(np.float32(x)))) for x in v]) for i, v, _ in rows if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)]
     want = []
-    for q in sorted({i for i, _ in good if i % 50 == 0}):
-        pool = {(sum(a * b for a, b in zip(v, w, strict=True)), -j, n) for i, v in good if i == q for n, (j, w) in enumerate(good) if j != q and len(w) == len(v)}
-        if q:
-            want += [(q, k + 1, -j, s) for k, (s, j, _) in enumerate(sorted(pool, reverse=True)[:5])]
-    assert sorted(tuple(x) for x in got.filter("query_id != 0").collect()) == sorted(want)
+    for q, v in [(i, v) for i, v in good if i % 50 == 0]:
+        pool = [(sum(a * b for a, b in zip(v, w, strict=True)), -j) for j, w in good if j != q and len(w) == len(v)]
+        want += [(q, n + 1, -j, s) for n, (s, j) in enumerate(sorted(pool, reverse=True)[:5])]
+    assert sorted(tuple(x) for x in got.collect()) == sorted(want)
+    empty = spark.createDataFrame([], "vec_id bigint, embedding array<float>, label int")
+    assert exact_topk.topk(empty, F.col("vec_id") % 50 == 0).count() == 0
+
+
+def test_exact_topk_ranks_beyond_64_bits(spark):
+    big = [(0, [1e20, 0.0]), (1, [3e20, 0.0]), (2, [2e20, 0.0]), (3, [-2e20, 0.0]), (4, [-3e20, 0.0]), (0, [1.0, 1.0])]
+    got = exact_topk.topk(spark.createDataFrame(big, "vec_id bigint, embedding array<double>"), F.col("vec_id") == 0, 4).collect()
+    assert [r.vec_id for r in sorted(got, key=lambda r: r.rank)] == [1, 1, 2, 2, 3, 3, 4, 4] and {r.score for r in got} == {exact_topk.LOW, exact_topk.HIGH}
+    assert [exact_topk._past(s) for s in sorted([-(2**90), -(2**70), 5, 2**70, 2**90])] == sorted(exact_topk._past(s) for s in [-(2**90), -(2**70), 5, 2**70, 2**90])
+
+
+def test_tree_search_skips_far_leaves():
+    r = np.random.default_rng(1)
+    near = np.concatenate([r.integers(0, 20, (200, 2)), r.integers(2000, 2100, (200, 2))])
+    ids = np.arange(400)
+    assert exact_topk.visited(ids, near, ids % 50 == 0, leaf=8) < 0.5
 
 
 # op9
