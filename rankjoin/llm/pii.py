@@ -6,7 +6,9 @@ digits, or the name part of the same address or a piece of it), share a skip pot
 Loopy belief propagation gives each token's probability. So a number or a name that is personal data in one place is also
 found where it stands without the form that the patterns ask for.
 
-The weights are fitted by pseudo-likelihood on at most ``SAMPLE`` documents with such tokens; the patterns' matches are the labels.
+The weights are fitted by pseudo-likelihood on at most ``SAMPLE`` documents with such tokens; the labels are the patterns' matches and
+tokens of eight characters or more that are assigned to a word for credentials (``token = "..."``). The latter are no base spans: the field
+finds them by their shape and by what stands before them, and through skip potentials where they stand alone.
 The fit leaves out tokens that are variables for their name only: no pattern can label them.
 """
 
@@ -39,6 +41,7 @@ _CARD = re.compile(r"[0-9](?:[ -]?[0-9])++")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _DIGIT = re.compile(r"[0-9]")
 _TOKEN = re.compile(r"(?<!\S)[^\s0-9@]*+[0-9@]\S*+")
+_ASSIGNED = re.compile(r"(?i)(?:token|secret|password|passwd|pwd|api[ _-]?key|access[ _-]?key|credential)s?[\"']?\s{0,3}[=:]\s{0,3}$")
 _WORD = re.compile(r"\S+")
 _PIECES = re.compile(r"[._%+-]+")
 _EDGES = " \t\n.,;:!?\"'()[]{}<>"
@@ -97,7 +100,7 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     return out
 
 
-UNARY = 18
+UNARY = 20
 #: after the unary weights: chain neighbours labelled 1, labelled 0, skip neighbours labelled 1, labelled 0
 WEIGHTS = UNARY + 4
 _PRIOR = np.concatenate((np.zeros(UNARY), (1.0, 0.5, 3.0, 0.5)))
@@ -114,9 +117,15 @@ def shape(token: str) -> tuple[float, ...]:
         1.0, "@" in core, token.lstrip("(").startswith("+"), "=" in core or ":" in core or "/" in core, letters == 0, digits == n,
         digits / n, letters > 0 and digits > 0, dots == 3 and letters == 0, dots > 0 and letters > 0, 1 <= digits <= 2, 3 <= digits <= 4 and ("(" in token or ")" in token),
         5 <= digits <= 8, 9 <= digits <= 12, digits >= 13, "(" in token or ")" in token, dashes > 0, core.isupper(),
+        letters > 0 and digits > 0 and n >= 16 and core.isalnum(),
     )
 
 
+def assigned(text: str, a: int, b: int) -> bool:
+    """Whether the token at a to b is given to a word for credentials."""
+    return len(text[a:b].strip(_EDGES)) >= 8 and _ASSIGNED.search(text, max(0, a - 40), a) is not None
+
+
 def keys(token: str) -> set[str]:
     core = token.strip(_EDGES).lower()
     out = {core} if len(core) >= 3 else set()
@@ -170,7 +179,8 @@ class Graph:
         if bare and "@" in text:
             found = sorted({*found, *bare_names(text)})
         self.tokens = found
-        self.x = np.array([shape(text[a:b]) for a, b in found], dtype=float).reshape(-1, UNARY)
+        self.assigned = np.array([assigned(text, a, b) for a, b in found], dtype=float)
+        self.x = np.array([(*shape(text[a:b]), given) for (a, b), given in zip(found, self.assigned.tolist(), strict=True)], dtype=float).reshape(-1, UNARY)
         chain, skip, seen = [], set(), {}
         for k, (a, b) in enumerate(found):
             if k and text[found[k - 1][1] : a].isspace() and a - found[k - 1][1] <= 2:
@@ -230,7 +240,7 @@ def fit(texts: list[str], rounds: int = 300, rate: float = 0.5, pull: float = 1e
     for t in texts:
         g = Graph(t, bare=False)
         if g.tokens:
-            y = g.labels(base_spans(t))
+            y = np.maximum(g.labels(base_spans(t)), g.assigned)
             xs.append(np.concatenate((g.x, g.neighbours(y)), axis=1)), ys.append(y)
     w = _PRIOR.copy()
     w[0] = -2.0

@@ -308,6 +308,49 @@ def test_field_carries_labels(spark):
     assert pii.train(docs.limit(0)).shape == (pii.WEIGHTS,) and pii.find(docs.limit(0), weights).count() == 0
 
 
+def exact_marginals(g, w):
+    """By enumeration of all labellings."""
+    n, h = len(g.tokens), g.x @ w[: pii.UNARY]
+    total, one = 0.0, np.zeros(n)
+    for y in itertools.product((0, 1), repeat=n):
+        s = sum(a for a, v in zip(h, y, strict=True) if v)
+        for pairs, c in ((g.chain, pii.UNARY), (g.skip, pii.UNARY + 2)):
+            s += sum(w[c] if y[i] and y[j] else w[c + 1] if not y[i] and not y[j] else 0.0 for i, j in pairs)
+        total += math.exp(s)
+        one += math.exp(s) * np.array(y)
+    return one / total
+
+
+def test_marginals_match_enumeration():
+    r = np.random.default_rng(3)
+    texts = ["a1 b2 then c3 d4 e5", "x9981 or 9981x and x9981", "n7 n7 n7 n7", "call 5551234 or 555-1234 or (5551234) at 10 or 11 or 12", "a@b.cd and a1 a@b.cd b2"]
+    for text in texts:
+        g = pii.Graph(text)
+        root, loops = list(range(len(g.tokens))), False
+        for i, j in [*g.chain.tolist(), *g.skip.tolist()]:
+            loops |= root[i] == root[j]
+            root = [root[i] if x == root[j] else x for x in root]
+        for _ in range(5):
+            w = np.concatenate((r.normal(0, 0.7, pii.UNARY), r.uniform(0, 1.2, 4)))
+            assert len(g.tokens) <= 12 and np.abs(g.marginals(w) - exact_marginals(g, w)).max() < (0.1 if loops else 0.005)
+
+
+def test_skip_potentials_change_labels():
+    token = "b44e15e09fd311c3cf3163b66d5a9875b883d8ce"
+    docs = [f"word {prose(k, 8)} mail p{k}.q@m{k}.example.org and 10.0.{k}.7 at {k} of 4.0 token = \"{k:02d}{token[2:]}\" end" for k in range(40)]
+    docs += [f"{prose(k, 9)} room {1000 + k} and 3.0 of {70000 + k}" for k in range(40)]
+    w = pii.fit(docs)
+    found = pii.all_spans(f'their token = "{token}" is old', w)
+    assert [k for k, _, _ in found] == [pii.LINKED]
+    text = "reach me at +1 (415) 555-0137 today, that is 4155550137x or 14155550137 now, room 12"
+    with_skips = pii.all_spans(text, w)
+    none = w.copy()
+    none[pii.UNARY + 2 :] = 0
+    assert [s for s in with_skips if s[0] != pii.LINKED] == [s for s in pii.all_spans(text, none) if s[0] != pii.LINKED]
+    g = pii.Graph(text)
+    assert len(g.skip) and (g.marginals(w) - g.marginals(none)).max() > 0.05
+
+
 # op8
 
 
