@@ -30,10 +30,6 @@ G_STEP = """g_step AS (
 G_BUY = f"WITH {G_STEP}, g AS (SELECT src, dst, max(w) AS w FROM g_step WHERE event_type = 'purchase' AND dst IS NOT NULL GROUP BY 1, 2)"
 G_SUCC = f"WITH {G_STEP}, g AS (SELECT src, dst, max(w) AS w FROM g_step WHERE dst IS NOT NULL GROUP BY 1, 2)"
 G_TRADE = """WITH g AS (
-  SELECT CAST(s_nationkey AS BIGINT) AS src, CAST(c_nationkey AS BIGINT) AS dst, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS w
-  FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey
-  WHERE s_nationkey < {0} AND c_nationkey < {0} GROUP BY 1, 2)"""
-G_TRADE_ALL = """WITH g AS (
   SELECT CAST(s_nationkey AS BIGINT) AS src, CAST(c_nationkey AS BIGINT) AS dst, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS w
   FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey GROUP BY 1, 2)"""
 LO = "lo AS (SELECT l_orderkey AS o, l_partkey AS part, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS w FROM lineitem GROUP BY 1, 2)"
@@ -85,8 +81,7 @@ for _m in ("tiered", "oneshot"):
     _add(f"succ_star_{_m}", lambda s, f, m=_m: topk_acyclic(w.star(w.g_succ(s, f), 3, K), m))
     _add(f"succ_tree_{_m}", lambda s, f, m=_m: topk_acyclic(w.tree(w.g_succ(s, f), K), m))
     _add(f"succ_triangle_{_m}", lambda s, f, m=_m: topk_cq(w.triangle(w.g_succ(s, f), K), m), _edges(["ab", "bc", "ca"], head=G_SUCC))
-    _add(f"ghd7_{_m}", lambda s, f, m=_m: topk_cq(w.two_triangles(w.g_trade(s, f, 10), K), m), _edges(["AB", "BC", "CA", "CD", "DE", "EF", "FD"], head=G_TRADE.format(10)))
-    _add(f"ghd7_all_{_m}", lambda s, f, m=_m: topk_cq(w.two_triangles(w.g_trade(s, f), K), m), _edges(GHD7, head=G_TRADE_ALL))
+    _add(f"ghd7_{_m}", lambda s, f, m=_m: topk_cq(w.two_triangles(w.g_trade(s, f), K), m), _edges(GHD7, head=G_TRADE))
 
 
 def _binary(s: SparkSession, f: str) -> tuple[Relation, Relation]:
@@ -166,23 +161,15 @@ _add("union_topk", lambda s, f: _union(s, f, False), f"{_UNION} SELECT a, b, c,
 _add("union_all_topk", lambda s, f: _union(s, f, True), f"{_UNION} SELECT a, b, c, score FROM u ORDER BY score DESC, a, b, c LIMIT {K}")
 
 
-def _outer(s: SparkSession, f: str, kind: str, every: bool = False) -> DataFrame:
-    o = load(s, f, "orders").select(F.col("o_orderkey").alias("o"), w.cents("o_totalprice").alias("w"))
-    if kind != "left" and not every:
-        o = o.filter(F.col("o") % 2 == 0)
-    r, x = Relation.from_df(o, ("o",), "w", dedupe="trust"), w.lo(s, f)
-    return {"left": compose.topk_left_outer, "right": compose.topk_right_outer, "full": compose.topk_full_outer}[kind](r, x, 2 * K if kind == "left" else K, null_weight=30_000_000)
+def _outer(s: SparkSession, f: str, kind: str) -> DataFrame:
+    r = Relation.from_df(load(s, f, "orders").select(F.col("o_orderkey").alias("o"), w.cents("o_totalprice").alias("w")), ("o",), "w", dedupe="trust")
+    return {"left": compose.topk_left_outer, "right": compose.topk_right_outer, "full": compose.topk_full_outer}[kind](r, w.lo(s, f), 2 * K, null_weight=30_000_000)
 
 
 for _o in ("left", "right", "full"):
-    _k = 2 * K if _o == "left" else K
-    _add(f"{_o}_outer_topk", lambda s, f, o=_o: _outer(s, f, o), f"""WITH {LO}, r AS (SELECT o_orderkey AS o, CAST(round(o_totalprice * 100) AS BIGINT) AS w FROM orders {"" if _o == "left" else "WHERE o_orderkey % 2 = 0"})
-SELECT coalesce(r.o, lo.o) AS o, lo.part AS part, coalesce(r.w, 30000000) + coalesce(lo.w, 30000000) AS score
-FROM r {_o.upper()} JOIN lo ON r.o = lo.o ORDER BY score DESC, o NULLS LAST, part NULLS LAST LIMIT {_k}""")
-    if _o != "left":
-        _add(f"{_o}_outer_all_topk", lambda s, f, o=_o: _outer(s, f, o, True), f"""WITH {LO}, r AS (SELECT o_orderkey AS o, CAST(round(o_totalprice * 100) AS BIGINT) AS w FROM orders)
+    _add(f"{_o}_outer_topk", lambda s, f, o=_o: _outer(s, f, o), f"""WITH {LO}, r AS (SELECT o_orderkey AS o, CAST(round(o_totalprice * 100) AS BIGINT) AS w FROM orders)
 SELECT coalesce(r.o, lo.o) AS o, lo.part AS part, coalesce(r.w, 30000000) + coalesce(lo.w, 30000000) AS score
-FROM r {_o.upper()} JOIN lo ON r.o = lo.o ORDER BY score DESC, o NULLS LAST, part NULLS LAST LIMIT {K}""")
+FROM r {_o.upper()} JOIN lo ON r.o = lo.o ORDER BY score DESC, o NULLS LAST, part NULLS LAST LIMIT {2 * K}""")
 
 
 def _balances(s: SparkSession, f: str) -> tuple[Relation, Relation]:
@@ -256,8 +243,28 @@ _add("op_row_number", lambda s, f: kit.row_number_by(_lines(s, f), ("o",), "scor
 _add("join_size_line4", lambda s, f: measures.join_size(w.line(w.g_buy(s, f), 4, K)), f"{G_BUY} SELECT count(*) AS n FROM g p JOIN g q ON p.dst = q.src JOIN g r ON q.dst = r.src JOIN g t ON r.dst = t.src")
 _add("graph_size", lambda s, f: measures.graph_size(w.g_succ(s, f)), f"""WITH {G_STEP}, g AS (SELECT src, dst, max(w) AS w FROM g_step WHERE dst IS NOT NULL GROUP BY 1, 2)
 SELECT (SELECT count(*) FROM g) AS edges, (SELECT count(*) FROM (SELECT src FROM g UNION SELECT dst FROM g)) AS vertices""")
-_add("tier_sizes_line2", lambda s, f: measures.tier_sizes(*_binary(s, f), 256, 4))
-_add("line3_merged", lambda s, f: topk_acyclic(w.line(w.succ_merged(s, f, 50, "purchase"), 3, K, output=tuple("abcd") + ("e0", "e1", "e2")), "oneshot"))
+
+
+def _tiers_sql(k: int, base: int, count: int) -> str:
+    """Rows that go on to each tier, and rows of its join, written out tier by tier."""
+    order = "ORDER BY score DESC, a, b, c"
+    parts = [f"""{G_BUY}, best AS (SELECT dst AS b, max(w) AS m FROM g GROUP BY 1), who AS (SELECT g.dst AS b, min(g.src) AS a FROM g JOIN best ON g.dst = best.b AND g.w = m GROUP BY 1),
+s AS (SELECT g.src AS b, g.dst AS c, g.w AS w FROM g JOIN best ON g.src = best.b JOIN who ON who.b = g.src ORDER BY m + g.w DESC, who.a, g.src, g.dst LIMIT {k}),
+p AS (SELECT b, c, w, row_number() OVER (PARTITION BY b ORDER BY w DESC, c) AS pos FROM s),
+j0 AS (SELECT g.src AS a, p.b AS b, p.c AS c, pos, g.w AS w1, g.w + p.w AS score FROM g JOIN p ON g.dst = p.b WHERE pos <= {base}), a0 AS (SELECT * FROM j0 {order} LIMIT {k})"""]
+    for i in range(1, count):
+        parts.append(f"c{i} AS (SELECT * FROM a{i - 1} WHERE pos = {base**i})")
+        parts.append(f"j{i} AS (SELECT x.a, p.b, p.c, p.pos, x.w1, x.w1 + p.w AS score FROM c{i} x JOIN p ON x.b = p.b WHERE p.pos > {base**i} AND p.pos <= {base ** (i + 1)})")
+        parts.append(f"a{i} AS (SELECT * FROM (SELECT * FROM a{i - 1} UNION ALL SELECT * FROM j{i}) {order} LIMIT {k})")
+    rows = [f"SELECT CAST({i} AS INTEGER) AS tier, {f'(SELECT count(*) FROM c{i})' if i else 'CAST(NULL AS BIGINT)'} AS candidates, (SELECT count(*) FROM j{i}) AS joined" for i in range(count)]
+    return ",\n".join(parts) + "\n" + " UNION ALL ".join(rows)
+
+
+_add("tier_sizes_line2", lambda s, f: measures.tier_sizes(*_binary(s, f), 256, 4), _tiers_sql(256, 4, 4))
+_add("line3_merged", lambda s, f: topk_acyclic(w.line(w.succ_merged(s, f, 50, "purchase"), 3, K, output=tuple("abcd") + ("e0", "e1", "e2")), "oneshot"), f"""{G_BUY},
+e AS (SELECT src % 50 AS src, dst % 50 AS dst, w, CAST(row_number() OVER (PARTITION BY src % 50, dst % 50 ORDER BY w DESC) AS INTEGER) AS r FROM g)
+SELECT p.src AS a, p.dst AS b, q.dst AS c, t.dst AS d, p.r AS e0, q.r AS e1, t.r AS e2, p.w + q.w + t.w AS score
+FROM e p JOIN e q ON p.dst = q.src JOIN e t ON q.dst = t.src ORDER BY score DESC, a, b, c, d, e0, e1, e2 LIMIT {K}""")
 
 
 def _sql_front(s: SparkSession, f: str) -> DataFrame:
@@ -277,23 +284,24 @@ _add("sql_script_line3", lambda s, f: _sql_script(s, f, "oneshot"), _edges(LINE3
 _add("sql_script_line3_tiered", lambda s, f: _sql_script(s, f, "tiered"), _edges(LINE3))
 
 
-def _secure(s: SparkSession, f: str, method: str, k: int = 16, below: int | None = 5) -> DataFrame:
-    g = w.g_trade(s, f, below)
-    return secure.secure_topk([g.atom("a", "b"), g.atom("b", "c")], k, method)
-
-
-for _m in ("tiered", "oneshot", "sort"):
-    _add(f"secure_line2_{_m}" if _m != "sort" else "secure_sort_line2", lambda s, f, m=_m: _secure(s, f, m), _edges(LINE2, k=16, head=G_TRADE.format(5)))
-    _add(f"secure_line2_all_{_m}" if _m != "sort" else "secure_sort_line2_all", lambda s, f, m=_m: _secure(s, f, m, below=None), _edges(LINE2, k=16, head=G_TRADE_ALL))
+_SECURE = {
+    "line2": (lambda g: w.line(g, 2, 16), LINE2), "line3": (lambda g: w.line(g, 3, 16), LINE3), "line4": (lambda g: w.line(g, 4, 16), LINE4),
+    "star": (lambda g: w.star(g, 3, 16), STAR), "tree": (lambda g: w.tree(g, 16), TREE),
+}
+for _n, (_shape, _e) in _SECURE.items():
+    for _m in ("tiered", "oneshot"):
+        _add(f"secure_{_n}_{_m}", lambda s, f, q=_shape, m=_m: secure.secure_query(q(w.g_trade(s, f)), m), _edges(_e, k=16, head=G_TRADE))
+_add("secure_sort_line2", lambda s, f: secure.secure_query(w.line(w.g_trade(s, f), 2, 16), "sort"), _edges(LINE2, k=16, head=G_TRADE))
+_add("secure_sort_true_size_line2", lambda s, f: secure.secure_query(w.line(w.g_trade(s, f), 2, 16), "sort_true_size"), _edges(LINE2, k=16, head=G_TRADE))
 
 
-def _secure_connex(s: SparkSession, f: str, below: int | None = 5) -> DataFrame:
-    g = w.g_trade(s, f, below)
-    return secure.secure_connex([g.atom("a", "b"), g.atom("b", "c")], 16)
+def _secure_connex(s: SparkSession, f: str, hidden: int) -> DataFrame:
+    """Pairs a, b of a path whose further ``hidden`` edges only add their best score."""
+    return secure.secure_connex(w.line(w.g_trade(s, f), 1 + hidden, 16).atoms, 16)
 
 
-_add("secure_connex", _secure_connex, G_TRADE.format(5) + " SELECT p.src AS a, p.dst AS b, max(p.w + q.w) AS score FROM g p JOIN g q ON p.dst = q.src GROUP BY 1, 2 ORDER BY score DESC, a, b LIMIT 16")
-_add("secure_connex_all", lambda s, f: _secure_connex(s, f, None), G_TRADE_ALL + " SELECT p.src AS a, p.dst AS b, max(p.w + q.w) AS score FROM g p JOIN g q ON p.dst = q.src GROUP BY 1, 2 ORDER BY score DESC, a, b LIMIT 16")
+_add("secure_connex", lambda s, f: _secure_connex(s, f, 1), G_TRADE + " SELECT p.src AS a, p.dst AS b, max(p.w + q.w) AS score FROM g p JOIN g q ON p.dst = q.src GROUP BY 1, 2 ORDER BY score DESC, a, b LIMIT 16")
+_add("secure_connex3", lambda s, f: _secure_connex(s, f, 2), G_TRADE + " SELECT p.src AS a, p.dst AS b, max(p.w + q.w + r.w) AS score FROM g p JOIN g q ON p.dst = q.src JOIN g r ON q.dst = r.src GROUP BY 1, 2 ORDER BY score DESC, a, b LIMIT 16")
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 

@@ -1,5 +1,5 @@
-"""A functional simulation of top-k over secret shares held by three servers.
+"""A simulation of top-k over secret shares held by three servers.
 
-All shares live in one job, so nothing here is confidential: the simulation shows the arithmetic of the shares, sizes that depend on
-public values only, and the protocol's cost. Oblivious operators are ideal functionalities: shares in, fresh shares out.
+All shares live in one job, so nothing here is confidential. What runs is the protocol itself: gates on shares, sorting networks, scans
+and joins (``protocol``), with sizes that depend on public values only; its costs are counted as the gates run.
 """

@@ -5,20 +5,18 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import dataclass, field
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-VALID = "_valid"
-
-
 @dataclass
 class Transcript:
-    """What an observer of the protocol sees: for each step its operator, padded rows, rounds and bytes."""
+    """What an observer of the protocol sees: for each step its operator, padded rows, rounds, bytes and AND gates. An operator that calls
+    others includes them, as do its figures; ``rounds``, ``bytes`` and ``ands`` count the outermost ones."""
 
-    steps: list[tuple[str, int, int, int]] = field(default_factory=list)
+    steps: list[tuple[str, int, int, int, int]] = field(default_factory=list)
 
-    def log(self, operator: str, rows: int, rounds: int, words: int) -> None:
-        self.steps.append((operator, rows, rounds, 8 * words))
+    def log(self, operator: str, rows: int, rounds: int, words: int, ands: int = 0) -> None:
+        self.steps.append((operator, rows, rounds, 8 * words, ands))
 
     @property
     def rounds(self) -> int:
@@ -29,27 +27,13 @@ class Transcript:
         return sum(s[3] for s in self.steps)
 
 
-@dataclass(frozen=True)
-class SharedRelation:
-    """``df`` has for each attribute, the score _w and the bit _valid three share columns; ``size`` rows, dummies included."""
-
-    df: DataFrame
-    attrs: tuple[str, ...]
-    size: int
-    transcript: Transcript
-
-    @property
-    def columns(self) -> tuple[str, ...]:
-        return (*self.attrs, "_w", VALID)
-
-
 def share_of(name: str, i: int) -> str:
     return f"{name}__s{i}"
 
 
 def share(df: DataFrame, columns: Sequence[str], seed: int) -> DataFrame:
     """Only share columns remain. The masks come from a keyed hash of seed, row and column."""
-    x = df.withColumn("_row", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(*columns)))
+    x = df.withColumn("_row", F.monotonically_increasing_id())
     out = []
     for c in columns:
         masks = [F.xxhash64(F.lit(seed), F.lit(c), F.lit(i), F.col("_row")) for i in (0, 1)]

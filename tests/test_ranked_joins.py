@@ -4,6 +4,7 @@ import itertools
 import random
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -15,8 +16,9 @@ from rankjoin.operators.bags import bag_join, topk_cq
 from rankjoin.operators.binary import choose_method, oneshot_topk, statements, tiered_topk, tiers
 from rankjoin.plans import hypergraph, sqlfront, sqlgen
 from rankjoin.relation import QueryError, Relation, TopKQuery
-from rankjoin.secure import gates, shares
-from rankjoin.secure.topk import ideal_topk, secure_connex, secure_topk, upload
+from rankjoin.secure import shares
+from rankjoin.secure.protocol import VALID, Servers, Table
+from rankjoin.secure.topk import ideal_topk, secure_connex, secure_query, secure_topk
 from rankjoin.streaming import TopKMaintainer
 
 R1 = [("a1", "b1", 11), ("a3", "b2", 3), ("a4", "b3", 4), ("a5", "b3", 8), ("a6", "b4", 1), ("a7", "b5", 9)]
@@ -208,34 +210,92 @@ def test_sql_in_and_out(spark):
             sqlfront.parse_topk_sql(spark, bad)
 
 
+def shared_words(servers, values):
+    v = np.array(values, dtype=np.int64).view(np.uint64)
+    masks = servers.random.integers(0, 1 << 64, (2, len(v)), np.uint64, endpoint=False)
+    return np.stack((masks[0], masks[1], v ^ masks[0] ^ masks[1]))
+
+
+def opened(words):
+    return (words[0] ^ words[1] ^ words[2]).view(np.int64).tolist()
+
+
 def test_shares_and_gates(spark):
     values = [(0, 0), (5, 7), (-3, 9), (2**40, -(2**40)), (123456, 123456)]
-    df = spark.createDataFrame(values, "x bigint, y bigint")
-    s = shares.share(df, ("x", "y"), 3)
+    s = shares.share(spark.createDataFrame(values, "x bigint, y bigint"), ("x", "y"), 3)
     assert sorted(rows(shares.reveal(s, ("x", "y")))) == sorted(values)
     assert shares.server_view(s, ("x",), 2).columns == ["x__s2", "x__s0"]
-    s = gates.put(gates.put(s, "a", gates.g_and(gates.word("x"), gates.word("y"))), "o", gates.g_or(gates.word("x"), gates.word("y")))
-    s = gates.g_lt(gates.g_eq(gates.g_add(s, "t", "x", "y"), "e", "x", "y"), "l", "x", "y")
-    for x, y, a, o, t, e, less in rows(shares.reveal(s, ("x", "y", "a", "o", "t", "e", "l"))):
-        assert (a, o, t, e, less) == (x & y, x | y, x + y, int(x == y), int(x < y))
+    one = s.select("x__s0").collect()
+    assert len({r[0] for r in one}) == len(values)  # what one server holds of equal values differs
+    do = Servers(5)
+    x, y = (shared_words(do, [v[i] for v in values]) for i in (0, 1))
+    assert opened(do.g_and(x, y)) == [a & b for a, b in values] and opened(do.g_or(x, y)) == [a | b for a, b in values]
+    assert opened(do.g_add(x, y)) == [a + b for a, b in values] and opened(do.g_not(x)) == [~a for a, _ in values]
+    assert opened(do.g_eq(x, y)) == [int(a == b) for a, b in values] and opened(do.g_lt(x, y)) == [int(a < b) for a, b in values]
+    assert opened(do.g_mux(shared_words(do, [1, 0, 1, 0, 1]), x, y)) == [v[i % 2] for i, v in enumerate(values)]
+    assert do.rounds > 0 and do.ands > 0 and do.opened(x).view(np.int64).tolist() == [a for a, _ in values]
+
+
+def test_oblivious_operators():
+    g, do = random.Random(8), Servers(2)
+
+    def table(**columns):
+        n = len(next(iter(columns.values())))
+        return Table({c: shared_words(do, v) for c, v in {VALID: [1] * n, **columns}.items()})
+
+    def real(t, *names):
+        return [r[:-1] for r in zip(*[opened(t[n]) for n in (*names, VALID)], strict=True) if r[-1] & 1]
+
+    key, w = [g.randrange(5) for _ in range(37)], g.sample(range(1000), 37)
+    live = [int(g.random() < 0.8) for _ in range(37)]
+    t = table(k=key, w=w, **{VALID: live})
+    pairs = [(a, b) for a, b, c in zip(key, w, live, strict=True) if c]
+    assert real(do.sort(t, [("k", False), ("w", True)]), "k", "w") == sorted(pairs, key=lambda p: (p[0], -p[1]))
+    for k in (1, 3, 8, 50):
+        assert real(do.topk(t, k, "w"), "k", "w") == sorted(pairs, key=lambda p: -p[1])[:k] and do.topk(t, k, "w").size == k
+    best = {k: max(b for a, b in pairs if a == k) for k, _ in pairs}
+    assert sorted(real(do.group(t, t["k"], "w"), "k", "w")) == sorted(best.items()) and do.group(t, t["k"], "w").size == 37
+    assert sorted(real(do.row_number(t, t["k"], "w", "n"), "k", "w", "n")) == sorted((k, b, 1 + sum(a == k and c > b for a, c in pairs)) for k, b in pairs)
+    pk = table(k=[0, 2, 3, 9], v=[10, 12, 13, 19], **{VALID: [1, 1, 0, 1]})
+    got = do.pkfk(t, t["k"], pk, pk["k"], ["v"])
+    assert real(got, "k", "w", "v") == [(a, b, 10 + a) for a, b in pairs if a in (0, 2)] and got.size == 37
+    assert sorted(real(do.join(t, t["k"], pk, pk["k"], ["v"]), "k", "w", "v")) == sorted((a, b, 10 + a) for a, b in pairs if a in (0, 2))
+    assert sorted(real(do.semi(t, t["k"], pk, pk["k"]), "k", "w")) == sorted(p for p in pairs if p[0] in (0, 2))
+    assert sorted(real(do.shuffle(t), "k", "w")) == sorted(pairs) == sorted(real(do.open_size(t), "k", "w")) and do.open_size(t).size == len(pairs)
+    head = shared_words(do, [1, 0, 0, 1, 0, 1])
+    assert opened(do.carried(head, [shared_words(do, [7, 0, 0, 8, 0, 9])])[0]) == [7, 7, 7, 8, 8, 9]
+    assert opened(do.carried(head, [shared_words(do, [1] * 6)], add=True)[0]) == [1, 2, 3, 1, 2, 1]
 
 
 def test_secure_equals_ideal_and_hides_degrees(spark):
     def pair(keys):
         return [rel(spark, [(i, keys[i], i * 3 % 17) for i in range(12)], ("a", "b"), "bigint"), rel(spark, [(keys[i], i, i * 5 % 13) for i in range(12)], ("b", "c"), "bigint")]
 
-    flat, skewed = pair(list(range(12))), pair([0] * 8 + [1, 2, 3, 4])
+    flat, skewed = pair(list(range(12))), pair([0] * 8 + [1, 2, 3, 11])
     seen = {}
     for name, relations in (("flat", flat), ("skewed", skewed)):
         log = shares.Transcript()
-        want = sorted(rows(ideal_topk(*[upload(r, shares.Transcript()) for r in relations], 4)))
+        want = sorted(rows(ideal_topk(TopKQuery.of(relations, 4))))
         assert sorted(rows(secure_topk(relations, 4, "tiered", 2, log))) == want
         seen[name] = log.steps
         if name == "skewed":
-            assert sorted(rows(secure_topk(relations, 4, "oneshot"))) == want == sorted(rows(secure_topk(relations, 4, "sort")))
+            for method in ("oneshot", "sort", "sort_true_size"):
+                assert sorted(rows(secure_topk(relations, 4, method))) == want, method
             connex = sorted(rows(secure_connex(relations, 4)), key=lambda t: (-t[-1], t[:-1]))
             assert connex == brute([[tuple(x) for x in r.df.collect()] for r in relations], [("a", "b"), ("b", "c")], ("a", "b"), 4)
-    assert seen["flat"] == seen["skewed"] and log.rounds > 0 and log.bytes > 0
+    assert seen["flat"] == seen["skewed"] and log.rounds > 0 and log.bytes > 0 and {s[0] for s in log.steps} >= {"share", "group", "pkfk_join", "topk", "row_number"}
+
+
+def test_secure_trees(spark):
+    g = random.Random(3)
+    edges = [(*e, g.randrange(9)) for e in {(g.randrange(6), g.randrange(6)) for _ in range(16)}]
+    for names, out in ((["ab", "bc", "cd", "ce"], "abcde"), (["xa", "xb", "xc"], "xabc"), (["ab", "bc", "cd"], "ab")):
+        atoms = [rel(spark, edges, tuple(n), "bigint") for n in names]
+        for method in ("tiered", "oneshot"):
+            got = sorted(rows(secure_query(TopKQuery.of(atoms, 5, tuple(out)), method)), key=lambda t: (-t[-1], t[:-1]))
+            assert got == brute([edges] * len(names), [tuple(n) for n in names], tuple(out), 5), (names, method)
+    with pytest.raises(QueryError):
+        secure_query(TopKQuery.of([rel(spark, [("s", 1)], ("a",))], 1))
 
 
 def test_maintained_answer(spark):
