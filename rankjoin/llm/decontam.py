@@ -201,6 +201,10 @@ def spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, shard_wor
     return out
 
 
+#: columns that ``spans`` and ``digest`` add
+_DECIDED = ("n_words", "hit_spans", "items", "n_hit", "n_items", "items_sha256", "contaminated")
+
+
 def digest(marked: DataFrame) -> DataFrame:
     hit = F.aggregate("hit_spans", F.lit(0).cast("long"), lambda s, x: s + (x[1] - x[0]).cast("long"))
     x = marked.withColumn("n_hit", hit)
@@ -209,8 +213,10 @@ def digest(marked: DataFrame) -> DataFrame:
 
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """Documents that are not contaminated, with their own columns."""
-    return digest(spans(docs, benchmark)).filter(~F.col("contaminated")).select(*docs.columns)
+    """Documents that are not contaminated, with their own columns, those with names of the decision's columns included."""
+    own = {c: f"_own_{c}" for c in docs.columns if c in _DECIDED}
+    found = digest(spans(docs.withColumnsRenamed(own), benchmark)).filter(~F.col("contaminated"))
+    return found.select(*[F.col(own.get(c, c)).alias(c) for c in docs.columns])
 
 
 def remove_spans(text: str | None, hit_spans: list) -> str | None:

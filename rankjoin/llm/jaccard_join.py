@@ -24,7 +24,7 @@ import itertools
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rankjoin.llm.common import cut, discard, space_words, table
@@ -241,7 +241,7 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
 
 
 def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
-    """ptr, fp, shingles (bytes) of the classes in ``wanted`` (ptr, fp, rep: the id of one document of each)."""
+    """ptr, fp, shingles (bytes) of the classes in ``wanted`` (ptr, fp, rep, rep_th: the id of one document of each and its text's hash)."""
 
     def run(batches):
         shingler = Shingler(words)
@@ -252,7 +252,8 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
                 right = [k for k, (s, fp) in enumerate(zip(sets, part.column(1).to_pylist(), strict=True)) if xxhash.xxh3_128_digest(s) == fp]
                 yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(right, pa.int64())), part.column(1).take(pa.array(right, pa.int64())), pa.array([sets[k] for k in right], pa.binary())], names=["ptr", "fp", "shingles"])
 
-    mine = docs.select("doc_id", "text").join(wanted, F.col("doc_id").eqNullSafe(F.col("rep"))).select("ptr", "fp", "text")
+    texts = docs.select("doc_id", "text", F.xxhash64("text").alias("th"))
+    mine = texts.join(wanted, F.col("doc_id").eqNullSafe(F.col("rep")) & (F.col("th") == F.col("rep_th"))).select("ptr", "fp", "text")
     return mine.mapInArrow(run, "ptr long, fp binary, shingles binary").dropDuplicates(["ptr", "fp"])
 
 
@@ -275,7 +276,7 @@ def _possible(pairs: DataFrame, named: DataFrame, bands: Bands) -> DataFrame:
 def _compared(docs: DataFrame, pairs: DataFrame, named: DataFrame, words: int, num: int, den: int) -> DataFrame:
     """a, b (fp) of the pairs (p, ptr) whose sets link; only the texts of these pairs are fetched."""
     pairs = cut(pairs, "join-pairs")
-    wanted = pairs.select(F.col("p").alias("ptr")).union(pairs.select("ptr")).distinct().join(named.select("ptr", "fp", "rep"), "ptr")
+    wanted = pairs.select(F.col("p").alias("ptr")).union(pairs.select("ptr")).distinct().join(named.select("ptr", "fp", "rep", "rep_th"), "ptr")
     sets = cut(_sets_of(docs, wanted, words), "join-sets")
     links = cut(_links(pairs, sets, num, den).distinct(), "join-links")
     discard(sets), discard(pairs)
@@ -305,7 +306,7 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     """
     bands = Bands(num, den)
     slim = cut(classes(docs, bands, words), "join-classes")
-    named = slim.filter(F.col("n_shingles") > 0).groupBy("fp", "ptr", F.col("n_shingles").alias("n"), "sketch").agg(F.min("doc_id").alias("rep"))
+    named = slim.filter(F.col("n_shingles") > 0).groupBy("fp", "ptr", F.col("n_shingles").alias("n"), "sketch").agg(F.min("doc_id").alias("rep"), F.coalesce(F.min_by("th", "doc_id"), F.min("th")).alias("rep_th"))
     named = cut(named, "join-named")
     rows = slim.select(F.explode("sigs").alias("sig"), "ptr")
     shared = cut(rows.groupBy("sig").agg(F.min("ptr").alias("p"), F.max("ptr").alias("_hi")).filter("p != _hi").select("sig", "p"), "join-shared")
@@ -348,8 +349,7 @@ def keep_first(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = D
     keep = first.withColumn("_one", F.lit(True)).unionByName(bare.withColumn("_one", F.lit(False))).withColumnsRenamed({"doc_id": "_k", "th": "_kh"})
     x = docs.withColumn("_th", F.xxhash64("text")).join(keep, F.col("doc_id").eqNullSafe(F.col("_k")) & (F.col("_th") == F.col("_kh")))
     if not found.filter("comp is not null").groupBy("doc_id", "th").count().filter("count > 1").isEmpty():
-        same = Window.partitionBy("doc_id", "_th").orderBy("_th")
-        x = x.withColumn("_nth", F.row_number().over(same)).filter(~F.col("_one") | (F.col("_nth") == 1))
+        x = x.filter("_one").dropDuplicates(["doc_id", "_th"]).unionByName(x.filter(~F.col("_one")))  # combined before the shuffle
     return x.select(*docs.columns)
 
 

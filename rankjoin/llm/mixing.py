@@ -100,18 +100,21 @@ def copies(docs: DataFrame, weights=WEIGHTS, cap: int = CAP, seed: int = 17) ->
 def mix(docs: DataFrame, weights=WEIGHTS, cap: int = CAP, seed: int = 17) -> DataFrame:
     """The mixed corpus: each document as often as it is drawn, with ``copy_no`` from 1.
 
-    Documents meet their counts by doc_id. Rows that share a doc_id are told apart by their order of size and
-    source; if they are equal in both, any of them may carry the count.
+    Documents meet their counts by doc_id, source and size; rows that are equal in all three are told apart by the order of their texts'
+    hashes, so reruns agree. Own columns of any name stay, but for ``copy_no``, which is replaced.
     """
+    names = [c for c in docs.columns if c != "copy_no"]
+    own = {c: f"_own_{c}" for c in names if c not in ("doc_id", "text", "source")}
+    docs = docs.select(*names).withColumnsRenamed(own)
     drawn = copies(docs, weights, cap, seed)
     key = [F.col("doc_id"), F.col("source"), F.col("_size")]
     number = Window.partitionBy("doc_id", "source", "_size").orderBy(F.col("_order"))
-    left = docs.withColumn("_size", doc_size(F.col("text"))).withColumn("_order", F.lit(0)).withColumn("_nth", F.row_number().over(number))
+    left = docs.withColumn("_size", doc_size(F.col("text"))).withColumn("_order", F.xxhash64("text", *sorted(own.values()))).withColumn("_nth", F.row_number().over(number))
     right = drawn.withColumnRenamed("size", "_size").withColumn("_order", F.col("copies")).withColumn("_nth", F.row_number().over(number))
     right = right.select(*[c.alias(n) for c, n in zip(key, ("_d", "_s", "_z"), strict=True)], F.col("_nth").alias("_m"), "copies")
     on = F.col("doc_id").eqNullSafe(F.col("_d")) & F.col("source").eqNullSafe(F.col("_s")) & (F.col("_size") == F.col("_z")) & (F.col("_nth") == F.col("_m"))
     out = left.join(right.filter("copies > 0"), on).withColumn("copy_no", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
-    return out.select(*docs.columns, "copy_no")
+    return out.select(*[F.col(own.get(c, c)).alias(c) for c in names], "copy_no")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -77,7 +77,8 @@ def _place(tag: int, start: np.ndarray, size: np.ndarray) -> np.ndarray:
 
 
 def _tag(raw: bytes) -> int:
-    return xxhash.xxh3_64_intdigest(raw) >> 41
+    """The same 23 bits of the text's hash as ``_tag_of`` has."""
+    return xxhash.xxh64_intdigest(raw, 42) >> 41
 
 
 def _start(place: int) -> int:
@@ -175,6 +176,10 @@ def _key() -> F.Column:
     return F.coalesce(F.col("doc_id").cast("long"), F.lit(_NONE).cast("long")).alias("d")
 
 
+def _tag_of(text: str) -> F.Column:
+    return F.shiftrightunsigned(F.xxhash64(text), 41)
+
+
 def _anchor_rows(docs: DataFrame) -> DataFrame:
     def run(batches):
         for b in batches:
@@ -204,7 +209,7 @@ def _piece_rows(docs: DataFrame) -> DataFrame:
 
 def _cut_out(docs: DataFrame, firsts: DataFrame) -> DataFrame:
     """a, d, pos, body of the pieces in ``firsts`` (a, d, pos)."""
-    wanted = firsts.groupBy("d").agg(F.collect_list(F.struct("pos", "a")).alias("w")).withColumnRenamed("d", "_d")
+    wanted = firsts.groupBy(F.col("d").alias("_d"), F.shiftright("pos", 38).alias("_t")).agg(F.collect_list(F.struct("pos", "a")).alias("w"))
 
     def run(batches):
         for b in batches:
@@ -219,8 +224,8 @@ def _cut_out(docs: DataFrame, firsts: DataFrame) -> DataFrame:
                             rows[0].append(w["a"]), rows[1].append(d), rows[2].append(w["pos"]), rows[3].append(raw[s : s + _size(w["pos"])])
                 yield pa.RecordBatch.from_arrays([*[pa.array(c, pa.int64()) for c in rows[:3]], pa.array(rows[3], pa.binary())], names=["a", "d", "pos", "body"])
 
-    texts = docs.filter(F.col("text").isNotNull()).select(_key(), "text")
-    return texts.join(wanted, F.col("d") == F.col("_d")).select("d", "text", "w").mapInArrow(run, "a long, d long, pos long, body binary").distinct()
+    texts = docs.filter(F.col("text").isNotNull()).select(_key(), "text", _tag_of("text").alias("t"))
+    return texts.join(wanted, (F.col("d") == F.col("_d")) & (F.col("t") == F.col("_t"))).select("d", "text", "w").mapInArrow(run, "a long, d long, pos long, body binary").distinct()
 
 
 def _finer(crowded: DataFrame, level: int) -> DataFrame:
@@ -341,8 +346,9 @@ def dedup(docs: DataFrame) -> DataFrame:
     Null text is empty; texts are read whole; a null id comes before all others; rows with one id are ordered by a hash of their
     text, and rows equal in id and text are one document, all with its result. An empty table gives an empty result.
     """
-    places = marks(docs).groupBy("d").agg(F.collect_list("pos").alias("p")).withColumnRenamed("d", "_d")
-    texts = docs.select("doc_id", "text", _key()).join(places, F.col("d") == F.col("_d"), "left").select("doc_id", "text", "p")
+    places = marks(docs).groupBy(F.col("d").alias("_d"), F.shiftright("pos", 38).alias("_t")).agg(F.collect_list("pos").alias("p"))
+    on = (F.col("d") == F.col("_d")) & (F.col("t") == F.col("_t"))  # rows that share an id, or have none, are apart by their text
+    texts = docs.select("doc_id", "text", _key(), _tag_of("text").alias("t")).join(places, on, "left").select("doc_id", "text", "p")
     schema = T.StructType([docs.schema["doc_id"], *[T.StructField(n, T.LongType()) for n in ("n_bytes", "n_removed", "n_spans")], T.StructField("kept_sha256", T.StringType()), T.StructField("kept", T.BinaryType())])
 
     def run(batches):

@@ -342,13 +342,11 @@ def test_skip_potentials_change_labels():
     w = pii.fit(docs)
     found = pii.all_spans(f'their token = "{token}" is old', w)
     assert [k for k, _, _ in found] == [pii.LINKED]
-    text = "reach me at +1 (415) 555-0137 today, that is 4155550137x or 14155550137 now, room 12"
-    with_skips = pii.all_spans(text, w)
+    text = 'token = "zq77zq77" then zq77zq77 again zq77zq77, room 12'
     none = w.copy()
-    none[pii.UNARY + 2 :] = 0
-    assert [s for s in with_skips if s[0] != pii.LINKED] == [s for s in pii.all_spans(text, none) if s[0] != pii.LINKED]
-    g = pii.Graph(text)
-    assert len(g.skip) and (g.marginals(w) - g.marginals(none)).max() > 0.05
+    none[pii.UNARY + 2 :] = 0  # without skip potentials the two later mentions are not sure enough
+    assert [text[a:b] for _, a, b in pii.all_spans(text, w)] == ["zq77zq77"] * 3
+    assert len(pii.all_spans(text, none)) < 2
 
 
 # op8
@@ -417,6 +415,11 @@ def test_mixing(spark):
         biggest = max(x.size for x in v)
         assert abs(sum(x.size * x.copies for x in v) - v[0].target) <= 3 * biggest + 0.02 * v[0].target
     assert sorted(map(str, rows)) == sorted(map(str, mixing.copies(docs.repartition(7)).collect()))
+    clash = docs.withColumnsRenamed({"lang": "copies", "n_chars": "_size"}).withColumns({"copy_no": F.lit("own"), "target": F.lit(1)})
+    mixed = mixing.mix(clash)
+    assert mixed.columns == [*[c for c in clash.columns if c != "copy_no"], "copy_no"] and {r.copies for r in mixed.select("copies").distinct().collect()} == {"en"}
+    twins = documents(spark, [f"{prose(k, 30)}" for k in range(40)], ids=[k % 2 for k in range(40)])
+    assert sorted(map(str, mixing.mix(twins).collect())) == sorted(map(str, mixing.mix(twins.repartition(5)).collect()))
     mixed = mixing.mix(docs)
     assert mixed.columns == [*docs.columns, "copy_no"] and mixed.count() == sum(x.copies for x in rows)
     assert mixing.copies(docs.limit(0)).count() == 0
