@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from rankjoin.llm import decontam, jaccard_join, mixing, pii, quality
-from rankjoin.llm.common import cut, table
+from rankjoin.llm.common import cut, discard, table
 
 
 #: Near duplicates share 0.8 of their five-word shingles; op4's own words and similarity hold for its query.
@@ -55,7 +55,8 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for k, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
+        before, docs = docs, stage(spark, docs, sf_dir)
         if k + 1 < len(STAGES):
             docs = cut(docs, f"pipeline-{name}")
+            discard(before)
     return docs
