@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 from dataclasses import replace
 from functools import reduce
@@ -16,6 +17,9 @@ from rankjoin.plans import hypergraph
 from rankjoin.relation import SCORE, QueryError, Relation, TopKQuery
 
 
+CELL_ROWS = 50_000
+
+
 def _natural(a: Relation, b: Relation, dioid: Dioid) -> Relation:
     shared = [x for x in a.attrs if x in b.attrs]
     right = b.df.withColumnRenamed(SCORE, "_w2")
@@ -47,7 +51,7 @@ def heavy_light(parts: Sequence[Relation], dioid: Dioid = MAX_PLUS, threshold: i
     joined with them through x, and the result is checked against the second.
     """
     if _triangle(parts) is None:
-        return pairwise(parts, dioid)
+        raise QueryError("heavy_light joins triangles of binary relations; use grid, pairwise or auto")
     first = parts[0]
     x, y = first.attrs
     second = next(p for p in parts[1:] if y in p.attrs)
@@ -64,12 +68,21 @@ def heavy_light(parts: Sequence[Relation], dioid: Dioid = MAX_PLUS, threshold: i
     return Relation(low.df.select(*attrs, SCORE).unionByName(high.df.select(*attrs, SCORE)), attrs, "bag")
 
 
-def grid(parts: Sequence[Relation], dioid: Dioid = MAX_PLUS, side: int = 4) -> Relation:
+def grid_side(parts: Sequence[Relation]) -> int:
+    """Shares an attribute needs so that a cell gets about ``CELL_ROWS`` rows of the largest relation, at least 2; one count a relation."""
+    most = max(p.df.count() ** (1 / len(p.attrs)) / CELL_ROWS ** (1 / len(p.attrs)) for p in parts)
+    return max(2, math.ceil(most))
+
+
+def grid(parts: Sequence[Relation], dioid: Dioid = MAX_PLUS, side: int | None = None) -> Relation:
     """Every attribute is hashed to ``side`` shares; a tuple goes to all cells of the grid that fit it, and each cell joins its own tuples
     attribute by attribute, intersecting the candidates of all relations at each step.
 
     Scores are combined by the dioid after the cells; a cell holds tuples, no scores. A tuple is copied side^(free attributes) times.
+    ``side`` follows from the sizes (``grid_side``) unless given. The rows of one value of an attribute share its cells, so values
+    of more than ``CELL_ROWS`` rows make larger cells; of triangles these are better split off by heavy_light.
     """
+    side = grid_side(parts) if side is None else side
     attrs = list(dict.fromkeys(a for p in parts for a in p.attrs))
     types = {a: p.df.schema[a].dataType for p in parts for a in p.attrs}
     tagged = []
@@ -120,16 +133,23 @@ def grid(parts: Sequence[Relation], dioid: Dioid = MAX_PLUS, side: int = 4) -> R
     return Relation(x.select(*attrs, dioid.product([F.col(f"_w{n}") for n in range(len(parts))]).alias(SCORE)), tuple(attrs), "bag")
 
 
-ENGINES = {"pairwise": pairwise, "heavy_light": heavy_light, "grid": grid}
+def auto(parts: Sequence[Relation], dioid: Dioid = MAX_PLUS) -> Relation:
+    """Plain joins where the bag is acyclic, heavy_light for triangles, the grid for other cycles."""
+    if hypergraph.join_tree([p.attrs for p in parts]) is not None:
+        return pairwise(parts, dioid)
+    return heavy_light(parts, dioid) if _triangle(parts) else grid(parts, dioid)
 
 
-def bag_join(parts: Sequence[Relation], engine: str = "heavy_light", dioid: Dioid = MAX_PLUS) -> Relation:
+ENGINES = {"auto": auto, "pairwise": pairwise, "heavy_light": heavy_light, "grid": grid}
+
+
+def bag_join(parts: Sequence[Relation], engine: str = "auto", dioid: Dioid = MAX_PLUS) -> Relation:
     if engine not in ENGINES:
         raise QueryError(f"unknown bag engine: {engine}")
     return parts[0] if len(parts) == 1 else ENGINES[engine](parts, dioid)
 
 
-def materialize_bags(query: TopKQuery, engine: str = "heavy_light", keep: bool = True) -> TopKQuery:
+def materialize_bags(query: TopKQuery, engine: str = "auto", keep: bool = True) -> TopKQuery:
     """One relation a bag; an atom in several bags gives its score in the first and only restricts the others."""
     edges = [r.attrs for r in query.atoms]
     if wrong := hypergraph.check_ghd(edges, query.bags):
@@ -150,14 +170,23 @@ def materialize_bags(query: TopKQuery, engine: str = "heavy_light", keep: bool =
             else:
                 extra = other.df.select(*other.attrs)
                 r = Relation(r.df.join(extra, shared).select(*r.attrs, *[a for a in other.attrs if a not in r.attrs], SCORE), (*r.attrs, *[a for a in other.attrs if a not in r.attrs]), r.name)
-        out.append(replace(r, df=r.df.persist()) if keep else r)
+        out.append(replace(r, df=r.df.persist()) if keep and len(bag) > 1 else r)
     return replace(query, atoms=tuple(out), bags=None)
 
 
-def topk_cq(query: TopKQuery, method: str = "auto", *, engine: str = "heavy_light", fallback: str | None = None, **options) -> DataFrame:
-    """Any query: acyclic and free-connex ones directly, others over their bags, or by ``fallback='baseline'``."""
+def topk_cq(query: TopKQuery, method: str = "auto", *, engine: str = "auto", fallback: str | None = None, **options) -> DataFrame:
+    """Any query: acyclic and free-connex ones directly, others over their bags, or by ``fallback='baseline'``.
+
+    Bags are held while the answer is made and released then; an answer that is still lazy reads them anew.
+    """
     if query.bags is not None:
-        return topk_acyclic(materialize_bags(query, engine), method, **options)
+        held = materialize_bags(query, engine)
+        try:
+            return topk_acyclic(held, method, **options)
+        finally:
+            for bag, r in zip(query.bags, held.atoms, strict=True):
+                if len(bag) > 1:
+                    r.df.unpersist()
     kind = hypergraph.classify([r.attrs for r in query.atoms], query.output)
     if kind in ("full", "free-connex"):
         return topk_acyclic(query, method, **options)
@@ -166,3 +195,38 @@ def topk_cq(query: TopKQuery, method: str = "auto", *, engine: str = "heavy_ligh
 
         return baseline_sort(query)
     return topk_acyclic(query, method, **options)
+
+
+def topk_parts(parts: Sequence[TopKQuery], method: str = "auto", **options) -> DataFrame:
+    """One query over several decompositions: each part restricts the atoms, has bags of its own, and together they cover all results."""
+    first = parts[0]
+    found = reduce(DataFrame.unionByName, [topk_cq(p, method, **options) for p in parts])
+    best = found.groupBy(*first.output).agg(first.dioid.plus(F.col("score")).alias("score"))
+    return best.orderBy(first.dioid.order(F.col("score")), *[F.col(a).asc_nulls_last() for a in first.output]).limit(first.k)
+
+
+def four_cycle_parts(query: TopKQuery, threshold: int | None = None) -> list[TopKQuery]:
+    """A cycle of four binary relations in order, r(a, b), s(b, c), t(c, d), u(d, a), as three parts whose bags stay within N^1.5.
+
+    Where b is light in s and d light in u, r joins s through b and t joins u through d. A heavy value has more than sqrt(N) partners,
+    so there are few: with b heavy, or b light and d heavy, u joins r and s joins t instead, and no bag exceeds N times the heavy values.
+    """
+    r, s, t, u = query.atoms
+    if any(len(x.attrs) != 2 for x in query.atoms) or [x.attrs[1] for x in query.atoms] != [y.attrs[0] for y in (s, t, u, r)] or len({x.attrs[0] for x in query.atoms}) != 4:
+        raise QueryError("four_cycle_parts takes r(a, b), s(b, c), t(c, d), u(d, a)")
+    b, d = s.attrs[0], u.attrs[0]
+    if threshold is None:
+        threshold = max(1, int(max(s.df.count(), u.df.count()) ** 0.5))
+
+    def split(of: Relation, value: str):
+        heavy = F.broadcast(of.df.groupBy(value).count().filter(F.col("count") > threshold).select(value))  # at most sqrt(N) values
+        return lambda x, kind: replace(x, df=x.df.join(heavy, value, "left_semi" if kind == "heavy" else "left_anti"))
+
+    on_b, on_d = split(s, b), split(u, d)
+    through, across = ((0, 1), (2, 3)), ((3, 0), (1, 2))
+
+    def part(kind_b: str, kind_d: str | None, bags) -> TopKQuery:
+        left = (on_b(r, kind_b), on_b(s, kind_b))
+        return replace(query, atoms=(*left, *((t, u) if kind_d is None else (on_d(t, kind_d), on_d(u, kind_d)))), bags=bags)
+
+    return [part("light", "light", through), part("heavy", None, across), part("light", "heavy", across)]

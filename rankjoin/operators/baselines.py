@@ -149,6 +149,10 @@ def baseline_klongest(r: Relation, s: Relation, k: int, dioid: Dioid = MAX_PLUS)
     return x.orderBy(dioid.order(F.col("score")), *[F.col(a).asc_nulls_last() for a in output]).limit(k)
 
 
+#: relations of at most so many rows together are fetched at once
+PRELOAD_ROWS = 1_000_000
+
+
 class RankedEnumeration:
     """Results of an acyclic full query one after the other, best first, without a k.
 
@@ -235,7 +239,8 @@ class RankedEnumeration:
 def baseline_ranked_enum(query: TopKQuery) -> DataFrame:
     """The first k results of the enumeration as a table of at most k rows."""
     e = RankedEnumeration(query)
-    e.preload()
+    if sum(r.df.count() for r in query.atoms) <= PRELOAD_ROWS:
+        e.preload()  # else a key's rows are fetched when the enumeration first needs them
     rows = list(itertools.islice(iter(e), query.k))
     x = reduce(lambda acc, r: acc.join(r.df.drop(SCORE).limit(0), [a for a in r.attrs if a in acc.columns]) if any(a in acc.columns for a in r.attrs) else acc.crossJoin(r.df.drop(SCORE).limit(0)), query.atoms[1:], query.atoms[0].df.limit(0))
     schema = x.select(*query.output, F.col(SCORE).alias("score")).schema

@@ -81,27 +81,30 @@ def theta_topk(r: Relation, s: Relation, condition: Column, k: int, dioid: Dioid
 def comparison_topk(r: Relation, s: Relation, left: str, right: str, k: int, dioid: Dioid = MAX_PLUS, buckets: int = 64) -> DataFrame:
     """The k best pairs, equal on shared attributes, with r.left > s.right.
 
-    Rows of both sides stand in one order of the compared value; the best score of s before a row of r bounds it. Running bests are
-    taken in ``buckets`` ranges of the value and summed up over them, so one key without shared attributes is spread too. The k
-    rows of r with the best bounds meet s in a join of k rows with s.
+    Only different values of the compared attributes are put in one order: the best score of s before a value of r bounds the rows of r
+    that have it. Running bests are taken in ``buckets`` ranges between quantiles and summed up over them, so one key without
+    shared attributes is spread too. The k rows of r with the best bounds, ties by their attributes, which come first in the
+    output, are all that the answer needs; they meet s in a join of k rows with s.
     """
     shared = [a for a in r.attrs if a in s.attrs]
     output = (*r.attrs, *[a for a in s.attrs if a not in r.attrs])
-    lo, hi = s.df.agg(F.min(right).cast("double"), F.max(right).cast("double")).first()
-    width = max(((hi or 0) - (lo or 0)) / buckets, 1e-9)
-    place = lambda c: F.least(F.greatest(F.floor((F.col(c).cast("double") - F.lit(float(lo or 0))) / width), F.lit(-1)), F.lit(buckets)).cast("int")
-    both = r.df.select(*shared, F.col(left).alias("_v"), place(left).alias("_p"), F.lit(0).alias("_side"), F.struct(*r.attrs, SCORE).alias("_row"), F.lit(None).cast(s.df.schema[SCORE].dataType).alias("_s"))
-    both = both.unionByName(s.df.select(*shared, F.col(right).alias("_v"), place(right).alias("_p"), F.lit(1).alias("_side"), F.col(SCORE).alias("_s")), allowMissingColumns=True)
+    steps = [i / buckets for i in range(1, buckets)]
+    cuts = sorted(set(s.df.agg(F.percentile_approx(F.col(right).cast("double"), steps, 1000)).first()[0] or []))
+    place = lambda c: F.size(F.filter(F.array(*map(F.lit, cuts)), lambda q: q < c.cast("double"))) if cuts else F.lit(0)
+    kind = s.df.schema[SCORE].dataType
+    values = r.df.select(*shared, F.col(left).alias("_v")).distinct().select(*shared, "_v", F.lit(0).alias("_side"), F.lit(None).cast(kind).alias("_s"))
+    known = s.df.groupBy(*shared, F.col(right).alias("_v")).agg(dioid.plus(F.col(SCORE)).alias("_s")).select(*shared, "_v", F.lit(1).alias("_side"), "_s")
+    both = values.unionByName(known).withColumn("_p", place(F.col("_v")))
     inside = Window.partitionBy(*shared, "_p").orderBy("_v", "_side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    whole = both.filter("_side = 1").groupBy(*shared, "_p").agg(dioid.plus(F.col("_s")).alias("_bp"))
+    whole = both.groupBy(*shared, "_p").agg(dioid.plus(F.col("_s")).alias("_bp"))
     earlier = (Window.partitionBy(*shared) if shared else Window.partitionBy(F.lit(0))).orderBy("_p").rangeBetween(Window.unboundedPreceding, -1)
-    grid = both.select(*shared, "_p").distinct().join(whole, [*shared, "_p"], "left").withColumn("_before", dioid.plus(F.col("_bp")).over(earlier))
-    x = both.withColumn("_here", dioid.plus(F.col("_s")).over(inside)).filter("_side = 0").join(grid.select(*shared, "_p", "_before"), [*shared, "_p"])
+    grid = whole.withColumn("_before", dioid.plus(F.col("_bp")).over(earlier)).drop("_bp")  # at most ``buckets`` rows a key
+    x = both.withColumn("_here", dioid.plus(F.col("_s")).over(inside)).filter("_side = 0").join(grid, [*shared, "_p"])
     best = F.array_min(F.array_compact(F.array("_here", "_before"))) if dioid.ascending else F.array_max(F.array_compact(F.array("_here", "_before")))
-    x = x.withColumn("_best", best).filter("_best is not null").withColumn("_ub", dioid.times(F.col(f"_row.{SCORE}"), F.col("_best")))
-    # a row of r in the answer need not be among the k best bounds of a tie, so ties with the k-th bound stay
-    limit = x.orderBy(dioid.order(F.col("_ub"))).limit(k).agg((F.max("_ub") if dioid.ascending else F.min("_ub")).alias("_t"))
-    kept = x.crossJoin(F.broadcast(limit)).filter(F.col("_ub") <= F.col("_t") if dioid.ascending else F.col("_ub") >= F.col("_t")).select("_row.*")
+    bounds = x.select(*shared, F.col("_v").alias(left), best.alias("_best")).filter("_best is not null")
+    rows = r.df.join(bounds, [*shared, *([] if left in shared else [left])])
+    order = [dioid.order(dioid.times(F.col(SCORE), F.col("_best"))), *[F.col(a).asc_nulls_last() for a in r.attrs]]
+    kept = rows.orderBy(*order).limit(k).select(*r.attrs, SCORE)
     right_side = s.df.withColumnRenamed(SCORE, "_w2")
     pairs = right_side.join(F.broadcast(kept), shared) if shared else right_side.join(F.broadcast(kept))
     pairs = pairs.filter(F.col(left) > F.col(right))

@@ -13,7 +13,7 @@ from rankjoin.functions import dioid as d
 from rankjoin.functions import measures
 from rankjoin.operators import baselines, compose, kit
 from rankjoin.operators.acyclic import topk_acyclic
-from rankjoin.operators.bags import topk_cq
+from rankjoin.operators.bags import four_cycle_parts, topk_cq, topk_parts
 from rankjoin.operators.binary import oneshot_topk, tiered_topk
 from rankjoin.plans import sqlfront, sqlgen
 from rankjoin.relation import SCORE, Relation, TopKQuery
@@ -53,6 +53,7 @@ WHERE {" AND ".join(where) or "TRUE"} ORDER BY score {order}, {", ".join(names)}
 
 
 LINE2, LINE3, LINE4 = ["ab", "bc"], ["ab", "bc", "cd"], ["ab", "bc", "cd", "de"]
+SQUARE = ["ab", "bc", "cd", "da"]
 STAR, TREE = ["xa", "xb", "xc"], ["ab", "bc", "cd", "ce"]
 GHD7 = ["AB", "BC", "CA", "CD", "DE", "EF", "FD"]
 
@@ -126,6 +127,10 @@ _add("baseline_pairwise_line3", lambda s, f: baselines.baseline_pairwise(w.line(
 _add("baseline_semijoin_line3", lambda s, f: baselines.baseline_semijoin(w.line(w.g_buy(s, f), 3, K)), _edges(LINE3))
 _add("klongest_line2", lambda s, f: baselines.baseline_klongest(*_binary(s, f), K), _edges(LINE2))
 _add("ranked_enum_line2", lambda s, f: baselines.baseline_ranked_enum(w.line(w.g_buy(s, f), 2, K)), _edges(LINE2))
+_add("ranked_enum_line3", lambda s, f: baselines.baseline_ranked_enum(w.line(w.g_buy(s, f), 3, K)), _edges(LINE3))
+_add("ranked_enum_line4", lambda s, f: baselines.baseline_ranked_enum(w.line(w.g_buy(s, f), 4, K)), _edges(LINE4))
+_add("ranked_enum_star", lambda s, f: baselines.baseline_ranked_enum(w.star(w.g_buy(s, f), 3, K)), _edges(STAR))
+_add("ranked_enum_tree", lambda s, f: baselines.baseline_ranked_enum(w.tree(w.g_buy(s, f), K)), _edges(TREE))
 
 
 def _chain(s: SparkSession, f: str) -> TopKQuery:
@@ -149,6 +154,9 @@ SELECT o_custkey AS c, l_suppkey AS s, max(CAST(round(o_totalprice * 100) AS BIG
 FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1, 2 ORDER BY score DESC, c, s LIMIT {K}""")
 for _e in ("heavy_light", "grid", "pairwise"):
     _add(f"triangle_{_e}", lambda s, f, e=_e: topk_cq(w.triangle(w.g_buy(s, f), K), "oneshot", engine=e), _edges(["ab", "bc", "ca"]))
+for _m in ("tiered", "oneshot"):
+    _add(f"square_{_m}", lambda s, f, m=_m: topk_parts(four_cycle_parts(w.square(w.g_buy(s, f), K)), m), _edges(SQUARE))
+_add("square_grid", lambda s, f: topk_cq(TopKQuery.of(w.square(w.g_buy(s, f), K).atoms, K, tuple("abcd"), bags=((0, 1, 2, 3),)), "oneshot", engine="grid"), _edges(SQUARE))
 
 
 def _union(s: SparkSession, f: str, every: bool) -> DataFrame:

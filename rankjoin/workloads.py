@@ -41,15 +41,13 @@ def succ_merged(spark: SparkSession, sf: str, m: int, event_type: str | None = N
     return Relation.from_df(x, ("src", "dst"), "_w", dedupe="row_id", name="e")
 
 
-def g_trade(spark: SparkSession, sf: str, below: int | None = None) -> Relation:
+def g_trade(spark: SparkSession, sf: str) -> Relation:
     """Supplier's nation to customer's nation over sold lines; the best price."""
     line = load(spark, sf, "lineitem").select("l_orderkey", "l_suppkey", cents("l_extendedprice").alias("w"))
     s = load(spark, sf, "supplier").select(F.col("s_suppkey").alias("l_suppkey"), F.col("s_nationkey").cast("bigint").alias("src"))
     o = load(spark, sf, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey")
     c = load(spark, sf, "customer").select(F.col("c_custkey").alias("o_custkey"), F.col("c_nationkey").cast("bigint").alias("dst"))
     x = line.join(s, "l_suppkey").join(o, "l_orderkey").join(c, "o_custkey")
-    if below is not None:
-        x = x.filter((F.col("src") < below) & (F.col("dst") < below))
     return Relation.from_df(x, ("src", "dst"), "w", name="g_trade")
 
 
@@ -100,6 +98,11 @@ def triangle(g: Relation, k: int) -> TopKQuery:
     return TopKQuery.of([g.atom("a", "b"), g.atom("b", "c"), g.atom("c", "a")], k, tuple("abc"), bags=((0, 1, 2),))
 
 
+def square(g: Relation, k: int) -> TopKQuery:
+    """Cycles of four edges; ``bags.four_cycle_parts`` gives their decompositions."""
+    return TopKQuery.of([g.atom("a", "b"), g.atom("b", "c"), g.atom("c", "d"), g.atom("d", "a")], k, tuple("abcd"), bags=((0, 1), (2, 3)))
+
+
 def two_triangles(g: Relation, k: int) -> TopKQuery:
     """Two directed triangles joined by an edge: seven relations, three bags."""
     edges = ["AB", "BC", "CA", "CD", "DE", "EF", "FD"]
