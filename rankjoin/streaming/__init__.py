@@ -34,18 +34,40 @@ class TopKMaintainer:
         return self.answer
 
 
-def stream_topk(spark: SparkSession, path: str, schema: str, attrs: tuple[str, ...], score, k: int, *, files_per_batch: int = 1) -> DataFrame:
-    """The k best tuples of a stream of files: each micro-batch is cut to its k best and merged into the answer of at most k rows."""
-    held: list[DataFrame] = []
+def stream_topk(spark: SparkSession, path: str, schema: str, attrs: tuple[str, ...], score, k: int, *, files_per_batch: int = 1, state: str | None = None) -> DataFrame:
+    """The k best tuples of a stream of files: each micro-batch is cut to its k best and merged into the answer of at most k rows.
 
-    def merge(batch: DataFrame, _: int) -> None:
-        new = batch.select(*attrs, score.alias(SCORE)).filter(F.col(SCORE).isNotNull()).orderBy(F.col(SCORE).desc(), *attrs).limit(k)
-        both = held[0].unionByName(new) if held else new
-        held[:] = [settled(both.orderBy(F.col(SCORE).desc(), *attrs).limit(k), k)]
+    ``state``: a shared folder for the stream's log and the answer after each micro-batch, written under the batch's number. A later call
+    goes on from there, and a batch that is run again after a failure starts from the answer before it, so no tuple counts twice.
+    Without it the answer lives as long as the call.
+    """
+    held: list[DataFrame] = []
+    order = [F.col(SCORE).desc(), *attrs]
+
+    def answer(before: int) -> DataFrame | None:
+        """The answer after the last batch with a number below ``before``."""
+        jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+        folder = jvm.org.apache.hadoop.fs.Path(f"{state}/answers")
+        files = folder.getFileSystem(conf)
+        done = [int(f.getPath().getName()) for f in files.listStatus(folder) if files.exists(jvm.org.apache.hadoop.fs.Path(f.getPath(), "_SUCCESS"))] if files.exists(folder) else []
+        last = max((n for n in done if n < before), default=None)
+        return None if last is None else spark.read.parquet(f"{state}/answers/{last}")
+
+    def merge(batch: DataFrame, number: int) -> None:
+        new = batch.select(*attrs, score.alias(SCORE)).filter(F.col(SCORE).isNotNull()).orderBy(*order).limit(k)
+        old = answer(number) if state else held[0] if held else None
+        both = (new if old is None else old.unionByName(new)).orderBy(*order).limit(k)
+        if state:
+            both.write.mode("overwrite").parquet(f"{state}/answers/{number}")
+        else:
+            held[:] = [settled(both, k)]
 
     source = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(path)
-    query = source.writeStream.foreachBatch(merge).trigger(availableNow=True).start()
+    writer = source.writeStream.foreachBatch(merge).trigger(availableNow=True)
+    query = (writer.option("checkpointLocation", f"{state}/log") if state else writer).start()
     query.awaitTermination()
+    if state and (last := answer(1 << 62)) is not None:
+        held[:] = [last]
     if held:
         return held[0].withColumnRenamed(SCORE, "score")
     empty = spark.createDataFrame([], source.schema)

@@ -12,7 +12,7 @@ from rankjoin.functions import dioid as d
 from rankjoin.functions import measures
 from rankjoin.operators import baselines, compose, kit
 from rankjoin.operators.acyclic import topk_acyclic
-from rankjoin.operators.bags import bag_join, topk_cq
+from rankjoin.operators.bags import bag_join, four_cycle_parts, topk_cq, topk_parts
 from rankjoin.operators.binary import choose_method, oneshot_topk, statements, tiered_topk, tiers
 from rankjoin.plans import hypergraph, sqlfront, sqlgen
 from rankjoin.relation import QueryError, Relation, TopKQuery
@@ -318,3 +318,80 @@ def test_relations(spark):
         Relation.from_df(df, ("x", "y"), "w", dedupe="assert")
     with pytest.raises(QueryError):
         Relation.from_df(df.withColumnRenamed("x", "_x"), ("_x",), "w")
+
+
+def test_streams_of_many_files(spark, tmp_path):
+    from rankjoin import streaming
+
+    schema, g = "user bigint, at timestamp, value bigint", random.Random(2)
+    events = [(g.randrange(9), 1_700_000_000 + 600 * i, g.randrange(500)) for i in range(60)]
+    whole = spark.createDataFrame(events, "user bigint, t bigint, value bigint").select("user", F.timestamp_seconds("t").alias("at"), "value")
+
+    def add(lo, hi):
+        whole.filter((F.col("value") >= lo) & (F.col("value") < hi)).repartition(3).write.mode("append").parquet(f"{tmp_path}/in")
+
+    def want(rows_, k=7):
+        return sorted(((u, v) for u, _, v in rows_), key=lambda r: (-r[1], r[0]))[:k]
+
+    add(0, 300)
+    first = streaming.stream_topk(spark, f"{tmp_path}/in", schema, ("user",), F.col("value"), 7, state=f"{tmp_path}/state")
+    assert sorted(rows(first)) == sorted(want([e for e in events if e[2] < 300]))
+    add(300, 500)  # the stream goes on from its log and its stored answer
+    again = streaming.stream_topk(spark, f"{tmp_path}/in", schema, ("user",), F.col("value"), 7, state=f"{tmp_path}/state")
+    assert sorted(rows(again)) == sorted(want(events)) == sorted(rows(streaming.stream_topk(spark, f"{tmp_path}/in", schema, ("user",), F.col("value"), 7)))
+    hours = {}
+    for u, t, v in events:
+        hours[t // 3600, u] = max(v, hours.get((t // 3600, u), 0))
+    got = streaming.window_best(whole, "at", "1 hour", ("user",), F.col("value"))
+    assert sorted(rows(got.select(F.unix_timestamp("w.start").alias("h"), "user", "score"))) == sorted((h * 3600, u, v) for (h, u), v in hours.items())
+    ends, best = {}, []
+    for u, t, v in sorted(events, key=lambda e: e[1]):
+        if u in ends and t < best[ends[u]][1] + 2900:
+            best[ends[u]] = (u, t, max(v, best[ends[u]][2]))
+        else:
+            ends[u] = len(best)
+            best.append((u, t, v))
+    got = streaming.session_best(whole, "at", "2900 seconds", ("user",), F.col("value"))
+    assert sorted(rows(got.select("user", "score"))) == sorted((u, v) for u, _, v in best)
+
+
+def test_measures(spark):
+    spark.createDataFrame([(i % 5, i % 7, i) for i in range(30)], "src bigint, dst bigint, w bigint").createOrReplaceTempView("measured_edges")
+    text = "SELECT p.src AS a, p.dst AS b, q.dst AS c, p.w + q.w AS score FROM measured_edges p JOIN measured_edges q ON p.dst = q.src ORDER BY score DESC, a, b, c LIMIT 3"
+    assert set(measures.breakdown(spark, text)) == {"parse", "rewrite", "io", "execution", "original"}
+    got = measures.measure(lambda: None, 3)
+    assert got["outcome"] == "ok" and len(got["times"]) == 3 and got["mean_s"] >= 0
+
+    def fails():
+        raise MemoryError
+
+    assert measures.measure(fails)["outcome"] == "oom" and measures.measure(lambda: None, 2, -1.0)["outcome"] == "timeout"
+
+
+def test_ranking_by_scores_and_by_slots(spark):
+    g = random.Random(11)
+    data = [[(*e, g.randrange(60)) for e in {(g.randrange(9), g.randrange(9)) for _ in range(45)}] for _ in range(4)]
+    for names, out in ((["ab", "bc", "cd", "de"], "abcde"), (["ab", "bc", "cd", "ce"], "abcde"), (["xa", "xb", "xc"], "xabc"), (["ab", "cd"], "abcd")):
+        attrs = [tuple(n) for n in names]
+        atoms = [rel(spark, x, n, "bigint") for x, n in zip(data, attrs, strict=False)]
+        want = brute(data[: len(names)], attrs, tuple(out), 12)
+        q = TopKQuery.of(atoms, 12, tuple(out))
+        assert rows(topk_acyclic(q, "oneshot")) == want == rows(topk_acyclic(q, "tiered", base=2)) == rows(topk_acyclic(q, "tiered", base=3, rounds="fixed")), names
+    assert rows(topk_acyclic(q, "oneshot", by="slots")) == want
+    same = [rel(spark, [(i, j, 5) for i in range(6) for j in range(6)], n, "bigint") for n in (("a", "b"), ("b", "c"))]
+    flat = [[(i, j, 5) for i in range(6) for j in range(6)]] * 2
+    assert rows(topk_acyclic(TopKQuery.of(same, 4), "oneshot")) == brute(flat, [("a", "b"), ("b", "c")], "abc", 4)  # all tie: slots take over
+
+
+def test_four_cycles(spark):
+    g = random.Random(6)
+    edges = [(*e, g.randrange(40)) for e in {(g.randrange(9), g.randrange(9) if g.random() < 0.6 else 0) for _ in range(50)}]
+    attrs = [("a", "b"), ("b", "c"), ("c", "d"), ("d", "a")]
+    q = TopKQuery.of([rel(spark, edges, n, "bigint") for n in attrs], 8, tuple("abcd"))
+    want = brute([edges] * 4, attrs, tuple("abcd"), 8) if len(edges) < 30 else None
+    got = rows(topk_parts(four_cycle_parts(q, threshold=3), "oneshot"))
+    full = rows(baselines.baseline_sort(q))
+    assert got == full and (want is None or got == want)
+    assert rows(topk_cq(TopKQuery.of(q.atoms, 8, tuple("abcd"), bags=((0, 1, 2, 3),)), "oneshot")) == full
+    with pytest.raises(QueryError):
+        bag_join(q.atoms, "heavy_light")

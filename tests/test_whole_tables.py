@@ -58,14 +58,14 @@ def test_trade_of_all_nations(spark, sales):
     seven = best(trade, ["AB", "BC", "CA", "CD", "DE", "EF", "FD"], "ABCDEF", 100)
     assert max(v for r in seven for v in r[:-1]) > 10
     for method in ("tiered", "oneshot"):
-        assert ordered(QUERIES[f"ghd7_all_{method}"](spark, path)) == seven
+        assert ordered(QUERIES[f"ghd7_{method}"](spark, path)) == seven
     two = best(trade, ["ab", "bc"], "abc", 16)
-    for name in ("secure_line2_all_tiered", "secure_line2_all_oneshot", "secure_sort_line2_all"):
+    for name in ("secure_line2_tiered", "secure_line2_oneshot", "secure_sort_line2", "secure_sort_true_size_line2"):
         assert ordered(QUERIES[name](spark, path)) == two
     first = {}
     for a, b, _, score in best(trade, ["ab", "bc"], "abc", 10**6):
         first.setdefault((a, b), score)
-    assert ordered(QUERIES["secure_connex_all"](spark, path)) == sorted(((*e, s) for e, s in first.items()), key=lambda r: (-r[-1], r[:-1]))[:16]
+    assert ordered(QUERIES["secure_connex"](spark, path)) == sorted(((*e, s) for e, s in first.items()), key=lambda r: (-r[-1], r[:-1]))[:16]
 
 
 @pytest.mark.parametrize("kind", ["right", "full"])
@@ -75,8 +75,8 @@ def test_outer_joins_of_all_orders(spark, sales, kind):
     want = [(o, p, orders.get(o, null) + w) for (o, p), w in lo.items()]
     if kind == "full":
         want += [(o, None, w + null) for o, w in orders.items() if o not in {x for x, _ in lo}]
-    want = sorted(want, key=lambda r: (-r[-1], *[(v is None, v or 0) for v in r[:-1]]))[:100]
-    got = ordered(QUERIES[f"{kind}_outer_all_topk"](spark, path))
+    want = sorted(want, key=lambda r: (-r[-1], *[(v is None, v or 0) for v in r[:-1]]))[:200]
+    got = ordered(QUERIES[f"{kind}_outer_topk"](spark, path))
     # the key of a line without order is in the answer as in SQL's coalesce
     assert got == want and any(r[0] % 2 for r in got) and {90, 91} <= {r[0] for r in got}
 
