@@ -23,10 +23,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rankjoin.llm.common import alnum_words, table
+from rankjoin.llm.common import alnum_words, cut, discard, table
 
 WINDOW = 13
-SHARD_WORDS = 2_000_000
+SHARD_WORDS = 400_000  # about 750 bytes of automaton each, 300 MB on the driver and in a Python worker
 COVERAGE = 20  # contaminated when n_hit * COVERAGE >= n_words
 
 
@@ -175,8 +175,13 @@ def spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, shard_wor
     new = [T.StructField("n_words", T.LongType()), T.StructField("hit_spans", T.ArrayType(T.ArrayType(T.IntegerType()))), T.StructField("items", T.ArrayType(T.StringType()))]
     names = [f.name for f in new]
     out = docs.drop(*names)
-    spark, first = docs.sparkSession, True
+    spark, first, held = docs.sparkSession, True, None
     for items in _item_shards(benchmark, shard_words):
+        if not first:  # one automaton a pass: what the passes so far have found is written before the next one
+            held, before = cut(out, "decontam-pass"), held
+            if before is not None:
+                discard(before)
+            out = held
         automaton = spark.sparkContext.broadcast(WordAutomaton(items, window))
         carried = out.drop(*names)
 

@@ -122,6 +122,47 @@ def test_scores_do_not_see_the_id(spark):
     assert sorted(r.score for r in toxicity.score(docs, model).collect()) == sorted(r.score for r in toxicity.score(moved, model).collect())
 
 
+def test_ftrl_matches_plain_steps():
+    """The vectors of the fit against one coordinate at a time, by the update rule."""
+    texts = [f"{prose(k, 12, 9)} {'bad worse' if k % 3 == 0 else 'fine'}".encode() for k in range(40)]
+    labels = [int(k % 3 == 0) for k in range(40)]
+    keys, weights, bias = toxicity.fit(texts, labels)
+    hasher = toxicity.Hasher()
+    sets = [set(hasher.features(x).tolist()) for x in texts]
+    common = {f for f in set().union(*sets) if sum(f in s for s in sets) >= toxicity.MIN_DOCS}
+    z, n = dict.fromkeys([*common, None], 0.0), dict.fromkeys([*common, None], 0.0)
+
+    def weight(f):
+        if f is not None and abs(z[f]) <= toxicity.L1:
+            return 0.0
+        pull = 0.0 if f is None else math.copysign(toxicity.L1, z[f])
+        return -(z[f] - pull) / ((toxicity.BETA + math.sqrt(n[f])) / toxicity.ALPHA + (0.0 if f is None else toxicity.L2))
+
+    order, draw = np.arange(40), np.random.default_rng(7)
+    for _ in range(toxicity.EPOCHS):
+        draw.shuffle(order)
+        for k in order:
+            now = {f: weight(f) for f in [*(sets[k] & common), None]}
+            g = 1 / (1 + math.exp(-sum(now.values()))) - labels[k]
+            for f, w in now.items():
+                z[f] += g - (math.sqrt(n[f] + g * g) - math.sqrt(n[f])) / toxicity.ALPHA * w
+                n[f] += g * g
+    want = {f: weight(f) for f in common if weight(f)}
+    assert dict(zip(keys.tolist(), weights.tolist(), strict=True)) == pytest.approx(want) and bias == pytest.approx(weight(None))
+
+
+def test_factorisation_matches_pairwise_sum():
+    r = np.random.default_rng(4)
+    size = quality.BUCKETS + quality.STATS
+    machine = quality.Machine(0.3, r.normal(size=size), r.normal(size=(size, quality.FACTORS)))
+    for raw in (b"one two three two, four. five", b"", prose(3, 30).encode()):
+        keys, values, stats = quality.features(raw)
+        i, x = [*keys.tolist(), *range(quality.BUCKETS, size)], [*values.tolist(), *stats.tolist()]
+        want = 0.3 + sum(machine.w[a] * v for a, v in zip(i, x, strict=True))
+        want += sum(float(machine.v[i[a]] @ machine.v[i[b]]) * x[a] * x[b] for a in range(len(i)) for b in range(a))
+        assert machine.raw_score(keys, values, stats) == pytest.approx(want)
+
+
 # op3
 
 
@@ -234,14 +275,16 @@ def test_components_match_brute_force(spark, monkeypatch, block):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.components_of(docs).collect()} == brute_components(texts, ids)
 
 
-def test_signatures_meet_for_all_links():
-    r, bands = np.random.default_rng(2), jaccard_join.Bands()
+@pytest.mark.parametrize("num", [85, 80, 60])
+def test_signatures_meet_for_all_links(num):
+    r, bands, links = np.random.default_rng(2), jaccard_join.Bands(num, 100), 0
     for _ in range(3000):
         m = int(r.choice([4, 6, 7, 9, 12, 16, 20, 26, 33, 50, 90, 300]))
         u = r.integers(0, 2**63, size=2 * m + 4, dtype=np.uint64)
         cut = int(r.integers(0, m // 6 + 1))
         a, b = np.unique(u[:m]), np.unique(u[cut : m + int(r.integers(0, m // 6 + 1))])
-        if jaccard_join.linked(a, b):
+        if jaccard_join.linked(a, b, num, 100):
+            links += 1
             assert len(np.intersect1d(bands.signatures(a), bands.signatures(b)))
 
 
