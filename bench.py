@@ -1,68 +1,115 @@
-"""Headline queries on the tables in $BENCH_SF_DIR with local[$BENCH_CPUS]; prints one JSON line. --sweeps adds the sweeps of the experiments."""
+"""Headline queries on the tables in $BENCH_SF_DIR with local[$BENCH_CPUS]; prints one JSON line.
+
+Without arguments: each ranked join, its full join and the ranked enumeration, once warm and then the mean of ``--runs`` runs (2). ``--experiments``
+adds the breakdown and the sweeps over k, base, degree, parallelism and materialisation, and the secure runs; ``--runs 10`` is
+the protocol of the experiments. Full joins that would not end (hundreds of millions of rows and more) are left out.
+"""
 
 from __future__ import annotations
 
+import argparse
 import json
 import os
-import sys
 import time
+from collections.abc import Callable
 
 from pyspark.sql import SparkSession
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
+K = 1024
 
 
-def session() -> SparkSession:
+def session(cpus: str = CPUS) -> SparkSession:
     spark = (
-        SparkSession.builder.master(f"local[{CPUS}]").appName("rankjoin-bench").config("spark.sql.shuffle.partitions", CPUS)
+        SparkSession.builder.master(f"local[{cpus}]").appName("rankjoin-bench").config("spark.sql.shuffle.partitions", cpus)
         .config("spark.driver.memory", "12g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
     return spark
 
 
-def seconds(run) -> float:
-    began = time.perf_counter()
-    run().toArrow()
-    return round(time.perf_counter() - began, 3)
+def timed(run: Callable, runs: int, warm: bool = True) -> float:
+    """Mean seconds of ``runs`` runs after one that is not counted."""
+    from rankjoin.functions.measures import measure
+
+    if warm:
+        run().toArrow()
+    return round(measure(lambda: run().toArrow(), runs)["mean_s"], 3)
 
 
 def main() -> None:
     from rankjoin import workloads as w
+    from rankjoin.functions import measures
     from rankjoin.operators.acyclic import topk_acyclic
-    from rankjoin.operators.baselines import baseline_sort
+    from rankjoin.operators.baselines import baseline_ranked_enum, baseline_sort
+    from rankjoin.operators.binary import tiered_topk
     from rankjoin.relation import Relation
+    from rankjoin.secure.shares import Transcript
+    from rankjoin.secure.topk import secure_query
 
-    spark, out, k = session(), {}, 1024
+    options = argparse.ArgumentParser()
+    options.add_argument("--experiments", action="store_true")
+    options.add_argument("--runs", type=int, default=2)
+    asked = options.parse_args()
+    runs, out, more = asked.runs, {}, {}
+    spark = session()
 
     def loaded(g: Relation) -> Relation:
         x = g.df.persist()
         x.count()
         return Relation(x, g.attrs, g.name)
 
-    buy, succ = loaded(w.g_buy(spark, SF)), loaded(w.g_succ(spark, SF))
-    shapes = {"line2": lambda g: w.line(g, 2, k), "line3": lambda g: w.line(g, 3, k), "line4": lambda g: w.line(g, 4, k), "star": lambda g: w.star(g, 3, k), "tree": lambda g: w.tree(g, k)}
-    topk_acyclic(shapes["line2"](buy), "oneshot").toArrow()  # compiles the code that all share
-    for name, shape in shapes.items():
-        for method in ("oneshot", "tiered"):
-            out[f"{name}_buy_{method}"] = seconds(lambda shape=shape, method=method: topk_acyclic(shape(buy), method))
-            out[f"{name}_succ_{method}"] = seconds(lambda shape=shape, method=method: topk_acyclic(shape(succ), method))
-    for name in ("line2", "line3", "star"):
-        out[f"{name}_buy_full_join"] = seconds(lambda name=name: baseline_sort(shapes[name](buy)))
-    out["line4_buy_full_join"] = seconds(lambda: baseline_sort(shapes["line4"](buy)))
-    out["line3_succ_full_join"] = seconds(lambda: baseline_sort(shapes["line3"](succ)))
-    if "--sweeps" in sys.argv:
+    shapes = {"line2": lambda g, k=K: w.line(g, 2, k), "line3": lambda g, k=K: w.line(g, 3, k), "line4": lambda g, k=K: w.line(g, 4, k), "star": lambda g, k=K: w.star(g, 3, k), "tree": lambda g, k=K: w.tree(g, k)}
+    graphs = {"buy": loaded(w.g_buy(spark, SF)), "succ": loaded(w.g_succ(spark, SF))}
+    ends = {"buy": set(shapes), "succ": {"line2"}}  # full joins that end in seconds
+    for g, graph in graphs.items():
+        for name, shape in shapes.items():
+            for method in ("oneshot", "tiered"):
+                out[f"{name}_{g}_{method}"] = timed(lambda: topk_acyclic(shape(graph), method), runs)
+            if name in ends[g]:
+                out[f"{name}_{g}_full_join"] = timed(lambda: baseline_sort(shape(graph)), runs)
+                more[f"{name}_{g}_speedup"] = round(out[f"{name}_{g}_full_join"] / out[f"{name}_{g}_oneshot"], 2)
+    out["line3_succ_full_join"] = timed(lambda: baseline_sort(shapes["line3"](graphs["succ"])), 1, warm=False)
+    more["line3_succ_speedup"] = round(out["line3_succ_full_join"] / out["line3_succ_oneshot"], 2)
+    for name in ("line2", "line3", "line4", "star", "tree"):
+        out[f"{name}_buy_enumeration"] = timed(lambda: baseline_ranked_enum(shapes[name](graphs["buy"])), 1)
+    if asked.experiments:
+        buy, succ = graphs["buy"], graphs["succ"]
+        succ.df.withColumnRenamed("_w", "w").createOrReplaceTempView("bench_g")
+        text = f"SELECT p.src AS a, p.dst AS b, q.dst AS c, p.w + q.w AS score FROM bench_g p JOIN bench_g q ON p.dst = q.src ORDER BY score DESC, a, b, c LIMIT {K}"
+        more["breakdown_line2_succ"] = {n: round(v, 3) for n, v in measures.breakdown(spark, text).items()}
         for i in range(0, 13, 2):
             for method in ("oneshot", "tiered"):
-                out[f"k_{2**i}_{method}"] = seconds(lambda i=i, method=method: topk_acyclic(w.line(buy, 3, 2**i), method))
-        for base in (2, 8, 32, 256, 1024):
-            out[f"base_{base}"] = seconds(lambda base=base: topk_acyclic(w.line(succ, 4, k), "tiered", base=base))
+                more[f"k_{2**i}_{method}"] = timed(lambda: topk_acyclic(shapes["line3"](succ, 2**i), method), runs)
+            more[f"k_{2**i}_full_join"] = timed(lambda: baseline_sort(shapes["line3"](buy, 2**i)), runs)
+        for base in (2, 4, 8, 32, 256, 1024):
+            more[f"base_{base}"] = timed(lambda: topk_acyclic(shapes["line4"](succ), "tiered", base=base), runs)
         for m in (1500, 500, 150, 50):
             g = loaded(w.succ_merged(spark, SF, m, "purchase"))
-            q = w.line(g, 3, k, output=(*"abcd", "e0", "e1", "e2"))
-            out[f"merged_{m}_oneshot"] = seconds(lambda q=q: topk_acyclic(q, "oneshot"))
-    print(json.dumps({"metric": "ranked joins, total", "value": round(sum(v for n, v in out.items() if n.endswith(("oneshot", "tiered"))), 3), "unit": "sec", "queries": out, "sf": SF.rpartition("sf")[2]}))
+            q = w.line(g, 3, K, output=(*"abcd", "e0", "e1", "e2"))
+            more[f"merged_{m}_oneshot"] = timed(lambda: topk_acyclic(q, "oneshot"), runs)
+            more[f"merged_{m}_join_size"] = measures.join_size(q).first()["n"]
+        a, b = succ.atom("a", "b"), succ.atom("b", "c")
+        for how in ("local", "none"):
+            more[f"materialize_{how}"] = timed(lambda: tiered_topk(a, b, K, base=4, materialize=how), runs)
+        trade = loaded(w.g_trade(spark, SF))
+        for name, shape in shapes.items():
+            for method in ("tiered", "oneshot"):
+                log = Transcript()
+                began = time.perf_counter()
+                secure_query(shape(trade, 16), method, 2, log).toArrow()
+                more[f"secure_{name}_{method}"] = {"s": round(time.perf_counter() - began, 3), "rounds": log.rounds, "MB": round(log.bytes / 1e6, 1)}
+        spark.stop()
+        for p in ("1", "2", "4", "8"):
+            spark = session(p)
+            g = loaded(w.g_succ(spark, SF))
+            small = loaded(w.g_buy(spark, SF))
+            more[f"parallel_{p}_oneshot"] = timed(lambda: topk_acyclic(shapes["line4"](g), "oneshot"), runs)
+            more[f"parallel_{p}_full_join"] = timed(lambda: baseline_sort(shapes["line4"](small)), runs)
+            spark.stop()
+    total = sum(v for n, v in out.items() if n.endswith(("oneshot", "tiered")))
+    print(json.dumps({"metric": "ranked joins, total", "value": round(total, 3), "unit": "sec", "queries": out, "more": more, "sf": SF.rpartition("sf")[2]}))
 
 
 if __name__ == "__main__":

@@ -54,16 +54,17 @@ def tiers(k: int, base: int, deepest: int | None = None) -> int:
     return count
 
 
-def tiered(r: Frame, s: Frame, k: int, dioid: Dioid, output: Sequence[str], *, base: int = 32, rounds: str = "fixed", small_left: bool = False, trace: list | None = None) -> Frame:
+def tiered(r: Frame, s: Frame, k: int, dioid: Dioid, output: Sequence[str], *, base: int = 32, rounds: str = "fixed", small_left: bool = False, trace: list | None = None, materialize: str | None = None) -> Frame:
     """Tier by tier: first the ``base`` best partners of each key, then ``base`` times deeper for the rows whose deepest partner so far is
     in the answer. ``rounds`` 'fixed' does as many tiers as k asks for, whatever the data; 'adaptive' stops when no row goes on.
-    ``trace`` collects for each tier the rows that went on and the rows of its join.
+    ``trace`` collects for each tier the rows that went on and the rows of its join. ``materialize`` says how the ranked partners are
+    held between tiers (see ``settled``).
     """
     if base < 2:
         raise QueryError("the base must be at least 2")
     shared = _shared(r, s)
     pruned = rank_partners(prune_partners(r, s, k, dioid, output, small_left=small_left), shared, dioid, output)
-    partners = Frame(settled(pruned.df, k), s.own, s.slots)
+    partners = Frame(settled(pruned.df, k, materialize), s.own, s.slots)
     first = _pair(_held(r), Frame(partners.df.filter(F.col(POS) <= base), s.own, s.slots), dioid)
     deepest = partners.df.agg(F.max(POS)).first()[0] or 0 if rounds == "adaptive" else None
     count = tiers(k, base, deepest)
@@ -114,10 +115,10 @@ def _outputs(r: Relation, s: Relation) -> tuple[str, ...]:
     return (*r.attrs, *[a for a in s.attrs if a not in r.attrs])
 
 
-def tiered_topk(r: Relation, s: Relation, k: int, dioid: Dioid = MAX_PLUS, *, base: int = 32, rounds: str = "fixed", ordered: bool = False, trace: list | None = None) -> DataFrame:
+def tiered_topk(r: Relation, s: Relation, k: int, dioid: Dioid = MAX_PLUS, *, base: int = 32, rounds: str = "fixed", ordered: bool = False, trace: list | None = None, materialize: str | None = None) -> DataFrame:
     """The k best of ``r`` join ``s`` by the tiered method; columns are the attributes and score."""
     output = _outputs(r, s)
-    return _answer(tiered(Frame.of(r), Frame.of(s), k, dioid, output, base=base, rounds=rounds, trace=trace), output, dioid, ordered)
+    return _answer(tiered(Frame.of(r), Frame.of(s), k, dioid, output, base=base, rounds=rounds, trace=trace, materialize=materialize), output, dioid, ordered)
 
 
 def oneshot_topk(r: Relation, s: Relation, k: int, dioid: Dioid = MAX_PLUS, *, prune_left: bool = True, ordered: bool = False) -> DataFrame:

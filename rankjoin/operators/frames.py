@@ -72,9 +72,12 @@ def top(frame: Frame, k: int, dioid: Dioid, output: Sequence[str]) -> Frame:
     return Frame(frame.df.orderBy(*frame.rank(dioid, output)).limit(k), frame.own, frame.slots)
 
 
-def settled(df: DataFrame, k: int) -> DataFrame:
-    """``df`` (at most k rows) with its lineage cut: a local table if k is small, else files in the shared folder."""
-    if k <= LOCAL_ROWS:
+def settled(df: DataFrame, k: int, how: str | None = None) -> DataFrame:
+    """``df`` (at most k rows) with its lineage cut: a local table if k is small, else files in the shared folder; ``how`` says which
+    ('local', 'checkpoint'), or 'none' to leave it to be computed at every reading."""
+    if how == "none":
+        return df
+    if how == "local" or (how is None and k <= LOCAL_ROWS):
         spark = df.sparkSession
         return spark.createDataFrame(df.toArrow(), schema=df.schema)
     return df.checkpoint(eager=True) if _has_checkpoints(df) else df.persist()

@@ -62,14 +62,17 @@ class Servers:
 
     def __init__(self, seed: int = 1):
         self.random = np.random.default_rng(seed)
-        self.rounds = self.words = self.ands = 0
+        self.rounds = self.words = self.ands = self.depth = 0
         self.steps: list[tuple[str, int, int, int, int]] = []
 
     @contextmanager
     def step(self, name: str, rows: int):
-        before = (self.rounds, self.ands, self.words)
+        """Logs an operator; those that it calls are part of it."""
+        before, self.depth = (self.rounds, self.ands, self.words), self.depth + 1
         yield
-        self.steps.append((name, rows, self.rounds - before[0], self.ands - before[1], 8 * (self.words - before[2])))
+        self.depth -= 1
+        if not self.depth:
+            self.steps.append((name, rows, self.rounds - before[0], self.ands - before[1], 8 * (self.words - before[2])))
 
     # gates
 
@@ -290,8 +293,9 @@ class Servers:
 
     def total(self, t: Table, names: Sequence[str]) -> Words:
         out = t[names[0]]
-        for n in names[1:]:
-            out = self.g_add(out, t[n])
+        with self.step("add", t.size):
+            for n in names[1:]:
+                out = self.g_add(out, t[n])
         return out
 
     def open_size(self, t: Table) -> Table:

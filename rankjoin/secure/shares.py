@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 
 @dataclass
 class Transcript:
-    """What an observer of the protocol sees: for each step its operator, padded rows, rounds, bytes and AND gates. An operator that calls
-    others includes them, as do its figures; ``rounds``, ``bytes`` and ``ands`` count the outermost ones."""
+    """What an observer of the protocol sees: for each step its operator, padded rows, rounds, bytes and AND gates. An operator that is
+    made of others includes their figures."""
 
     steps: list[tuple[str, int, int, int, int]] = field(default_factory=list)
 
