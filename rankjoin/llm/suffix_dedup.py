@@ -5,10 +5,11 @@ anchors. Neighbouring windows with one anchor form a piece, which goes to the an
 window's content meet in one bucket whatever the size of the corpus. Anchors that occur once are dropped by a count, which is
 most of the text. Equal pieces of one anchor count once: all but the first place are repeats as a whole.
 
-Index. In a bucket the different pieces, in order of their first places, are one text. Its suffix array gives the BWT, kept as
-runs with the text positions at their ends. A run's first suffix has its longest match with its neighbour measured; within
-a run the match is the previous position's less one. So one pass over the text streams the matching statistics, and positions whose
-match reaches ``LENGTH`` fall into groups of equal windows, of which all but the least are marked.
+Index. In a bucket the different pieces, in order of their first places, are one text. Its suffix array gives the BWT, of which the runs' ends are
+kept with their text positions, and is dropped. A run's first suffix has its longest match with its neighbour measured; within
+a run the match is the previous position's less one, and the neighbour the previous one's plus one. So one pass over the text streams the matching
+statistics, and positions whose match reaches ``LENGTH`` are led from neighbour to neighbour to the first of their equal
+windows; of each such group all but the earliest are marked.
 
 An anchor whose different pieces alone would overfill a bucket (``BUCKET_BYTES``) is dealt again by a second anchor under another hash, then a third, and at last by
 whole windows, so no bucket grows with a passage that many documents share.
@@ -110,17 +111,35 @@ def suffix_array(symbols: np.ndarray) -> np.ndarray:
 
 
 class RunIndex:
-    """The BWT of a text as runs, with the text positions at the first and last place of each run."""
+    """The BWT of a text as runs: the text positions at the first and last place of each run.
+
+    The suffix array is there while the index is built and no longer. What it holds of a position is found from the samples: the suffix before
+    that of a position, and the length of their match, follow from the nearest run head at or before the position in the text, as
+    within a run both move along with the text.
+    """
 
     def __init__(self, symbols: np.ndarray):
         self.symbols = symbols
-        self.order = suffix_array(symbols)
-        before = symbols[self.order - 1]
-        before[self.order == 0] = -1  # nothing stands before the text
+        order = suffix_array(symbols)
+        before = symbols[order - 1]
+        before[order == 0] = -1  # nothing stands before the text
         head = np.flatnonzero(np.concatenate(([True], before[1:] != before[:-1]))) if len(symbols) else np.empty(0, np.int64)
-        self.run_symbol, self.run_start = before[head], head
-        self.first_sample = self.order[head]  # text position of the suffix at the head of each run
-        self.last_sample = self.order[np.append(head[1:], len(symbols)) - 1] if len(symbols) else self.order
+        self.first_sample = order[head]  # text position of the suffix at the head of each run
+        self.last_sample = order[np.append(head[1:], len(symbols)) - 1] if len(symbols) else order
+
+    def _heads(self) -> np.ndarray:
+        """For each text position the nearest run head at or before it; the text's first position is one."""
+        at = np.zeros(len(self.symbols), dtype=np.int64)
+        at[self.first_sample] = self.first_sample
+        return np.maximum.accumulate(at)
+
+    def neighbours(self) -> np.ndarray:
+        """For each text position that of the suffix before its own in order, -1 if there is none."""
+        shift = np.zeros(len(self.symbols), dtype=np.int64)
+        shift[self.first_sample[1:]] = self.last_sample[:-1] - self.first_sample[1:]
+        out = np.arange(len(self.symbols)) + shift[self._heads()]
+        out[self.first_sample[:1]] = -1
+        return out
 
     def statistics(self) -> np.ndarray:
         """For each text position the length of the match with the suffix before it in order.
@@ -141,10 +160,7 @@ class RunIndex:
         known = np.zeros(n, dtype=np.int64)
         known[at] = match + at
         known[self.first_sample[:1]] = self.first_sample[:1]
-        heads = np.zeros(n, dtype=bool)
-        heads[self.first_sample] = True
-        last = np.maximum.accumulate(np.where(heads, np.arange(n), -1))
-        return np.where(last >= 0, known[np.maximum(last, 0)] - np.arange(n), 0)
+        return known[self._heads()] - np.arange(n)
 
 
 def repeated_windows(parts: list[bytes], length: int = LENGTH) -> list[list[tuple[int, int]]]:
@@ -156,12 +172,16 @@ def repeated_windows(parts: list[bytes], length: int = LENGTH) -> list[list[tupl
     inside[begin[1:] - 1] = False
     symbols[inside] = np.frombuffer(b"".join(parts), np.uint8).astype(np.int16) + 1
     index = RunIndex(symbols)
-    match = index.statistics()
-    groups = np.flatnonzero(match[index.order] < length)
-    earliest = np.minimum.reduceat(index.order, groups)
-    again = index.order != np.repeat(earliest, np.diff(np.append(groups, len(symbols))))
+    linked = np.flatnonzero(index.statistics() >= length)  # equal to the window at their neighbour
+    first = np.arange(len(symbols))
+    first[linked] = index.neighbours()[linked]
+    while len(linked) and (first[linked] != (far := first[first[linked]])).any():
+        first[linked] = far  # to the first window of the group in order
+    groups, at = np.unique(first[linked], return_index=True)
+    least = np.minimum(groups, linked[at])  # of equal windows the one that starts earliest
     hit = np.zeros(len(symbols) + 1, dtype=np.int8)
-    hit[index.order[again]] = 1
+    hit[linked] = linked != least[np.searchsorted(groups, first[linked])]
+    hit[groups] = groups != least
     for b, s in zip(begin[:-1].tolist(), sizes.tolist(), strict=True):
         hit[b + max(0, s - length + 1) : b + s + 1] = 0
     edge = np.flatnonzero(np.diff(np.concatenate(([0], hit))))

@@ -72,13 +72,26 @@ def test_run_index_statistics():
         text = np.array([r.randrange(3) for _ in range(r.randrange(1, 40))] + [0], dtype=np.int16)
         order = suffix_dedup.suffix_array(text)
         assert order.tolist() == sorted(range(len(text)), key=lambda i: text[i:].tolist())
-        match, before = suffix_dedup.RunIndex(text).statistics(), dict(zip(order[1:].tolist(), order[:-1].tolist(), strict=True))
+        index = suffix_dedup.RunIndex(text)
+        match, near, before = index.statistics(), index.neighbours(), dict(zip(order[1:].tolist(), order[:-1].tolist(), strict=True))
         for i in range(len(text)):
             want = 0
             if i in before:
                 a, b = text[i:].tolist(), text[before[i] :].tolist()
                 want = next((n for n, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), min(len(a), len(b)))
-            assert match[i] == want
+            assert match[i] == want and near[i] == before.get(i, -1)
+
+
+def test_run_index_keeps_runs_only():
+    r, kept = random.Random(1), []
+    base = [r.randrange(200) for _ in range(400)]
+    for copies in (2, 40):
+        text = np.array([*(base * copies), 0], dtype=np.int16)
+        index = suffix_dedup.RunIndex(text)
+        arrays = {n: x.size for n, x in vars(index).items() if isinstance(x, np.ndarray) and n != "symbols"}
+        kept.append(sum(arrays.values()))
+        assert index.statistics().max() == 400 * (copies - 1)
+    assert kept[1] <= kept[0] + 4 and kept[1] < 2 * 2 * 402  # 40 copies take no more samples than two
 
 
 # op2, op7
