@@ -204,7 +204,7 @@ _add("doc_pairs", lambda s, f: topk_acyclic(w.doc_pairs(s, f, K), "tiered"), f""
 SELECT p.doc_id AS a, p.source AS source, q.doc_id AS b, p.n_chars + q.n_chars AS score FROM documents p JOIN documents q ON p.source = q.source
 WHERE p.doc_id IN (SELECT doc_id FROM labels WHERE quality = 1) ORDER BY score DESC, a, source, b LIMIT {K}""")
 _add("embed_pairs", lambda s, f: topk_acyclic(w.embed_pairs(s, f, K), "tiered"), f"""
-WITH e AS (SELECT vec_id, CAST(label AS BIGINT) AS label, CAST(round(CAST(embedding[1] AS DOUBLE) * 1000000) AS BIGINT) AS w FROM embeddings)
+WITH e AS (SELECT vec_id, CAST(label AS BIGINT) AS label, CAST(list_sum(list_transform(embedding, lambda x: CAST(round(CAST(x AS DOUBLE) * 1000000) AS BIGINT))) AS BIGINT) AS w FROM embeddings)
 SELECT p.vec_id AS a, p.label AS label, q.vec_id AS b, p.w + q.w AS score FROM e p JOIN e q ON p.label = q.label ORDER BY score DESC, a, label, b LIMIT {K}""")
 _add("conv_pairs", lambda s, f: topk_acyclic(w.conv_pairs(s, f, K), "tiered"), f"""
 SELECT p.conv_id AS conv_id, p.turn AS u, q.turn AS v, length(p.text) + length(q.text) AS score FROM conversations p JOIN conversations q ON p.conv_id = q.conv_id

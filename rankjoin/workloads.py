@@ -157,8 +157,8 @@ def doc_pairs(spark: SparkSession, sf: str, k: int) -> TopKQuery:
 
 
 def embed_pairs(spark: SparkSession, sf: str, k: int) -> TopKQuery:
-    """Vectors of one label, by the sum of their first components in millionths."""
-    e = load(spark, sf, "embeddings").select("vec_id", F.col("label").cast("bigint").alias("label"), F.round(F.element_at("embedding", 1).cast("double") * 1_000_000).cast("bigint").alias("w"))
+    """Vectors of one label, by the sums of their components in millionths."""
+    e = load(spark, sf, "embeddings").select("vec_id", F.col("label").cast("bigint").alias("label"), F.aggregate("embedding", F.lit(0).cast("bigint"), lambda a, x: a + F.round(x.cast("double") * 1_000_000).cast("bigint")).alias("w"))
     a = Relation.from_df(e, ("vec_id", "label"), "w")
     return TopKQuery.of([a.atom("a", "label"), a.atom("b", "label")], k, ("a", "label", "b"))
 
