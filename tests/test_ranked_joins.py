@@ -383,6 +383,23 @@ def test_ranking_by_scores_and_by_slots(spark):
     assert rows(topk_acyclic(TopKQuery.of(same, 4), "oneshot")) == brute(flat, [("a", "b"), ("b", "c")], "abc", 4)  # all tie: slots take over
 
 
+def test_statements_and_materialisation(spark, monkeypatch):
+    from rankjoin.operators import scorefirst
+
+    g, ran = random.Random(5), []
+    edges = [(*e, g.randrange(10**6)) for e in {(g.randrange(9), g.randrange(9)) for _ in range(60)}]
+    real = scorefirst.Contraction.run
+    monkeypatch.setattr(scorefirst.Contraction, "run", lambda self, text, *a, **kw: (ran.append(text), real(self, text, *a, **kw))[1])
+    for names, most in ((["ab", "bc"], 2), (["ab", "bc", "cd"], 2), (["xa", "xb", "xc"], 2), (["ab", "bc", "cd", "ce"], 2), (["ab", "bc", "cd", "de"], 3)):
+        ran.clear()
+        atoms = [rel(spark, edges, tuple(n), "bigint") for n in names]
+        topk_acyclic(TopKQuery.of(atoms, 6), "oneshot").collect()
+        assert len(ran) == most, names  # one for the root, one for each level
+    pair = [rel(spark, edges, n, "bigint") for n in (("a", "b"), ("b", "c"))]
+    want = brute([edges, edges], [("a", "b"), ("b", "c")], "abc", 6)
+    assert all(rows(tiered_topk(*pair, 6, base=2, ordered=True, materialize=how)) == want for how in ("local", "none"))
+
+
 def test_four_cycles(spark):
     g = random.Random(6)
     edges = [(*e, g.randrange(40)) for e in {(g.randrange(9), g.randrange(9) if g.random() < 0.6 else 0) for _ in range(50)}]
