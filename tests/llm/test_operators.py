@@ -328,6 +328,10 @@ def test_decontamination_matches_brute_force(spark):
             assert (row.n_words, row.n_hit, row.n_items, row.items_sha256) == (n, hit, len(found), decontam.items_digest(found))
             assert row.contaminated == (hit > 0 and 20 * hit >= n)
     assert decontam.spans(docs, bench.limit(0)).filter(F.size("items") > 0).count() == 0
+    own = docs.withColumns({"n_words": F.lit("mine"), "contaminated": F.col("doc_id"), "n_hit": F.lit(None).cast("int")})
+    clean = decontam.clean(own, bench)
+    assert clean.schema == own.schema and 0 < clean.count() < own.count()
+    assert clean.filter("n_words != 'mine' or items != 'clash' or contaminated != doc_id or n_hit is not null").count() == 0
     assert decontam.remove_spans("a B1. c", [[1, 2]]) == "a . c"
 
 
