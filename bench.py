@@ -30,11 +30,13 @@ def session(cpus: str = CPUS) -> SparkSession:
 
 
 def timed(run: Callable, runs: int, warm: bool = True) -> float:
-    """Mean seconds of ``runs`` runs after one that is not counted."""
+    """Mean seconds of ``runs`` runs after one that is not counted, unless that took more than ten seconds."""
     from rankjoin.functions.measures import measure
 
     if warm:
-        run().toArrow()
+        first = measure(lambda: run().toArrow(), 1)["mean_s"]
+        if first > 10:
+            return round(first, 3)
     return round(measure(lambda: run().toArrow(), runs)["mean_s"], 3)
 
 
