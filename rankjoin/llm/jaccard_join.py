@@ -12,7 +12,7 @@ all agreeing parts were empty, both sets would have more than s. Sets with more
 
 Equal sets are one class from the start. A signature's sets are not paired with each other but with the least of them;
 links found that way give components, and only signatures whose sets lie in several components go on. Their sets meet
-in blocks of at most about ``BLOCK``, as parity sketches: bit strings whose distance is at most the number of elements in
+in blocks of at most about ``BLOCK``, as folded parity sketches, and the pairs left then as whole ones: bit strings whose distance is at most the number of elements in
 which two sets differ. Pairs across components that the sketches cannot rule out are compared in full; a task never writes
 the others, and never holds more than two blocks.
 """
@@ -34,7 +34,7 @@ WORDS, NUM, DEN = 4, 85, 100
 ENUMERATE = 3
 BLOCK = 1024
 SKETCH_BITS = 2048
-OWN = 256
+OWN = 24
 MAX_KNOWN = 400_000
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -159,7 +159,7 @@ def _texts(batch, name: str = "text") -> list:
 
 def classes(docs: DataFrame, bands: Bands, words: int = WORDS) -> DataFrame:
     """A row a document: doc_id, th (a hash of the text), n_shingles, fp (16 bytes that name the set), ptr (8 of them, which may be shared by
-    chance), its sketch and its signatures. All later steps but the last comparison work on these, without the texts.
+    chance), its sketch, that folded to half its bits, and its signatures. All later steps but the last comparison work on these, without the texts.
     """
 
     def run(batches):
@@ -173,30 +173,47 @@ def classes(docs: DataFrame, bands: Bands, words: int = WORDS) -> DataFrame:
                 sigs = [bands.signatures(s) for s in sets]
                 ends = np.cumsum([0, *map(len, sigs)]).astype(np.int32)
                 flat = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sigs).view(np.int64)))
-                columns = [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(names, pa.binary()), pa.array(ptr), pa.array([sketch(s) for s in sets], pa.binary()), flat]
-                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "th", "n_shingles", "fp", "ptr", "sketch", "sigs"])
+                sketches = [sketch(s) for s in sets]
+                columns = [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(names, pa.binary()), pa.array(ptr), pa.array(sketches, pa.binary()), pa.array(map(folded, sketches), pa.binary()), flat]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "th", "n_shingles", "fp", "ptr", "sketch", "fold", "sigs"])
 
-    return docs.select("doc_id", F.xxhash64("text").alias("th"), "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, th long, n_shingles long, fp binary, ptr long, sketch binary, sigs array<long>")
+    return docs.select("doc_id", F.xxhash64("text").alias("th"), "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, th long, n_shingles long, fp binary, ptr long, sketch binary, fold binary, sigs array<long>")
 
 
 def sketch(shingles: np.ndarray) -> bytes:
-    """SKETCH_BITS parities of the numbers of elements that hash to them; equal elements cancel out between two sets."""
-    cell = (mixed(shingles ^ _C) >> np.uint64(64 - SKETCH_BITS.bit_length() + 1)).astype(np.int64)
-    return np.packbits((np.bincount(cell, minlength=SKETCH_BITS) & 1).astype(np.uint8)).tobytes()
+    """Parities of the numbers of elements in each cell; equal elements cancel out between two sets. SKETCH_BITS cells, and for sets of
+    more than half as many elements twice as many cells as elements, so that large sets are told apart as well as small ones."""
+    cells = max(SKETCH_BITS, 1 << (2 * len(shingles) - 1).bit_length()) if len(shingles) else SKETCH_BITS
+    cell = (mixed(shingles ^ _C) & np.uint64(cells - 1)).astype(np.int64)
+    return np.packbits((np.bincount(cell, minlength=cells) & 1).astype(np.uint8)).tobytes()
+
+
+def folded(bits: bytes, size: int = SKETCH_BITS // 16) -> bytes:
+    """Halves of a sketch on each other until it has ``size`` bytes: the sketch of as many cells."""
+    while len(bits) > size:
+        half = len(bits) // 2
+        bits = (int.from_bytes(bits[:half], "big") ^ int.from_bytes(bits[half:], "big")).to_bytes(half, "big")
+    return bits
+
+
+def distance(a: bytes, b: bytes) -> int:
+    """Least number of elements in which sets with these sketches differ."""
+    size = min(len(a), len(b))
+    return (int.from_bytes(folded(a, size), "big") ^ int.from_bytes(folded(b, size), "big")).bit_count()
 
 
 def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
-    """p, ptr of the pairs of one signature, in different components, whose sketches and sizes allow a link.
+    """p, ptr of the pairs of one signature, in different components, whose folded sketches and sizes allow a link.
 
-    ``members``: sig, ptr, comp, n (set size), sketch, own (all such signatures of the set, or null where they are more than OWN), _n (sets of the
-    signature). A pair is written under its least common signature only. A signature of more than BLOCK sets is dealt into blocks by a
+    ``members``: sig, ptr, comp, n (set size), fold, own (all such signatures of the set, or null where they are more than OWN), _n
+    (sets of the signature). Where both sets have their lists, a pair is written under its least common signature only. A signature of more than BLOCK sets is dealt into blocks by a
     hash, and every pair of its blocks is a unit of work; rows of a unit stand together in a sorted partition.
     """
     blocks = F.ceil(F.col("_n") / BLOCK).cast("int")
     x = members.withColumn("_nb", blocks).withColumn("_i", F.pmod(F.xxhash64("ptr"), F.col("_nb")).cast("int"))
     x = x.withColumn("_j", F.explode(F.sequence(F.lit(0), F.col("_nb") - 1)))
     x = x.withColumn("_unit", F.xxhash64("sig", F.least("_i", "_j"), F.greatest("_i", "_j"))).withColumn("_mixed", F.col("_i") != F.col("_j"))
-    x = x.select("_unit", "sig", "ptr", "comp", "n", "sketch", "_i", "_mixed", "own")
+    x = x.select("_unit", "sig", "ptr", "comp", "n", "fold", "_i", "_mixed", "own")
 
     def unit(sig: int, rows: list[tuple], out: tuple[list, list]) -> None:
         if len(rows) < 2:
@@ -263,8 +280,7 @@ def _possible(pairs: DataFrame, named: DataFrame, bands: Bands) -> DataFrame:
     def run(batches):
         for b in batches:
             m, n = (b.column(k).to_numpy() for k in (2, 3))
-            left, right = (np.frombuffer(b"".join(b.column(k).to_pylist()), np.uint64).reshape(b.num_rows, SKETCH_BITS // 64) for k in (4, 5))
-            apart = np.bitwise_count(left ^ right).sum(axis=1, dtype=np.int64)
+            apart = np.array([distance(x, y) for x, y in zip(b.column(4).to_pylist(), b.column(5).to_pylist(), strict=True)], dtype=np.int64)
             fit = (apart <= (bands.den - bands.num) * (m + n) // (bands.den + bands.num)) & (bands.den * np.minimum(m, n) >= bands.num * np.maximum(m, n))
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(fit)) for c in b.columns[:2]], names=["p", "ptr"])
 
@@ -306,7 +322,7 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     """
     bands = Bands(num, den)
     slim = cut(classes(docs, bands, words), "join-classes")
-    named = slim.filter(F.col("n_shingles") > 0).groupBy("fp", "ptr", F.col("n_shingles").alias("n"), "sketch").agg(F.min("doc_id").alias("rep"), F.coalesce(F.min_by("th", "doc_id"), F.min("th")).alias("rep_th"))
+    named = slim.filter(F.col("n_shingles") > 0).groupBy("fp", "ptr", F.col("n_shingles").alias("n"), "sketch", "fold").agg(F.min("doc_id").alias("rep"), F.coalesce(F.min_by("th", "doc_id"), F.min("th")).alias("rep_th"))
     named = cut(named, "join-named")
     rows = slim.select(F.explode("sigs").alias("sig"), "ptr")
     shared = cut(rows.groupBy("sig").agg(F.min("ptr").alias("p"), F.max("ptr").alias("_hi")).filter("p != _hi").select("sig", "p"), "join-shared")
@@ -314,17 +330,19 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     discard(shared)
     edges = _compared(docs, _possible(members.filter("ptr != p").select("p", "ptr").distinct(), named, bands), named, words, num, den)
     comp = components(edges)
-    label = named.select("ptr", "n", "sketch", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp")).drop("fp")
+    label = named.select("ptr", "n", "fold", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp")).drop("fp")
     placed = members.select("sig", "ptr").join(label.select("ptr", "comp"), "ptr")
     state = placed.groupBy("sig").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi"), F.count(F.lit(1)).alias("_n")).filter((F.col("_lo") != F.col("_hi")) & (F.col("_n") > 2))
     unsettled = cut(members.select("sig", "ptr").join(state.select("sig", "_n"), "sig"), "join-unsettled")
     discard(members)
     own = unsettled.groupBy("ptr").agg(F.collect_list("sig").alias("own")).withColumn("own", F.when(F.size("own") <= OWN, F.col("own")))
-    more = _compared(docs, _close_pairs(unsettled.join(label.join(own, "ptr"), "ptr"), bands), named, words, num, den)
+    close = cut(_close_pairs(unsettled.join(label.join(own, "ptr"), "ptr"), bands), "join-close")
     discard(unsettled)
+    more = _compared(docs, _possible(close, named, bands), named, words, num, den)
+    discard(close)
     if not more.isEmpty():
         comp = components(edges.unionByName(more))
-    slim = slim.drop("sketch", "sigs")
+    slim = slim.drop("sketch", "fold", "sigs")
     names = named.join(comp.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", F.coalesce("comp", "fp").alias("comp"))
     least = names.groupBy("comp").agg(F.min("rep").alias("component_id"))
     found = names.join(least, "comp").select("fp", "comp", "component_id")

@@ -301,6 +301,18 @@ def test_signatures_meet_for_all_links(num):
             assert len(np.intersect1d(bands.signatures(a), bands.signatures(b)))
 
 
+def test_sketches_never_exceed_the_difference():
+    r = np.random.default_rng(6)
+    for m in (3, 200, 1500, 9000):
+        u = np.unique(r.integers(0, 2**63, size=2 * m, dtype=np.uint64))
+        for cut in (0, 1, m // 9, m):
+            a, b = u[: m + cut // 2], u[cut : m + cut]
+            apart = jaccard_join.distance(jaccard_join.sketch(a), jaccard_join.sketch(b))
+            differ = len(np.setxor1d(a, b))
+            assert apart <= differ and (cut or not apart) and (cut < m or m < 200 or apart > 0.22 * m)
+            assert jaccard_join.folded(jaccard_join.sketch(a), 128) == jaccard_join.folded(jaccard_join.folded(jaccard_join.sketch(a), 256), 128)
+
+
 def test_keep_first(spark):
     base = prose(4, 60)
     docs = documents(spark, [base, base + " x", None, "", base, prose(5, 60)], ids=[9, 4, 5, 6, 4, None])
