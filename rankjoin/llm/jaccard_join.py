@@ -174,7 +174,7 @@ def classes(docs: DataFrame, bands: Bands, words: int = WORDS) -> DataFrame:
                 ends = np.cumsum([0, *map(len, sigs)]).astype(np.int32)
                 flat = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sigs).view(np.int64)))
                 sketches = [sketch(s) for s in sets]
-                columns = [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(names, pa.binary()), pa.array(ptr), pa.array(sketches, pa.binary()), pa.array(map(folded, sketches), pa.binary()), flat]
+                columns = [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array(names, pa.binary()), pa.array(ptr), pa.array(sketches, pa.binary()), pa.array([folded(s, len(s) // 2) for s in sketches], pa.binary()), flat]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "th", "n_shingles", "fp", "ptr", "sketch", "fold", "sigs"])
 
     return docs.select("doc_id", F.xxhash64("text").alias("th"), "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, th long, n_shingles long, fp binary, ptr long, sketch binary, fold binary, sigs array<long>")
@@ -188,7 +188,7 @@ def sketch(shingles: np.ndarray) -> bytes:
     return np.packbits((np.bincount(cell, minlength=cells) & 1).astype(np.uint8)).tobytes()
 
 
-def folded(bits: bytes, size: int = SKETCH_BITS // 16) -> bytes:
+def folded(bits: bytes, size: int) -> bytes:
     """Halves of a sketch on each other until it has ``size`` bytes: the sketch of as many cells."""
     while len(bits) > size:
         half = len(bits) // 2
@@ -223,7 +223,8 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
         if comp is None:
             return
         size = np.array([r[2] for r in rows], dtype=np.int64)
-        bits = np.frombuffer(b"".join(r[3] for r in rows), dtype=np.uint64).reshape(len(rows), -1)
+        cells = min(len(r[3]) for r in rows)
+        bits = np.frombuffer(b"".join(folded(r[3], cells) for r in rows), dtype=np.uint64).reshape(len(rows), -1)
         block, mixed_ = np.array([r[4] for r in rows]), rows[0][5]
         own = [r[6] and frozenset(r[6]) for r in rows]
         for k in range(len(rows) - 1):
