@@ -11,7 +11,9 @@ in s + 1 of the parts that both emit, so a set with at most s empty parts among
 all agreeing parts were empty, both sets would have more than s. Sets with more emit them too. Nothing is lost.
 
 Equal sets are one class from the start. A signature's sets are not paired with each other but with the least of them;
-links found that way give components, and only signatures whose sets lie in several components go on. Their sets meet
+links found that way give components, and only signatures whose sets lie in several components go on. Each of their sets is compared with
+two sets of the signature that a hash draws, in rounds as long as these find many links: near copies link with some of their group, seldom with its
+least. The sets of signatures that are still in several components meet
 in blocks of at most about ``BLOCK``, as folded parity sketches, and the pairs left then as whole ones: bit strings whose distance is at most the number of elements in
 which two sets differ. Pairs across components that the sketches cannot rule out are compared in full; a task never writes
 the others, and never holds more than two blocks.
@@ -34,7 +36,8 @@ WORDS, NUM, DEN = 4, 85, 100
 ENUMERATE = 3
 BLOCK = 1024
 SKETCH_BITS = 2048
-OWN = 24
+OWN = 12
+FEW = 10
 MAX_KNOWN = 400_000
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -205,8 +208,9 @@ def distance(a: bytes, b: bytes) -> int:
 def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
     """p, ptr of the pairs of one signature, in different components, whose folded sketches and sizes allow a link.
 
-    ``members``: sig, ptr, comp, n (set size), fold, own (all such signatures of the set, or null where they are more than OWN), _n
-    (sets of the signature). Where both sets have their lists, a pair is written under its least common signature only. A signature of more than BLOCK sets is dealt into blocks by a
+    ``members``: sig, ptr, comp, n (set size), fold, own (the OWN least of such signatures of the set), _n
+    (sets of the signature). A pair is not written under a signature if both lists hold a lesser one: its least common signature, which no
+    list can forbid, writes it. A signature of more than BLOCK sets is dealt into blocks by a
     hash, and every pair of its blocks is a unit of work; rows of a unit stand together in a sorted partition.
     """
     blocks = F.ceil(F.col("_n") / BLOCK).cast("int")
@@ -226,7 +230,7 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
         cells = min(len(r[3]) for r in rows)
         bits = np.frombuffer(b"".join(folded(r[3], cells) for r in rows), dtype=np.uint64).reshape(len(rows), -1)
         block, mixed_ = np.array([r[4] for r in rows]), rows[0][5]
-        own = [r[6] and frozenset(r[6]) for r in rows]
+        own = [frozenset(r[6]) for r in rows]
         for k in range(len(rows) - 1):
             later = slice(k + 1, None)
             able = comp[later] != comp[k]
@@ -237,7 +241,7 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
                 apart = np.bitwise_count(bits[at] ^ bits[k]).sum(axis=1, dtype=np.int64)
                 at = at[(apart <= (bands.den - bands.num) * (size[at] + size[k]) // (bands.den + bands.num)) & (bands.den * np.minimum(size[at], size[k]) >= bands.num * np.maximum(size[at], size[k]))]
                 for j in at.tolist():
-                    if not own[k] or not own[j] or min(own[k] & own[j]) == sig:
+                    if min(own[k] & own[j], default=sig) >= sig:
                         out[0].append(min(int(ptr[j]), int(ptr[k]))), out[1].append(max(int(ptr[j]), int(ptr[k])))
 
     def run(batches):
@@ -255,7 +259,19 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
         unit(now and now[1], rows, out)
         yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["p", "ptr"])
 
-    return x.repartition("_unit").sortWithinPartitions("_unit", "sig").mapInArrow(run, "p long, ptr long").distinct()
+    return x.repartition("_unit").sortWithinPartitions("_unit", "sig").mapInArrow(run, "p long, ptr long")
+
+
+def _drawn_pairs(members: DataFrame, label: DataFrame, draw: int) -> DataFrame:
+    """p, ptr of pairs of one signature, in different components: each set of a signature and the two that a hash puts first and last.
+
+    ``members``: sig, ptr; ``label``: ptr, comp. At most two pairs a row of ``members``; another ``draw`` gives other pairs.
+    """
+    x = members.select("sig", "ptr").join(label.select("ptr", "comp"), "ptr")
+    at = F.struct(F.xxhash64("sig", "ptr", F.lit(draw)).alias("h"), "ptr", "comp")
+    ends = x.groupBy("sig").agg(F.array(F.min(at), F.max(at)).alias("ends")).select("sig", F.explode("ends").alias("e"))
+    x = x.join(ends.select("sig", F.col("e.ptr").alias("q"), F.col("e.comp").alias("other")), "sig").filter("comp != other")
+    return x.select(F.least("ptr", "q").alias("p"), F.greatest("ptr", "q").alias("ptr")).distinct()
 
 
 def _sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
@@ -331,13 +347,28 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     discard(shared)
     edges = _compared(docs, _possible(members.filter("ptr != p").select("p", "ptr").distinct(), named, bands), named, words, num, den)
     comp = components(edges)
-    label = named.select("ptr", "n", "fold", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp")).drop("fp")
-    placed = members.select("sig", "ptr").join(label.select("ptr", "comp"), "ptr")
-    state = placed.groupBy("sig").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi"), F.count(F.lit(1)).alias("_n")).filter((F.col("_lo") != F.col("_hi")) & (F.col("_n") > 2))
-    unsettled = cut(members.select("sig", "ptr").join(state.select("sig", "_n"), "sig"), "join-unsettled")
-    discard(members)
-    own = unsettled.groupBy("ptr").agg(F.collect_list("sig").alias("own")).withColumn("own", F.when(F.size("own") <= OWN, F.col("own")))
-    close = cut(_close_pairs(unsettled.join(label.join(own, "ptr"), "ptr"), bands), "join-close")
+
+    def placed(comp: DataFrame, members: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """The classes with their components, and those of ``members`` (discarded) whose signatures lie in several."""
+        label = named.select("ptr", "n", "fold", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp")).drop("fp")
+        state = members.select("sig", "ptr").join(label.select("ptr", "comp"), "ptr")
+        state = state.groupBy("sig").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi"), F.count(F.lit(1)).alias("_n")).filter((F.col("_lo") != F.col("_hi")) & (F.col("_n") > 2))
+        left = cut(members.select("sig", "ptr").join(state.select("sig", "_n"), "sig"), "join-unsettled")
+        discard(members)
+        return label, left
+
+    label, unsettled = placed(comp, members)
+    for draw in itertools.count():
+        more = _compared(docs, _possible(_drawn_pairs(unsettled, label, draw), named, bands), named, words, num, den)
+        found, before = more.count(), edges.count()
+        if found:
+            edges = edges.unionByName(more)
+            comp = components(edges)
+            label, unsettled = placed(comp, unsettled)
+        if found * FEW <= before:
+            break
+    own = unsettled.groupBy("ptr").agg(F.slice(F.sort_array(F.collect_list("sig")), 1, OWN).alias("own"))
+    close = cut(_close_pairs(unsettled.join(label.join(own, "ptr"), "ptr"), bands).distinct(), "join-close")
     discard(unsettled)
     more = _compared(docs, _possible(close, named, bands), named, words, num, den)
     discard(close)

@@ -313,6 +313,36 @@ def test_sketches_never_exceed_the_difference():
             assert jaccard_join.folded(jaccard_join.sketch(a), 128) == jaccard_join.folded(jaccard_join.folded(jaccard_join.sketch(a), 256), 128)
 
 
+def test_pairs_do_not_grow_with_the_square_of_a_group(spark, monkeypatch):
+    written, close = [], jaccard_join._close_pairs
+
+    def counted(members, bands):
+        with monkeypatch.context() as m:
+            m.setattr(type(members), "distinct", lambda rows: rows)
+            written.append(close(members, bands).count())
+        return close(members, bands)
+
+    monkeypatch.setattr(jaccard_join, "_close_pairs", counted)
+    base = prose(8, 160)
+    texts = [base, *[varied(k, base, 1 if k % 10 == 0 else 2) for k in range(300)]]
+    ids = random.Random(3).sample(range(10_000), len(texts))
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.components_of(documents(spark, texts, ids)).collect()}
+    assert got == brute_components(texts, ids)
+    assert written[0] <= 4 * len(texts)
+
+
+def test_a_pair_is_written_once(spark, monkeypatch):
+    """Two near copies share all but a few of forty signatures, more than a set's list holds; the list of a third meets neither of theirs."""
+    r = np.random.default_rng(5)
+    sigs, bits = np.sort(r.integers(-(2**62), 2**62, size=40)).tolist(), bytes(128)
+    sets = {1: sigs, 2: sigs[3:], 3: sigs[26:]}
+    rows = [(s, p, bytes([p]), 150, bits, mine[: jaccard_join.OWN], 3) for p, mine in sets.items() for s in mine]
+    members = spark.createDataFrame(rows, "sig long, ptr long, comp binary, n long, fold binary, own array<long>, _n long")
+    monkeypatch.setattr(type(members), "distinct", lambda rows: rows)
+    got = [tuple(x) for x in jaccard_join._close_pairs(members, jaccard_join.Bands()).collect()]
+    assert set(got) == {(1, 2), (1, 3), (2, 3)} and got.count((1, 2)) == 1
+
+
 def test_keep_first(spark):
     base = prose(4, 60)
     docs = documents(spark, [base, base + " x", None, "", base, prose(5, 60)], ids=[9, 4, 5, 6, 4, None])
