@@ -85,11 +85,28 @@ def session_best(events: DataFrame, time: str, gap: str, keys: tuple[str, ...],
 
 
 def stream_window_topk(spark: SparkSession, path: str, schema: str, time: str, size: str, keys: tuple[str, ...], score, k: int, name: str) -> DataFrame:
-    """The k best keys of each window over all files that are there; the streaming state is one row a window and key."""
+    """The k best keys of each window over all files that are there, ties by key, null keys last.
+
+    Each micro-batch is cut to its k best keys of each window and merged into the answer of at most k rows a window: a key that is ahead
+    of another in the batch that holds the other's best score is ahead of it at the end, so a cut loses nothing. No row a key is kept or sent to the driver.
+    """
     from pyspark.sql import Window
 
+    held: list[DataFrame] = []
+    order = Window.partitionBy("start").orderBy(F.col("score").desc(), *[F.col(c).asc_nulls_last() for c in keys])
+
+    def merge(batch: DataFrame, number: int) -> None:
+        new = batch.select(F.window(time, size).start.alias("start"), *keys, score.alias("score"))
+        both = new.unionByName(held[0].drop("pos")) if held else new
+        best = both.groupBy("start", *keys).agg(F.max("score").alias("score"))
+        answer = best.withColumn("pos", F.row_number().over(order)).filter(F.col("pos") <= k).persist()
+        held[:] = [settled(answer, answer.count())]
+        if held[0] is not answer:
+            answer.unpersist()
+
     source = spark.readStream.schema(schema).parquet(path)
-    query = window_best(source, time, size, keys, score).writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
-    query.awaitTermination()
-    rank = F.row_number().over(Window.partitionBy("w").orderBy(F.col("score").desc(), *keys))
-    return spark.table(name).withColumn("pos", rank).filter(F.col("pos") <= k).select(F.col("w.start").alias("start"), *keys, "score", "pos")
+    source.writeStream.queryName(name).foreachBatch(merge).trigger(availableNow=True).start().awaitTermination()
+    if held:
+        return held[0]
+    merge(spark.createDataFrame([], source.schema), 0)
+    return held[0]

@@ -412,3 +412,21 @@ def test_four_cycles(spark):
     assert rows(topk_cq(TopKQuery.of(q.atoms, 8, tuple("abcd"), bags=((0, 1, 2, 3),)), "oneshot")) == full
     with pytest.raises(QueryError):
         bag_join(q.atoms, "heavy_light")
+
+
+def test_windows_of_a_stream_keep_their_best_keys_only(spark, tmp_path):
+    from datetime import datetime
+
+    from rankjoin import streaming
+
+    events = [(datetime(2024, 1, 1 + i % 3, i % 24), i % 11 if i % 17 else None, (i * 37) % 50) for i in range(400)]
+    schema = "at timestamp, user long, value long"
+    spark.createDataFrame(events, schema).repartition(5).write.parquet(f"{tmp_path}/in")
+    got = streaming.stream_window_topk(spark, f"{tmp_path}/in", schema, "at", "1 day", ("user",), F.col("value"), 3, "windows_of_a_test")
+    best = {}
+    for at, user, value in events:
+        day = best.setdefault(at.day, {})
+        day[user] = max(day.get(user, value), value)
+    want = [(d, u, s, i + 1) for d, day in best.items() for i, (u, s) in enumerate(sorted(day.items(), key=lambda x: (-x[1], x[0] is None, x[0] or 0))[:3])]
+    assert sorted(map(tuple, got.select(F.dayofmonth("start"), "user", "score", "pos").collect()), key=str) == sorted(want, key=str)
+    assert not spark.catalog.tableExists("windows_of_a_test")
