@@ -10,13 +10,14 @@ A set emits its first q parts only, q being h for its largest possible partner p
 in s + 1 of the parts that both emit, so a set with at most s empty parts among its q can leave the empty ones out: if
 all agreeing parts were empty, both sets would have more than s. Sets with more emit them too. Nothing is lost.
 
-Equal sets are one class from the start. A signature's sets are not paired with each other but with the least of them;
-links found that way give components, and only signatures whose sets lie in several components go on. Each of their sets is compared with
-two sets of the signature that a hash draws, in rounds as long as these find many links: near copies link with some of their group, seldom with its
-least. The sets of signatures that are still in several components meet
+Equal sets are one class from the start. A signature's sets are not paired with each other but with two of them that a hash
+of the sets draws, the same in every signature that holds them. Of its partners of all signatures a set keeps two, that of most signatures
+and one more, so at most two pairs a set are compared. Links give components, and only signatures whose sets lie in several go on: the pairs
+of signatures of two sets directly, the sets of larger ones
 in blocks of at most about ``BLOCK``, as folded parity sketches, and the pairs left then as whole ones: bit strings whose distance is at most the number of elements in
 which two sets differ. Pairs across components that the sketches cannot rule out are compared in full; a task never writes
-the others, and never holds more than two blocks.
+the others, and never holds more than two blocks. At first each set is compared with the ``NEAREST`` of such partners only. Signatures where that left any out
+go through it again, between the new components, while it finds many links, and at last with all partners.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ import itertools
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rankjoin.llm.common import cut, discard, space_words, table
@@ -38,6 +39,7 @@ BLOCK = 1024
 SKETCH_BITS = 2048
 OWN = 12
 FEW = 10
+NEAREST = 4
 MAX_KNOWN = 400_000
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -206,7 +208,13 @@ def distance(a: bytes, b: bytes) -> int:
 
 
 def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
-    """p, ptr of the pairs of one signature, in different components, whose folded sketches and sizes allow a link.
+    """p, ptr of all pairs of one signature, in different components, whose folded sketches and sizes allow a link; see ``_near_pairs``."""
+    return _near_pairs(members, bands, None).select("p", "ptr")
+
+
+def _near_pairs(members: DataFrame, bands: Bands, most: int | None) -> DataFrame:
+    """p, ptr, more of the pairs of one signature, in different components, whose folded sketches and sizes allow a link: of those of a set with
+    later ones of its unit the ``most`` least distant; ``more`` is the signature if the set has others there, else null.
 
     ``members``: sig, ptr, comp, n (set size), fold, own (the OWN least of such signatures of the set), _n
     (sets of the signature). A pair is not written under a signature if both lists hold a lesser one: its least common signature, which no
@@ -219,9 +227,10 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
     x = x.withColumn("_unit", F.xxhash64("sig", F.least("_i", "_j"), F.greatest("_i", "_j"))).withColumn("_mixed", F.col("_i") != F.col("_j"))
     x = x.select("_unit", "sig", "ptr", "comp", "n", "fold", "_i", "_mixed", "own")
 
-    def unit(sig: int, rows: list[tuple], out: tuple[list, list]) -> None:
+    def unit(sig: int, rows: list[tuple], out: tuple[list, list, list]) -> None:
         if len(rows) < 2:
             return
+        rows.sort(key=lambda r: r[0])
         ptr = np.array([r[0] for r in rows], dtype=np.int64)
         comp = np.unique([r[1] for r in rows], return_inverse=True)[1] if len({r[1] for r in rows}) > 1 else None
         if comp is None:
@@ -239,38 +248,52 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
             at = np.flatnonzero(able) + k + 1
             if len(at):
                 apart = np.bitwise_count(bits[at] ^ bits[k]).sum(axis=1, dtype=np.int64)
-                at = at[(apart <= (bands.den - bands.num) * (size[at] + size[k]) // (bands.den + bands.num)) & (bands.den * np.minimum(size[at], size[k]) >= bands.num * np.maximum(size[at], size[k]))]
-                for j in at.tolist():
-                    if min(own[k] & own[j], default=sig) >= sig:
-                        out[0].append(min(int(ptr[j]), int(ptr[k]))), out[1].append(max(int(ptr[j]), int(ptr[k])))
+                fit = (apart <= (bands.den - bands.num) * (size[at] + size[k]) // (bands.den + bands.num)) & (bands.den * np.minimum(size[at], size[k]) >= bands.num * np.maximum(size[at], size[k]))
+                at = at[fit] if most is None else at[fit][np.argsort(apart[fit], kind="stable")]
+                mine = (j for j in at.tolist() if min(own[k] & own[j], default=sig) >= sig)
+                kept = list(itertools.islice(mine, most))
+                more = next(mine, None) is not None
+                for j in kept:
+                    out[0].append(min(int(ptr[j]), int(ptr[k]))), out[1].append(max(int(ptr[j]), int(ptr[k]))), out[2].append(sig if more else None)
 
     def run(batches):
         now, rows = None, []
         for b in batches:
-            out: tuple[list, list] = ([], [])
+            out: tuple[list, list, list] = ([], [], [])
             keys = list(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True))
             for key, row in zip(keys, zip(*(c.to_pylist() for c in b.columns[2:]), strict=True), strict=True):
                 if key != now:
                     unit(now and now[1], rows, out)
                     now, rows = key, []
                 rows.append(row)
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["p", "ptr"])
-        out = ([], [])
+            yield batch(out)
+        out = ([], [], [])
         unit(now and now[1], rows, out)
-        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["p", "ptr"])
+        yield batch(out)
+
+    def batch(out):
+        return pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int64())], names=["p", "ptr", "more"])
+
+    return x.repartition("_unit").sortWithinPartitions("_unit", "sig").mapInArrow(run, "p long, ptr long, more long")
+
 
-    return x.repartition("_unit").sortWithinPartitions("_unit", "sig").mapInArrow(run, "p long, ptr long")
+def _fit(bands: Bands, n: str, m: str) -> Column:
+    """Whether sets of n and m elements can link."""
+    return F.least(n, m) * bands.den >= F.greatest(n, m) * bands.num
 
 
-def _drawn_pairs(members: DataFrame, label: DataFrame, draw: int) -> DataFrame:
-    """p, ptr of pairs of one signature, in different components: each set of a signature and the two that a hash puts first and last.
+def _drawn_pairs(members: DataFrame, label: DataFrame, bands: Bands) -> DataFrame:
+    """p, ptr of pairs of one signature, in different components and of sizes that can link, at most two a set.
 
-    ``members``: sig, ptr; ``label``: ptr, comp. At most two pairs a row of ``members``; another ``draw`` gives other pairs.
+    ``members``: sig, ptr; ``label``: ptr, n, comp. A hash of the sets puts one first and one last in a signature; these are the others'
+    partners. A set keeps the partner of most signatures and one that a hash picks.
     """
-    x = members.select("sig", "ptr").join(label.select("ptr", "comp"), "ptr")
-    at = F.struct(F.xxhash64("sig", "ptr", F.lit(draw)).alias("h"), "ptr", "comp")
+    x = members.select("sig", "ptr").join(label.select("ptr", "n", "comp"), "ptr")
+    at = F.struct(F.xxhash64("ptr").alias("h"), "ptr", "n", "comp")
     ends = x.groupBy("sig").agg(F.array(F.min(at), F.max(at)).alias("ends")).select("sig", F.explode("ends").alias("e"))
-    x = x.join(ends.select("sig", F.col("e.ptr").alias("q"), F.col("e.comp").alias("other")), "sig").filter("comp != other")
+    x = x.join(ends.select("sig", F.col("e.ptr").alias("q"), F.col("e.n").alias("m"), F.col("e.comp").alias("other")), "sig").filter((F.col("comp") != F.col("other")) & _fit(bands, "n", "m"))
+    x = x.groupBy("ptr", "q").agg(F.count(F.lit(1)).alias("c"), F.xxhash64("ptr", "q").alias("h"))
+    x = x.groupBy("ptr").agg(F.array(F.max_by("q", F.struct("c", "h")), F.max_by("q", "h")).alias("qs")).select("ptr", F.explode("qs").alias("q"))
     return x.select(F.least("ptr", "q").alias("p"), F.greatest("ptr", "q").alias("ptr")).distinct()
 
 
@@ -342,38 +365,46 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     named = slim.filter(F.col("n_shingles") > 0).groupBy("fp", "ptr", F.col("n_shingles").alias("n"), "sketch", "fold").agg(F.min("doc_id").alias("rep"), F.coalesce(F.min_by("th", "doc_id"), F.min("th")).alias("rep_th"))
     named = cut(named, "join-named")
     rows = slim.select(F.explode("sigs").alias("sig"), "ptr")
-    shared = cut(rows.groupBy("sig").agg(F.min("ptr").alias("p"), F.max("ptr").alias("_hi")).filter("p != _hi").select("sig", "p"), "join-shared")
-    members = cut(rows.join(shared, "sig").distinct(), "join-members")
+    shared = cut(rows.groupBy("sig").agg(F.min("ptr").alias("_lo"), F.max("ptr").alias("_hi")).filter("_lo != _hi").select("sig"), "join-shared")
+    unsettled = cut(rows.join(shared, "sig").distinct(), "join-members")
     discard(shared)
-    edges = _compared(docs, _possible(members.filter("ptr != p").select("p", "ptr").distinct(), named, bands), named, words, num, den)
-    comp = components(edges)
+    alone = named.select("ptr", "n", "fold", F.col("fp").alias("comp"))
+    edges = _compared(docs, _possible(_drawn_pairs(unsettled, alone, bands), named, bands), named, words, num, den)
+    comp, before = components(edges), edges.count()
 
     def placed(comp: DataFrame, members: DataFrame) -> tuple[DataFrame, DataFrame]:
         """The classes with their components, and those of ``members`` (discarded) whose signatures lie in several."""
         label = named.select("ptr", "n", "fold", "fp").join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp")).drop("fp")
         state = members.select("sig", "ptr").join(label.select("ptr", "comp"), "ptr")
-        state = state.groupBy("sig").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi"), F.count(F.lit(1)).alias("_n")).filter((F.col("_lo") != F.col("_hi")) & (F.col("_n") > 2))
+        state = state.groupBy("sig").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi"), F.count(F.lit(1)).alias("_n")).filter("_lo != _hi")
         left = cut(members.select("sig", "ptr").join(state.select("sig", "_n"), "sig"), "join-unsettled")
         discard(members)
         return label, left
 
-    label, unsettled = placed(comp, members)
-    for draw in itertools.count():
-        more = _compared(docs, _possible(_drawn_pairs(unsettled, label, draw), named, bands), named, words, num, den)
-        found, before = more.count(), edges.count()
+    label, unsettled = placed(comp, unsettled)
+    two = unsettled.filter("_n = 2").join(label.select("ptr", "n"), "ptr").groupBy("sig").agg(F.min("ptr").alias("p"), F.max("ptr").alias("ptr"), F.min("n").alias("n"), F.max("n").alias("m"))
+    two = two.filter(_fit(bands, "n", "m")).select("p", "ptr").distinct()
+    whole = False
+    while True:
+        many = unsettled.filter("_n > 2")
+        own = many.groupBy("ptr").agg(F.slice(F.sort_array(F.collect_list("sig")), 1, OWN).alias("own"))
+        many = many.join(label.join(own, "ptr"), "ptr")
+        near = _close_pairs(many, bands).withColumn("more", F.lit(None).cast("long")) if whole else _near_pairs(many, bands, NEAREST)
+        near = cut(near.distinct(), "join-close")
+        pairs = near.select("p", "ptr") if two is None else near.select("p", "ptr").union(two)
+        more, two = _compared(docs, _possible(pairs.distinct(), named, bands), named, words, num, den), None
+        left_out, found = near.filter("more is not null").select(F.col("more").alias("sig")).distinct(), more.count()
         if found:
             edges = edges.unionByName(more)
             comp = components(edges)
-            label, unsettled = placed(comp, unsettled)
-        if found * FEW <= before:
+        if left_out.isEmpty():
             break
-    own = unsettled.groupBy("ptr").agg(F.slice(F.sort_array(F.collect_list("sig")), 1, OWN).alias("own"))
-    close = cut(_close_pairs(unsettled.join(label.join(own, "ptr"), "ptr"), bands).distinct(), "join-close")
-    discard(unsettled)
-    more = _compared(docs, _possible(close, named, bands), named, words, num, den)
-    discard(close)
-    if not more.isEmpty():
-        comp = components(edges.unionByName(more))
+        again = cut(unsettled.join(left_out, "sig"), "join-again")
+        discard(unsettled), discard(near)
+        label, unsettled = placed(comp, again)
+        whole = found * FEW <= before or unsettled.isEmpty()
+        before += found
+    discard(unsettled), discard(near)
     slim = slim.drop("sketch", "fold", "sigs")
     names = named.join(comp.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", F.coalesce("comp", "fp").alias("comp"))
     least = names.groupBy("comp").agg(F.min("rep").alias("component_id"))
