@@ -40,6 +40,7 @@ SKETCH_BITS = 2048
 OWN = 12
 FEW = 10
 NEAREST = 4
+AT_HAND = 50_000
 MAX_KNOWN = 400_000
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -330,9 +331,11 @@ def _possible(pairs: DataFrame, named: DataFrame, bands: Bands) -> DataFrame:
 
 
 def _compared(docs: DataFrame, pairs: DataFrame, named: DataFrame, words: int, num: int, den: int) -> DataFrame:
-    """a, b (fp) of the pairs (p, ptr) whose sets link; only the texts of these pairs are fetched."""
+    """a, b (fp) of the pairs (p, ptr) whose sets link; only the texts of these pairs are fetched, and for at most AT_HAND pairs the others are not dealt out."""
     pairs = cut(pairs, "join-pairs")
     wanted = pairs.select(F.col("p").alias("ptr")).union(pairs.select("ptr")).distinct().join(named.select("ptr", "fp", "rep", "rep_th"), "ptr")
+    if pairs.count() <= AT_HAND:
+        wanted = F.broadcast(wanted)
     sets = cut(_sets_of(docs, wanted, words), "join-sets")
     links = cut(_links(pairs, sets, num, den).distinct(), "join-links")
     discard(sets), discard(pairs)

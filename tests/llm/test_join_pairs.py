@@ -38,3 +38,20 @@ def test_no_link_is_lost_when_nearest_partners_come_first(spark, monkeypatch, fe
     monkeypatch.setattr(jaccard_join, "FEW", few)
     texts, ids = near_group(60)
     assert found_in(spark, texts, ids) == brute_components(texts, ids)
+
+
+def test_few_pairs_do_not_deal_out_all_texts(spark, monkeypatch):
+    plans, sets_of = [], jaccard_join._sets_of
+
+    def seen(docs, wanted, words):
+        plans.append(wanted._jdf.queryExecution().analyzed().toString())
+        return sets_of(docs, wanted, words)
+
+    monkeypatch.setattr(jaccard_join, "_sets_of", seen)
+    texts, ids = near_group(10)
+    assert found_in(spark, texts, ids) == brute_components(texts, ids)
+    assert all("strategy=broadcast" in p for p in plans) and plans
+    plans.clear()
+    monkeypatch.setattr(jaccard_join, "AT_HAND", -1)
+    assert found_in(spark, texts, ids) == brute_components(texts, ids)
+    assert not any("strategy=broadcast" in p for p in plans)
