@@ -16,7 +16,7 @@ and one more, so at most two pairs a set are compared. Links give components, an
 of signatures of two sets directly, the sets of larger ones
 in blocks of at most about ``BLOCK``, as folded parity sketches, and the pairs left then as whole ones: bit strings whose distance is at most the number of elements in
 which two sets differ. Pairs across components that the sketches cannot rule out are compared in full; a task never writes
-the others, and never holds more than two blocks. At first each set is compared with the ``NEAREST`` of such partners only. Signatures where that left any out
+the others, and never holds more than two blocks. At first each set is compared with the ``NEAREST`` of such partners only, over all its signatures. Signatures where that left any out
 go through it again, between the new components, while it finds many links, and at last with all partners.
 """
 
@@ -27,11 +27,11 @@ import itertools
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rankjoin.llm.common import cut, discard, space_words, table
-from rankjoin.llm.components import components
+from rankjoin.llm.components import components, joined
 
 WORDS, NUM, DEN = 4, 85, 100
 ENUMERATE = 3
@@ -213,9 +213,16 @@ def _close_pairs(members: DataFrame, bands: Bands) -> DataFrame:
     return _near_pairs(members, bands, None).select("p", "ptr")
 
 
+def _nearest_pairs(members: DataFrame, bands: Bands) -> DataFrame:
+    """p, ptr, kept, more: of the pairs of ``_near_pairs`` a set keeps, with later ones, its NEAREST over all signatures; ``more`` is the signature
+    if a pair of it was left out, there or here, else null."""
+    near = _near_pairs(members, bands, NEAREST).withColumn("kept", F.dense_rank().over(Window.partitionBy("p").orderBy("apart", "ptr")) <= NEAREST)
+    return near.select("p", "ptr", "kept", F.when(F.col("more") | ~F.col("kept"), F.col("sig")).alias("more"))
+
+
 def _near_pairs(members: DataFrame, bands: Bands, most: int | None) -> DataFrame:
-    """p, ptr, more of the pairs of one signature, in different components, whose folded sketches and sizes allow a link: of those of a set with
-    later ones of its unit the ``most`` least distant; ``more`` is the signature if the set has others there, else null.
+    """p, ptr, sig, apart, more of the pairs of one signature, in different components, whose folded sketches and sizes allow a link: of those of
+    a set p with later ones of its unit the ``most`` least distant; ``apart`` is their sketches' distance, ``more`` whether p has others there.
 
     ``members``: sig, ptr, comp, n (set size), fold, own (the OWN least of such signatures of the set), _n
     (sets of the signature). A pair is not written under a signature if both lists hold a lesser one: its least common signature, which no
@@ -228,7 +235,7 @@ def _near_pairs(members: DataFrame, bands: Bands, most: int | None) -> DataFrame
     x = x.withColumn("_unit", F.xxhash64("sig", F.least("_i", "_j"), F.greatest("_i", "_j"))).withColumn("_mixed", F.col("_i") != F.col("_j"))
     x = x.select("_unit", "sig", "ptr", "comp", "n", "fold", "_i", "_mixed", "own")
 
-    def unit(sig: int, rows: list[tuple], out: tuple[list, list, list]) -> None:
+    def unit(sig: int, rows: list[tuple], out: tuple[list, ...]) -> None:
         if len(rows) < 2:
             return
         rows.sort(key=lambda r: r[0])
@@ -250,17 +257,18 @@ def _near_pairs(members: DataFrame, bands: Bands, most: int | None) -> DataFrame
             if len(at):
                 apart = np.bitwise_count(bits[at] ^ bits[k]).sum(axis=1, dtype=np.int64)
                 fit = (apart <= (bands.den - bands.num) * (size[at] + size[k]) // (bands.den + bands.num)) & (bands.den * np.minimum(size[at], size[k]) >= bands.num * np.maximum(size[at], size[k]))
-                at = at[fit] if most is None else at[fit][np.argsort(apart[fit], kind="stable")]
-                mine = (j for j in at.tolist() if min(own[k] & own[j], default=sig) >= sig)
+                order = np.flatnonzero(fit) if most is None else np.flatnonzero(fit)[np.argsort(apart[fit], kind="stable")]
+                mine = ((j, d) for j, d in zip(at[order].tolist(), apart[order].tolist(), strict=True) if min(own[k] & own[j], default=sig) >= sig)
                 kept = list(itertools.islice(mine, most))
                 more = next(mine, None) is not None
-                for j in kept:
-                    out[0].append(min(int(ptr[j]), int(ptr[k]))), out[1].append(max(int(ptr[j]), int(ptr[k]))), out[2].append(sig if more else None)
+                for j, d in kept:
+                    for column, value in zip(out, (int(ptr[k]), int(ptr[j]), sig, d, more), strict=True):
+                        column.append(value)
 
     def run(batches):
         now, rows = None, []
         for b in batches:
-            out: tuple[list, list, list] = ([], [], [])
+            out: tuple[list, ...] = ([], [], [], [], [])
             keys = list(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True))
             for key, row in zip(keys, zip(*(c.to_pylist() for c in b.columns[2:]), strict=True), strict=True):
                 if key != now:
@@ -268,14 +276,14 @@ def _near_pairs(members: DataFrame, bands: Bands, most: int | None) -> DataFrame
                     now, rows = key, []
                 rows.append(row)
             yield batch(out)
-        out = ([], [], [])
+        out = ([], [], [], [], [])
         unit(now and now[1], rows, out)
         yield batch(out)
 
     def batch(out):
-        return pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int64())], names=["p", "ptr", "more"])
+        return pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:4]), pa.array(out[4], pa.bool_())], names=["p", "ptr", "sig", "apart", "more"])
 
-    return x.repartition("_unit").sortWithinPartitions("_unit", "sig").mapInArrow(run, "p long, ptr long, more long")
+    return x.repartition("_unit").sortWithinPartitions("_unit", "sig").mapInArrow(run, "p long, ptr long, sig long, apart long, more boolean")
 
 
 def _fit(bands: Bands, n: str, m: str) -> Column:
@@ -372,8 +380,8 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
     unsettled = cut(rows.join(shared, "sig").distinct(), "join-members")
     discard(shared)
     alone = named.select("ptr", "n", "fold", F.col("fp").alias("comp"))
-    edges = _compared(docs, _possible(_drawn_pairs(unsettled, alone, bands), named, bands), named, words, num, den)
-    comp, before = components(edges), edges.count()
+    links = _compared(docs, _possible(_drawn_pairs(unsettled, alone, bands), named, bands), named, words, num, den)
+    comp, before = components(links), links.count()
 
     def placed(comp: DataFrame, members: DataFrame) -> tuple[DataFrame, DataFrame]:
         """The classes with their components, and those of ``members`` (discarded) whose signatures lie in several."""
@@ -392,14 +400,14 @@ def labelled(docs: DataFrame, words: int = WORDS, num: int = NUM, den: int = DEN
         many = unsettled.filter("_n > 2")
         own = many.groupBy("ptr").agg(F.slice(F.sort_array(F.collect_list("sig")), 1, OWN).alias("own"))
         many = many.join(label.join(own, "ptr"), "ptr")
-        near = _close_pairs(many, bands).withColumn("more", F.lit(None).cast("long")) if whole else _near_pairs(many, bands, NEAREST)
+        near = _close_pairs(many, bands).withColumns({"kept": F.lit(True), "more": F.lit(None).cast("long")}) if whole else _nearest_pairs(many, bands)
         near = cut(near.distinct(), "join-close")
-        pairs = near.select("p", "ptr") if two is None else near.select("p", "ptr").union(two)
+        pairs = near.filter("kept").select("p", "ptr")
+        pairs = pairs if two is None else pairs.union(two)
         more, two = _compared(docs, _possible(pairs.distinct(), named, bands), named, words, num, den), None
         left_out, found = near.filter("more is not null").select(F.col("more").alias("sig")).distinct(), more.count()
         if found:
-            edges = edges.unionByName(more)
-            comp = components(edges)
+            comp = joined(comp, more)
         if left_out.isEmpty():
             break
         again = cut(unsettled.join(left_out, "sig"), "join-again")

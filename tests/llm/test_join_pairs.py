@@ -55,3 +55,19 @@ def test_few_pairs_do_not_deal_out_all_texts(spark, monkeypatch):
     monkeypatch.setattr(jaccard_join, "AT_HAND", -1)
     assert found_in(spark, texts, ids) == brute_components(texts, ids)
     assert not any("strategy=broadcast" in p for p in plans)
+
+
+def test_near_pairs_are_bounded_by_the_sets_not_their_signatures(spark, monkeypatch):
+    """Of its pairs of all signatures a set keeps the nearest; a signature of which any pair is left out is named."""
+    monkeypatch.setattr(jaccard_join, "NEAREST", 2)
+    ptrs, groups = range(12), {sig: random.Random(sig).sample(range(12), 5) for sig in range(20)}
+    fold = {p: bytes([(1 << random.Random(p).randrange(8))] + [0] * 7) for p in ptrs}
+    rows = [(sig, p, bytes([p]), 100, fold[p], [], len(g)) for sig, g in groups.items() for p in g]
+    members = spark.createDataFrame(rows, "sig long, ptr long, comp binary, n long, fold binary, own array<long>, _n long")
+    got = jaccard_join._nearest_pairs(members, jaccard_join.Bands()).collect()
+    kept = {(r.p, r.ptr) for r in got if r.kept}
+    assert max(sum(p == q for q, _ in kept) for p in ptrs) == 2
+    named = {r.more for r in got}
+    for sig, g in groups.items():
+        pairs = {(p, q) for p in g for q in g if p < q}
+        assert sig in named or pairs <= kept
